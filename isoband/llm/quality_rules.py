@@ -14,7 +14,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from isoband.llm.common import SPACE, words_of
+from isoband.llm.common import words_of
 
 # Frequent function words of the four languages, lower case.
 STOP_WORDS = (
@@ -83,18 +83,18 @@ def measures(df: DataFrame, text_col: str = "text") -> DataFrame:
     df = df.withColumn("_words", words_of(F.col(text_col))).withColumn(
         "_lines", F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     )
-    n = F.size("_words")
-    windows = F.when(
-        n >= WINDOW,
-        F.transform(F.sequence(F.lit(1), F.greatest(n - (WINDOW - 1), F.lit(1))), lambda i: F.xxhash64(F.slice("_words", i, WINDOW))),
-    ).otherwise(F.array().cast("array<bigint>"))
-    df = df.withColumn("_windows", windows)
+    df = df.withColumn("_windows", F.transform("_words", lambda w: F.xxhash64(w)))
+    step = 1
+    while step < WINDOW:  # hashes of 1, 2, 4, 8 words: each level pairs two of the level below
+        df = df.withColumn("_windows", _paired("_windows", step))
+        step *= 2
+    df = df.withColumn("_windows", F.slice("_windows", 1, F.greatest(F.size("_windows") - (WINDOW - 1), F.lit(0))))
     stop = _stop_forms()
     df = df.select(
         *[c for c in df.columns if c not in ("_words", "_lines", "_windows")],
         F.size("_words").cast("long").alias("n_words"),
-        F.length(F.regexp_replace(text, SPACE, "")).cast("long").alias("word_chars"),
-        (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long").alias("n_symbols"),
+        F.length(F.array_join("_words", "")).cast("long").alias("word_chars"),
+        (F.size(F.split(text, f"[{SYMBOLS}]")) - 1).cast("long").alias("n_symbols"),
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
         F.when(F.size("_windows") == F.size(F.array_distinct("_windows")), F.lit(0).cast("long")).otherwise(_covered("_windows")).alias("n_repeat_words"),
         F.size(F.filter("_words", lambda w: w.isin(stop))).cast("long").alias("n_stop_words"),
@@ -105,6 +105,10 @@ def measures(df: DataFrame, text_col: str = "text") -> DataFrame:
     return df
 
 
+def _paired(hashes: str, step: int) -> Column:
+    return F.transform(hashes, lambda h, i: F.xxhash64(h, F.get(hashes, i + step)))
+
+
 def _bound(value: Column, body) -> Column:
     """``body(value)`` with ``value`` evaluated once per row, however often the body names it."""
     return F.element_at(F.transform(F.array(value), body), 1)
