@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from isoband.llm import quality_rules
+from isoband.llm import mixing, perspectives, piece_lattice, quality_rules
 from isoband.sources import table
 
 
@@ -14,13 +15,33 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.assess(table(spark, sf_dir, "documents")).drop("failed_rules")
 
 
+def op3_piece_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piece_lattice.encode(spark, table(spark, sf_dir, "documents"))
+
+
+def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    drawn = mixing.sample(spark, table(spark, sf_dir, "documents"))
+    ppm = F.round(F.col("rate") * 1_000_000).cast("long").alias("rate_ppm")
+    return drawn.select(F.col("_row")["doc_id"].alias("doc_id"), "source", "lang", "topic", "n_tokens", ppm, "kept")
+
+
+def op10_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    spans = F.array_join(F.transform("mask", lambda x: F.concat_ws("-", F.get(x, F.lit(0)).cast("string"), F.get(x, F.lit(1)).cast("string"))), ",")
+    return perspectives.rotate(table(spark, sf_dir, "conversations")).withColumn("mask", spans)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op3_piece_lattice": op3_piece_lattice,
         "op8_quality_rules": op8_quality_rules,
+        "op9_mixing": op9_mixing,
+        "op10_perspectives": op10_perspectives,
     }
 
 
 def oracle_sql() -> dict[str, str]:
     return {
         "op8_quality_rules": quality_rules.oracle_sql(),
+        "op9_mixing": mixing.oracle_sql(),
+        "op10_perspectives": perspectives.oracle_sql(),
     }
