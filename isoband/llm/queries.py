@@ -7,14 +7,27 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from isoband.llm import mixing, perspectives, piece_lattice, quality_rules
+from isoband.llm import html_blocks, mixing, perspectives, pii, piece_lattice, quality_fm, quality_rules
 from isoband.sources import table
 
 
+def op4_html_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_blocks.extract(spark, table(spark, sf_dir, "pages"))
+
+
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.extract(spark, table(spark, sf_dir, "documents"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.assess(table(spark, sf_dir, "documents")).drop("failed_rules")
 
 
+def op1_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality_fm.score(spark, docs, quality_fm.train(docs, table(spark, sf_dir, "labels")))
+
+
 def op3_piece_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     return piece_lattice.encode(spark, table(spark, sf_dir, "documents"))
 
@@ -32,7 +45,10 @@ def op10_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_quality_fm": op1_quality_fm,
         "op3_piece_lattice": op3_piece_lattice,
+        "op4_html_blocks": op4_html_blocks,
+        "op7_pii": op7_pii,
         "op8_quality_rules": op8_quality_rules,
         "op9_mixing": op9_mixing,
         "op10_perspectives": op10_perspectives,
