@@ -22,14 +22,19 @@ import heapq
 import math
 import re
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 
 BLANK = "▁"
+#: Stands for a literal U+2581 among units; no unit of plain text looks like it.
+LITERAL = BLANK + "\n"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-CACHE_UNITS = 1_000_000
+CACHE_UNITS = 300_000
+#: Rows encoded at a time: bounds what a worker holds beyond the batch it was sent.
+ROWS_AT_ONCE = 128
 
 
 def load_vocabulary(model_file: str = DEFAULT_MODEL) -> tuple[list[str], int]:
@@ -41,6 +46,24 @@ def load_vocabulary(model_file: str = DEFAULT_MODEL) -> tuple[list[str], int]:
     return pieces, next(i for i in range(len(pieces)) if sp.is_byte(i))
 
 
+Choice = tuple[tuple[int, ...], float, float]
+
+
+class Choices(dict):
+    """unit -> its best segmentation, worked out on first sight; remembers up to CACHE_UNITS units."""
+
+    def __init__(self, work) -> None:
+        super().__init__()
+        self.work = work
+
+    def __missing__(self, unit: str) -> Choice:
+        out = self.work(unit)
+        if len(self) >= CACHE_UNITS:
+            self.clear()
+        self[unit] = out
+        return out
+
+
 class Lattice:
     """Encoder and decoder for one vocabulary."""
 
@@ -54,7 +77,17 @@ class Lattice:
         self.spelled = [
             bytes([i - first_byte]) if first_byte <= i < first_byte + 256 else p.replace(BLANK, " ").encode() for i, p in enumerate(pieces)
         ]
-        self.cache: dict[str, tuple[tuple[int, ...], float, float]] = {}
+        #: Every prefix of a piece; those that are no piece themselves have id -1.
+        self.trie: dict[str, tuple[float, int]] = {}
+        for p in self.scores:
+            for k in range(1, len(p)):
+                self.trie.setdefault(p[:k], (0.0, -1))
+        self.trie |= self.scores
+        #: Neighbouring characters that some piece spans.
+        self.joints = {p[k : k + 2] for p in self.scores for k in range(len(p) - 1)}
+        self.choices = Choices(self.best)
+        raw = BLANK.encode()
+        self.choices_literal = (tuple(first_byte + b for b in raw), self.byte_score * len(raw), math.inf)
 
     # -- one unit ---------------------------------------------------------------------------------------------
 
@@ -78,47 +111,52 @@ class Lattice:
             edges.append(e)
         return best, edges
 
-    def best(self, unit: str) -> tuple[tuple[int, ...], float, float]:
+    def best(self, unit: str) -> Choice:
         """(ids, score, loss of the second choice) of a unit by Viterbi with the two best scores of each prefix;
-        the loss is infinite if there is one path only."""
-        hit = self.cache.get(unit)
-        if hit is not None:
-            return hit
-        get, longest, n = self.scores.get, self.longest, len(unit)
-        first, second, back = [0.0], [-math.inf], [None]
-        for end in range(1, n + 1):
-            v1 = v2 = -math.inf
-            step, start = None, 0
-            for start in range(end - longest if end > longest else 0, end):
-                found = get(unit[start:end])
-                if found is not None:
-                    w = found[0]
-                    c, d = first[start] + w, second[start] + w
-                    if c > v1:
-                        v2, v1, step = (v1 if v1 > d else d), c, (start, found[1])
-                    elif c > v2:
-                        v2 = c
-            if found is None:  # no piece for the last character alone: its bytes
-                ch = unit[end - 1].encode("utf-8", "surrogatepass")
-                c, d = first[end - 1] + self.byte_score * len(ch), second[end - 1] + self.byte_score * len(ch)
-                if c > v1:
-                    v2, v1, step = (v1 if v1 > d else d), c, (end - 1, ch)
-                elif c > v2:
-                    v2 = c
-            first.append(v1)
-            second.append(v2)
-            back.append(step)
+        the loss is infinite if there is one path only. Where no piece spans two neighbouring characters the
+        unit falls apart, and its parts are looked up by themselves."""
+        joints = self.joints
+        cuts = [k for k in range(1, len(unit)) if unit[k - 1 : k + 1] not in joints]
+        if cuts:
+            parts = [self.choices[unit[a:b]] for a, b in zip([0, *cuts], [*cuts, len(unit)])]
+            return tuple(i for p in parts for i in p[0]), sum(p[1] for p in parts), min(p[2] for p in parts)
+        n, low = len(unit), -math.inf
+        first, second, back = [0.0] + [low] * n, [low] * (n + 1), [None] * (n + 1)
+        get = self.trie.get
+        for start in range(n):
+            f, s = first[start], second[start]
+            end = start + 1
+            hit = get(unit[start:end])
+            if hit is None or hit[1] < 0:  # no piece for the character alone: its bytes
+                ch = unit[start].encode("utf-8", "surrogatepass")
+                c, d = f + self.byte_score * len(ch), s + self.byte_score * len(ch)
+                v = first[end]
+                if c > v:
+                    first[end], back[end] = c, (start, ch)
+                    second[end] = v if v > d else d
+                elif c > second[end]:
+                    second[end] = c
+            while hit is not None:
+                w, piece = hit
+                if piece >= 0:
+                    c, v = f + w, first[end]
+                    if c > v:
+                        first[end], back[end] = c, (start, piece)
+                        d = s + w
+                        second[end] = v if v > d else d
+                    elif c > second[end]:
+                        second[end] = c
+                end += 1
+                if end > n:
+                    break
+                hit = get(unit[start:end])
         ids: list[int] = []
         at = n
         while at:
             at, piece = back[at]
             ids += (piece,) if type(piece) is int else [self.first_byte + b for b in reversed(piece)]
         ids.reverse()
-        out = (tuple(ids), first[n], first[n] - second[n])
-        if len(self.cache) >= CACHE_UNITS:
-            self.cache.clear()
-        self.cache[unit] = out
-        return out
+        return tuple(ids), first[n], first[n] - second[n]
 
     def nbest(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
         """The n best segmentations of a unit as (score, ids), best first: A* from the end to the start."""
@@ -150,26 +188,22 @@ class Lattice:
         parts = []
         for k, plain in enumerate(text.split(BLANK)):
             if k:
-                parts.append(BLANK + "\n")  # stands for the literal; see encode
+                parts.append(LITERAL)
             escaped = plain.replace(" ", BLANK)
             parts += self.units.findall(escaped if k else BLANK + escaped)
         return parts
 
-    def _unit(self, unit: str) -> tuple[tuple[int, ...], float, float]:
-        if unit == BLANK + "\n":
-            raw = BLANK.encode()
-            return tuple(self.first_byte + b for b in raw), self.byte_score * len(raw), math.inf
-        return self.best(unit)
-
     def encode(self, text: str, n: int = 1) -> list[tuple[float, list[int]]]:
         """The n best segmentations of a text as (score, ids), best first."""
         units = self.split(text)
-        chosen = [self._unit(u) for u in units]
-        total = math.fsum(c[1] for c in chosen)
-        ids = [i for c in chosen for i in c[0]]
+        chosen = list(map(self.choices.__getitem__, units))
+        if BLANK in text:
+            chosen = [self.choices_literal if u == LITERAL else c for u, c in zip(units, chosen)]
+        total = math.fsum([c[1] for c in chosen])
+        ids = list(chain.from_iterable([c[0] for c in chosen]))
         if n == 1 or not units:
             return [(total, ids)]
-        losses = np.fromiter((c[2] for c in chosen), float, len(chosen))
+        losses = np.array([c[2] for c in chosen])
         order = np.argsort(losses, kind="stable")[: n - 1] if len(losses) <= 4 * n else self._smallest(losses, n - 1)
         open_ = [int(k) for k in order if math.isfinite(losses[k])]
         options = {}
@@ -211,12 +245,13 @@ def encode(
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         lattice = Lattice(*vocabulary.value)
         for pdf in batches:
-            rows = []
-            for key, text in zip(pdf["k"], pdf["t"]):
-                ranked = lattice.encode(text or "", n)
-                score, ids = ranked[0]
-                rows.append((key, len(ids), np.asarray(ids, np.int32), score, [s for s, _ in ranked], lattice.decode(ids) == (text or "")))
-            yield pd.DataFrame(rows, columns=["k", "n_pieces", "ids", "score", "nbest_scores", "round_trip"])
+            for start in range(0, len(pdf), ROWS_AT_ONCE):
+                part, rows = pdf.iloc[start : start + ROWS_AT_ONCE], []
+                for key, text in zip(part["k"], part["t"]):
+                    ranked = lattice.encode(text or "", n)
+                    score, ids = ranked[0]
+                    rows.append((key, len(ids), np.asarray(ids, np.int32), score, [s for s, _ in ranked], lattice.decode(ids) == (text or "")))
+                yield pd.DataFrame(rows, columns=["k", "n_pieces", "ids", "score", "nbest_scores", "round_trip"])
 
     key = docs.schema[id_col].dataType.simpleString()
     narrow = docs.select(docs[id_col].alias("k"), docs[text_col].alias("t"))

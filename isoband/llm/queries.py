@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from isoband.llm import html_blocks, mixing, perspectives, pii, piece_lattice, quality_fm, quality_rules
+from isoband.llm import html_blocks, lattice_hash, mixing, perspectives, pii, piece_lattice, quality_fm, quality_rules
 from isoband.sources import table
 
 
@@ -28,6 +28,10 @@ def op1_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_fm.score(spark, docs, quality_fm.train(docs, table(spark, sf_dir, "labels")))
 
 
+def op2_lattice_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice_hash.near_duplicates(spark, table(spark, sf_dir, "embeddings"))
+
+
 def op3_piece_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     return piece_lattice.encode(spark, table(spark, sf_dir, "documents"))
 
@@ -46,6 +50,7 @@ def op10_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_quality_fm": op1_quality_fm,
+        "op2_lattice_hash": op2_lattice_hash,
         "op3_piece_lattice": op3_piece_lattice,
         "op4_html_blocks": op4_html_blocks,
         "op7_pii": op7_pii,
