@@ -32,7 +32,7 @@ BLANK = "▁"
 #: Stands for a literal U+2581 among units; no unit of plain text looks like it.
 LITERAL = BLANK + "\n"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-CACHE_UNITS = 300_000
+CACHE_UNITS = 250_000
 #: Rows encoded at a time: bounds what a worker holds beyond the batch it was sent.
 ROWS_AT_ONCE = 128
 
@@ -50,15 +50,17 @@ Choice = tuple[tuple[int, ...], float, float]
 
 
 class Choices(dict):
-    """unit -> its best segmentation, worked out on first sight; remembers up to CACHE_UNITS units."""
+    """unit -> its best segmentation, worked out on first sight. Two generations of CACHE_UNITS units at most:
+    when the young one is full it becomes the old one, and units in use move over."""
 
     def __init__(self, work) -> None:
         super().__init__()
-        self.work = work
+        self.work, self.old = work, {}
 
     def __missing__(self, unit: str) -> Choice:
-        out = self.work(unit)
+        out = self.old.get(unit) or self.work(unit)
         if len(self) >= CACHE_UNITS:
+            self.old = dict(self)
             self.clear()
         self[unit] = out
         return out
@@ -193,8 +195,8 @@ class Lattice:
             parts += self.units.findall(escaped if k else BLANK + escaped)
         return parts
 
-    def encode(self, text: str, n: int = 1) -> list[tuple[float, list[int]]]:
-        """The n best segmentations of a text as (score, ids), best first."""
+    def encode(self, text: str, n: int = 1, spelled: int | None = None) -> list[tuple[float, list[int] | None]]:
+        """The n best segmentations of a text as (score, ids), best first; ids of the first ``spelled`` (all) of them."""
         units = self.split(text)
         chosen = list(map(self.choices.__getitem__, units))
         if BLANK in text:
@@ -219,6 +221,8 @@ class Lattice:
         for loss, swaps in lost:
             if not swaps:
                 out.append((total, ids))
+            elif spelled is not None and len(out) >= spelled:
+                out.append((total - loss, None))
             else:
                 out.append((total - loss, [i for k, c in enumerate(chosen) for i in (options[k][swaps[k]][1] if k in swaps else c[0])]))
         return out
@@ -248,7 +252,7 @@ def encode(
             for start in range(0, len(pdf), ROWS_AT_ONCE):
                 part, rows = pdf.iloc[start : start + ROWS_AT_ONCE], []
                 for key, text in zip(part["k"], part["t"]):
-                    ranked = lattice.encode(text or "", n)
+                    ranked = lattice.encode(text or "", n, spelled=1)
                     score, ids = ranked[0]
                     rows.append((key, len(ids), np.asarray(ids, np.int32), score, [s for s, _ in ranked], lattice.decode(ids) == (text or "")))
                 yield pd.DataFrame(rows, columns=["k", "n_pieces", "ids", "score", "nbest_scores", "round_trip"])
