@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from isoband.llm import html_blocks, lattice_hash, mixing, perspectives, pii, piece_lattice, quality_fm, quality_rules
+from isoband.llm import html_blocks, jaccard_join, lattice_hash, line_runs, mixing, perspectives, pii, piece_lattice, quality_fm, quality_rules
 from isoband.sources import table
 
 
@@ -15,6 +15,14 @@ def op4_html_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_blocks.extract(spark, table(spark, sf_dir, "pages"))
 
 
+def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.similar_groups(spark, table(spark, sf_dir, "documents"))
+
+
+def op6_line_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_runs.dedup(table(spark, sf_dir, "documents")).select(F.col("_row")["doc_id"].alias("doc_id"), "text", "n_lines", "n_removed")
+
+
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.extract(spark, table(spark, sf_dir, "documents"))
 
@@ -53,6 +61,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_lattice_hash": op2_lattice_hash,
         "op3_piece_lattice": op3_piece_lattice,
         "op4_html_blocks": op4_html_blocks,
+        "op5_jaccard_join": op5_jaccard_join,
+        "op6_line_runs": op6_line_runs,
         "op7_pii": op7_pii,
         "op8_quality_rules": op8_quality_rules,
         "op9_mixing": op9_mixing,
@@ -62,6 +72,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op6_line_runs": line_runs.oracle_sql(),
         "op8_quality_rules": quality_rules.oracle_sql(),
         "op9_mixing": mixing.oracle_sql(),
         "op10_perspectives": perspectives.oracle_sql(),
