@@ -1,21 +1,445 @@
-"""The registered queries of the join engine and their SQL."""
+"""The registered queries of the join engine and, for each that SQL can express, its DuckDB text."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
+from isoband import workloads as W
+from isoband.functions import geometry as G
+from isoband.functions.scores import Linear, Monotone
+from isoband.operators import banded, baselines, measures, monotone, multiway
+from isoband.operators.scored import Scored, scored_relation, scored_sql
+from isoband.plans import engine, planner
+from isoband.plans.durable import fresh_path
+from isoband.plans.planner import BandPlan
 from isoband.sources import table
+from isoband import surrounding
+
+Query = Callable[[SparkSession, str], DataFrame]
+
+
+def _plan(weights: tuple[int, int], per_unit: int = W.PER_UNIT) -> BandPlan:
+    return BandPlan(*weights, weights[0] * per_unit, weights[1] * per_unit)
+
+
+def _frame(name: str, weights: tuple[int, int], strategy: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        out = banded.joined(l, r, Linear(*weights), _plan(weights), strategy=strategy)
+        return out.select(*l.keys, "score", "band_l", "band_r", "zone", "produced_step", "emit_step")
+
+    return run
+
+
+def frame_ctes(name: str, weights: tuple[int, int], strategy: str, sides: tuple[str, str] = ("l", "r"), extra: str = "") -> str:
+    """CTEs ending in f: the result frame of a workload by the direct integer formulas."""
+    a, b = weights
+    p = _plan(weights)
+    keys = W.WORKLOADS[name].keys
+    step = "band_l + band_r" if strategy == "both" else "greatest(band_l, band_r)"
+    return f"""{W.WORKLOADS[name].sql()}{extra},
+j AS (SELECT {', '.join(keys)}, x, y, ({a} * x + {b} * y)::BIGINT AS score, {G.band_sql('x', p.p_l)} AS band_l, {G.band_sql('y', p.p_r)} AS band_r FROM {sides[0]} JOIN {sides[1]} USING ({', '.join(keys)})),
+f AS (SELECT *, {G.zone_sql('score', a, b, p.p_l, p.p_r)} AS zone, ({step})::INTEGER AS produced_step, least({G.zone_sql('score', a, b, p.p_l, p.p_r)}, {p.lines - 1})::INTEGER AS emit_step FROM j)"""
+
+
+def _frame_sql(name: str, weights: tuple[int, int], strategy: str) -> str:
+    keys = ", ".join(W.WORKLOADS[name].keys)
+    return f"WITH {frame_ctes(name, weights, strategy)} SELECT {keys}, score, band_l, band_r, zone, produced_step, emit_step FROM f"
+
+
+def _relaxed(name: str, weights: tuple[int, int], strategy: str) -> Query:
+    """The relaxed variant as delivered: batches of whole zones without a sort, bands chosen from epsilon."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        result = engine.progressive_join(l, r, Linear(*weights), strategy=strategy, epsilon=W.EPSILON)
+        return result.frame().select(*l.keys, "score", "zone", "emit_step")
+
+    return run
+
+
+def _relaxed_sql(name: str, weights: tuple[int, int], strategy: str) -> str:
+    keys = ", ".join(W.WORKLOADS[name].keys)
+    return f"WITH {frame_ctes(name, weights, strategy)} SELECT {keys}, score, zone, emit_step FROM f"
+
+
+def _blocking(name: str, weights: tuple[int, int]) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        return baselines.ranked(baselines.blocking(l, r, Linear(*weights)), l.keys).select(*l.keys, "x", "y", "score", "rank")
+
+    return run
+
+
+def _blocking_sql(name: str, weights: tuple[int, int]) -> str:
+    keys = ", ".join(W.WORKLOADS[name].keys)
+    return f"""WITH {W.WORKLOADS[name].sql()}, j AS (SELECT {keys}, x, y, ({weights[0]} * x + {weights[1]} * y)::BIGINT AS score FROM l JOIN r USING ({keys}))
+SELECT *, row_number() OVER (ORDER BY score DESC, {keys}, x DESC, y DESC)::BIGINT AS rank FROM j"""
+
+
+def _threshold(name: str, weights: tuple[int, int], pull: str = "round_robin") -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        return baselines.threshold_any_k(l, r, Linear(*weights), pull=pull).select("score", "gen_step", "emit_step", "early")
+
+    return run
+
+
+def threshold_ctes(name: str, weights: tuple[int, int]) -> str:
+    """CTEs ending in t: score, gen_step, emit_step, early. Rows of equal preference and key swap without effect on counts
+    only if steps are taken as a bag, which is what the query returns."""
+    a, b = weights
+    w = W.WORKLOADS[name]
+    keys = ", ".join(w.keys)
+    # floor division also for negative numerators
+    div = lambda e, d: f"((({e}) - ((({e}) % {d}) + {d}) % {d}) // {d})"
+    return f"""{w.sql()},
+n AS (SELECT (SELECT count(*) FROM l) AS nl, (SELECT count(*) FROM r) AS nr, (SELECT max(x) FROM l) AS x0, (SELECT max(y) FROM r) AS y0),
+lr AS (SELECT {keys}, x, row_number() OVER (ORDER BY x DESC, {keys}) AS rk FROM l),
+rr AS (SELECT {keys}, y, row_number() OVER (ORDER BY y DESC, {keys}) AS rk FROM r),
+ls AS (SELECT {keys}, x, rk, CASE WHEN rk <= nr THEN 2 * rk - 1 ELSE nr + rk END AS st FROM lr, n),
+rs AS (SELECT {keys}, y, rk, CASE WHEN rk <= nl THEN 2 * rk ELSE nl + rk END AS st FROM rr, n),
+lx AS (SELECT x, max(rk) AS c FROM lr GROUP BY x), ry AS (SELECT y, max(rk) AS c FROM rr GROUP BY y),
+m AS (SELECT ({a} * x + {b} * y)::BIGINT AS score, greatest(ls.st, rs.st) AS gen FROM ls JOIN rs USING ({keys})),
+v AS (SELECT score, gen, {div(f'score - {b} * y0', a)} AS vl, {div(f'score - {a} * x0', b)} AS vr, nl, nr, x0, y0 FROM m, n),
+v1 AS (SELECT v.*, coalesce(lx.c, 0) + 1 AS fl FROM v ASOF LEFT JOIN lx ON v.vl < lx.x),
+v2 AS (SELECT v1.*, coalesce(ry.c, 0) + 1 AS fr FROM v1 ASOF LEFT JOIN ry ON v1.vr < ry.y),
+v3 AS (SELECT v2.*, CASE WHEN vl >= x0 THEN 0 ELSE ls.st END AS sl FROM v2 LEFT JOIN (SELECT rk, st FROM ls) ls ON ls.rk = v2.fl),
+v4 AS (SELECT v3.*, CASE WHEN vr >= y0 THEN 0 ELSE rs.st END AS sr FROM v3 LEFT JOIN (SELECT rk, st FROM rs) rs ON rs.rk = v3.fr),
+t AS (SELECT score, gen::BIGINT AS gen_step, (CASE WHEN sl IS NULL OR sr IS NULL THEN nl + nr + 1 ELSE greatest(gen, sl, sr) END)::BIGINT AS emit_step,
+  CASE WHEN sl IS NULL OR sr IS NULL THEN false ELSE greatest(gen, sl, sr) <= nl + nr END AS early FROM v4)"""
+
+
+def _measured(name: str, weights: tuple[int, int], strategy: str, measure: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, sf_dir: measure(_frame(name, weights, strategy)(spark, sf_dir))
+
+
+def _progress_sql(ctes: str, source: str, step: str = "emit_step") -> str:
+    return f"WITH {ctes} SELECT {step}::BIGINT AS step, count(*) AS n, sum(count(*)) OVER (ORDER BY {step})::BIGINT AS cum FROM {source} GROUP BY {step}"
+
+
+HELD_SQL = """, mv AS (SELECT produced_step AS step, 1 AS d FROM f UNION ALL SELECT emit_step + 1, -1 FROM f), hs AS (SELECT step, sum(d) AS d FROM mv GROUP BY step)
+SELECT max(h)::BIGINT AS peak FROM (SELECT sum(d) OVER (ORDER BY step) AS h FROM hs)"""
+LIVE_SQL = """, sp AS (SELECT zone, emit_step, min(produced_step) AS a FROM f GROUP BY zone, emit_step), mv AS (SELECT a AS step, 1 AS d FROM sp UNION ALL SELECT emit_step + 1, -1 FROM sp),
+hs AS (SELECT step, sum(d) AS d FROM mv GROUP BY step) SELECT max(h)::BIGINT AS live FROM (SELECT sum(d) OVER (ORDER BY step) AS h FROM hs)"""
+SORT_SQL = """, z AS (SELECT zone, count(*) AS n FROM f GROUP BY zone) SELECT round(sum(n * log2(n)))::BIGINT AS by_zone, round(sum(n) * log2(sum(n)))::BIGINT AS "full" FROM z"""
+
+
+def _ttf(name: str, weights: tuple[int, int]) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        plan = _plan(weights)
+        frame = banded.joined(l, r, Linear(*weights), plan)
+        steps = measures.time_to_fraction(measures.progress(frame))
+        return steps.join(measures.rows_read(l, r, plan), "step").select("percent", "step", F.col("rows").alias("rows_read"))
+
+    return run
+
+
+def _ttf_sql(name: str, weights: tuple[int, int]) -> str:
+    p = _plan(weights)
+    return f"""WITH {frame_ctes(name, weights, 'both')}, c AS (SELECT emit_step AS step, sum(count(*)) OVER (ORDER BY emit_step) AS cum FROM f GROUP BY emit_step),
+q AS (SELECT percent, min(step) AS step FROM c, (SELECT unnest([1, 10]) AS percent) WHERE cum * 100 >= (SELECT max(cum) FROM c) * percent GROUP BY percent)
+SELECT percent::INTEGER AS percent, step::BIGINT AS step, ((SELECT count(*) FROM l WHERE {G.band_sql('x', p.p_l)} <= step) + (SELECT count(*) FROM r WHERE {G.band_sql('y', p.p_r)} <= step))::BIGINT AS rows_read FROM q"""
+
+
+def _series(kind: str, m: int, weights: tuple[int, int]) -> Query:
+    """zone, n, total score of a scaled series."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.series(*W.WORKLOADS["w1"].sides(spark, sf_dir), kind, m)
+        frame = banded.joined(l, r, Linear(*weights), _plan(weights))
+        return frame.groupBy("zone").agg(F.count("*").alias("n"), F.sum("score").alias("total"))
+
+    return run
+
+
+def _series_sql(kind: str, m: int, weights: tuple[int, int]) -> str:
+    ctes = frame_ctes("w1", weights, "both", ("ls", "rs"), ", " + W.series_sql(kind, m))
+    return f"WITH {ctes} SELECT zone, count(*) AS n, sum(score)::BIGINT AS total FROM f GROUP BY zone"
+
+
+FIG = [(1, 1_000_000_000), (2, 400_000_000), (3, 300_000_000), (4, 200_000_000)]
+FIG_SQL = "l AS (SELECT * FROM (VALUES (1::BIGINT, 1000000000::BIGINT), (2, 400000000), (3, 300000000), (4, 200000000)) AS v(key, x)), r AS (SELECT key, x AS y FROM l)"
+
+
+def example_sides(spark: SparkSession) -> tuple[Scored, Scored]:
+    schema = lambda c: StructType([StructField("key", LongType()), StructField(c, LongType())])
+    return Scored(spark.createDataFrame(FIG, schema("x")), ("key",), "x"), Scored(spark.createDataFrame(FIG, schema("y")), ("key",), "y")
+
+
+def fig3_banded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    l, r = example_sides(spark)
+    return banded.joined(l, r, Linear(1, 1), BandPlan(1, 1, 5, 5)).select("key", "score", "band_l", "band_r", "zone", "produced_step", "emit_step")
+
+
+def fig3_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.threshold_any_k(*example_sides(spark), Linear(1, 1)).select("key", "score", "gen_step", "emit_step", "early")
+
+
+def precise_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Position of every result as the loop delivers it: batch by batch, partition by partition."""
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    result = engine.progressive_join(l, r, Linear(1, 1), p=20, grouping="geometric")
+    path = fresh_path(spark, "delivery")
+    result.to_table(path)
+    stored = spark.read.parquet(path)
+    # zones follow each other; inside a zone the stored order is by score, ties by key
+    return baselines.ranked(stored.select("key", "x", "y", "score"), ("key",)).select("key", "score", F.col("rank").alias("position"))
+
+
+def negative_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cheap lines first: -x + y through the rewrite."""
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    plain, flip_l, _, offset = Linear(-1, 1).canonical()
+    frame = banded.joined(l.flipped() if flip_l else l, r, plain, _plan((plain.a, plain.b)))
+    return frame.select("key", (F.col("score") + offset).alias("score"), "zone", "emit_step")
+
+
+def _one_sided(a: int, b: int) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+        return banded.one_sided(l, r, Linear(a, b), W.PER_UNIT).select("key", "score", "zone", "emit_step")
+
+    return run
+
+
+def min_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    return banded.smallest(l, r, W.PER_UNIT).select("key", "score", "zone", "emit_step")
+
+
+def max_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from isoband.functions.scores import Max
+
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    return baselines.ranked(baselines.blocking(l, r, Max()), ("key",)).select("key", "score", "rank")
+
+
+def monotone_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """x * y by cells; score in millionths."""
+    l, r = W.WORKLOADS["w3"].sides(spark, sf_dir)
+    product = Monotone(lambda x, y: x * y, lambda x, y: x * y)
+    out = monotone.frame(l, r, product, 20, 20)
+    return out.select("key", "band_l", "band_r", F.round(F.col("score") * 1_000_000).cast("long").alias("score_ppm"))
+
+
+def _three_way(weights: tuple[int, int, int], per_unit: int = 50) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        c = scored_relation(table(spark, sf_dir, "customer"), {"custkey": "c_custkey"}, "c_acctbal", pref="pref")
+        o = scored_relation(table(spark, sf_dir, "orders"), {"custkey": "o_custkey", "orderkey": "o_orderkey"}, "o_totalprice", pref="pref")
+        i = scored_relation(table(spark, sf_dir, "lineitem"), {"orderkey": "l_orderkey"}, "l_extendedprice", pref="pref")
+        root = multiway.join(multiway.join(multiway.leaf(c, weights[0]), multiway.leaf(o, weights[1])), multiway.leaf(i, weights[2]))
+        return multiway.frame(root, per_unit).select("custkey", "orderkey", F.col("raw").cast("long").alias("score"), F.col("band").alias("zone"))
+
+    return run
+
+
+def _three_way_sql(weights: tuple[int, int, int], per_unit: int = 50) -> str:
+    total = sum(weights)
+    c = scored_sql("customer", {"custkey": "c_custkey"}, "c_acctbal", "x")
+    o = scored_sql("orders", {"custkey": "o_custkey", "orderkey": "o_orderkey"}, "o_totalprice", "y")
+    i = scored_sql("lineitem", {"orderkey": "l_orderkey"}, "l_extendedprice", "z")
+    s = f"({weights[0]} * x + {weights[1]} * y + {weights[2]} * z)::BIGINT"
+    return f"""WITH c AS ({c}), o AS ({o}), i AS ({i}), j AS (SELECT custkey, orderkey, {s} AS score FROM c JOIN o USING (custkey) JOIN i USING (orderkey))
+SELECT custkey, orderkey, score, least((({total * G.SCALE} - score) * {total * per_unit}) // {total * G.SCALE}, {total * per_unit - 1})::INTEGER AS zone FROM j"""
+
+
+def plan_epsilon(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(a, b, (p := planner.bands_for_epsilon(a, b, W.EPSILON)).p_l, p.p_r) for a, b in W.WEIGHTS]
+    return spark.createDataFrame(rows, "a int, b int, p_l int, p_r int")
+
+
+def plan_first(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bands for a first response of half a second under fixed cost coefficients, with sizes counted on the tables."""
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    n_l, n_r, n = planner.selectivity(l, r).first()
+    rows = []
+    for a, b in W.WEIGHTS:
+        rho = planner.rho_for_first(0.5, (1e-4, 1e-4, 1e-4), n / (n_l * n_r), n_l, n_r, a, b, 1)
+        p = planner.balanced(a, b, rho)
+        rows.append((a, b, p.p_l, p.p_r))
+    return spark.createDataFrame(rows, "a int, b int, p_l int, p_r int")
+
+
+def _selectivity(name: str) -> Query:
+    return lambda spark, sf_dir: planner.selectivity(*W.WORKLOADS[name].sides(spark, sf_dir))
+
+
+def _selectivity_sql(name: str) -> str:
+    keys = ", ".join(W.WORKLOADS[name].keys)
+    return f"WITH {W.WORKLOADS[name].sql()} SELECT (SELECT count(*) FROM l) AS n_l, (SELECT count(*) FROM r) AS n_r, (SELECT count(*) FROM l JOIN r USING ({keys})) AS n_results"
+
+
+def _normalised(name: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        side = lambda s, n: s.df.agg(F.lit(n).alias("side"), F.count("*").alias("n"), F.sum(s.pref).alias("total"), F.min(s.pref).alias("low"), F.max(s.pref).alias("high"))
+        return side(l, "l").unionByName(side(r, "r"))
+
+    return run
+
+
+def _normalised_sql(name: str) -> str:
+    one = lambda t, c: f"SELECT '{t}' AS side, count(*) AS n, sum({c})::BIGINT AS total, min({c}) AS low, max({c}) AS high FROM {t}"
+    return f"WITH {W.WORKLOADS[name].sql()} {one('l', 'x')} UNION ALL {one('r', 'y')}"
+
+
+def revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return measures.revisits(*W.WORKLOADS["w1"].sides(spark, sf_dir), _plan((1, 1)))
+
+
+def _top_k(k: int) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+        return baselines.top_k(l, r, Linear(1, 1), k).select("key", "x", "y", "score")
+
+    return run
+
+
+def any_k_prefix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The first 100 results through the loop; later lines are not computed."""
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    rows = engine.progressive_join(l, r, Linear(1, 1), p=20).take(100)
+    return spark.createDataFrame([(x["key"], x["score"]) for x in rows], "key long, score long").select("score")
+
+
+def threshold_top(spark: SparkSession, sf_dir: str) -> DataFrame:
+    l, r = W.WORKLOADS["w3"].sides(spark, sf_dir)
+    released = baselines.threshold_any_k(l, r, Linear(1, 1)).select("score", "emit_step")
+    out = None
+    for k in (10, 100, 1000):
+        one = released.orderBy(F.desc("score"), "emit_step").limit(k).agg(F.lit(k).alias("k"), F.count("*").alias("n"), F.min("score").alias("last_score"), F.max("emit_step").alias("depth"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def threshold_peak(name: str, weights: tuple[int, int]) -> Query:
+    return lambda spark, sf_dir: baselines.queue_length(_threshold(name, weights)(spark, sf_dir)).agg(F.max("n").alias("peak"))
+
+
+def embedding_preference(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Vectors of one label joined with each other, by their cosine to the vector with the smallest id."""
+    e = table(spark, sf_dir, "embeddings").where("embedding IS NOT NULL")
+    probe = e.orderBy("vec_id").limit(1).select(F.col("embedding").alias("p"))
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda s, v: s + v)
+    cos = dot(F.col("embedding"), F.col("p")) / F.sqrt(dot(F.col("embedding"), F.col("embedding")) * dot(F.col("p"), F.col("p")))
+    v = e.crossJoin(F.broadcast(probe)).select("vec_id", F.col("label").cast("long").alias("label"), ((cos + 1) / 2).alias("c"))
+    l = scored_relation(v, {"key": "label"}, "c", method="given", pref="x")
+    r = scored_relation(v, {"key": "label"}, "c", method="given", pref="y")
+    return banded.joined(l, r, Linear(1, 1), _plan((1, 1))).groupBy("zone").agg(F.count("*").alias("n"))
+
+
+def quantile_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Opt-in normalisation by rank share, summarised by band."""
+    s = scored_relation(W._source(spark, sf_dir, "purchases"), {"key": "user_id"}, "value", method="quantile")
+    return s.with_band(10).df.groupBy("band").agg(F.count("*").alias("n"))
+
+
+def stream_inputs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The main workload as a stream of bands; the same bag as the batch form."""
+    from isoband.plans import layout
+    from isoband.streaming import band_stream, released_by_watermark, symmetric_join
+
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    plan, base = _plan((1, 1), 4), fresh_path(spark, "stream")
+    layout.write_band_files(l, f"{base}/l", plan.p_l)
+    layout.write_band_files(r, f"{base}/r", plan.p_r)
+    left = band_stream(spark, f"{base}/l", spark.read.parquet(f"{base}/l").schema, 16)
+    right = band_stream(spark, f"{base}/r", spark.read.parquet(f"{base}/r").schema, 16)
+    query = released_by_watermark(symmetric_join(left, right, ["key"], Linear(1, 1), plan), base, f"{base}/state")
+    query.awaitTermination()
+    return spark.read.parquet(f"{base}/matches").select("key", "x", "y", "score")
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return table(spark, sf_dir, "lineitem").limit(1)
+    """The banded join of the main workload, best zones first."""
+    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
+    plan = BandPlan(1, 1, 20, 20)
+    batch = banded.zones_batch(l, r, Linear(1, 1), plan, 0, plan.zones - 1)
+    return banded.ordered(batch, 0, plan.zones - 1, l.keys, True).select("key", "score", "band_l", "band_r", "zone", "emit_step")
+
+
+def _build() -> tuple[dict[str, Query], dict[str, str]]:
+    q: dict[str, Query] = {}
+    sql: dict[str, str] = {}
+
+    def add(name: str, query: Query, text: str | None = None) -> None:
+        q[name] = query
+        if text is not None:
+            sql[name] = text
+
+    strategies = {"b": "both", "i": "inputs"}
+    for w in W.WORKLOADS:
+        for weights in W.WEIGHTS:
+            tail = w if weights == (1, 1) else f"{w}_a10"
+            add(f"blk_{tail}", _blocking(w, weights), _blocking_sql(w, weights))
+            for s, strategy in strategies.items():
+                add(f"p{s}_{tail}", _frame(w, weights, strategy), _frame_sql(w, weights, strategy))
+                add(f"r{s}_{tail}", _relaxed(w, weights, strategy), _relaxed_sql(w, weights, strategy))
+                add(f"peak_p{s}_{tail}", _measured(w, weights, strategy, measures.peak_resident), f"WITH {frame_ctes(w, weights, strategy)}{HELD_SQL}")
+            add(f"ttf_{tail}", _ttf(w, weights), _ttf_sql(w, weights))
+            add(f"sortwork_{tail}", _measured(w, weights, "both", measures.sort_work), f"WITH {frame_ctes(w, weights, 'both')}{SORT_SQL}")
+        add(f"selectivity_{w}", _selectivity(w), _selectivity_sql(w))
+        add(f"norm_{w}", _normalised(w), _normalised_sql(w))
+    for w, weights in (("w1", (1, 1)), ("w1", (10, 1)), ("w3", (1, 1)), ("w3", (10, 1)), ("w5", (1, 1))):
+        tail = w if weights == (1, 1) else f"{w}_a10"
+        add(f"trj_anyk_{tail}", _threshold(w, weights), f"WITH {threshold_ctes(w, weights)} SELECT score, gen_step, emit_step, early FROM t")
+        add(f"early_trj_{tail}", lambda s, d, w=w, g=weights: measures.early_yield(_threshold(w, g)(s, d)), f"WITH {threshold_ctes(w, weights)} SELECT count(*) FILTER (early) AS early, count(*) FILTER (NOT early) AS drained FROM t")
+    add("progress_trj_w3", lambda s, d: measures.progress(_threshold("w3", (1, 1))(s, d)), _progress_sql(threshold_ctes("w3", (1, 1)), "t"))
+    add("peak_trj_w3", threshold_peak("w3", (1, 1)), f"""WITH {threshold_ctes('w3', (1, 1))}, mv AS (SELECT gen_step AS step, 1 AS d FROM t UNION ALL SELECT emit_step + 1, -1 FROM t), hs AS (SELECT step, sum(d) AS d FROM mv GROUP BY step)
+SELECT max(h)::BIGINT AS peak FROM (SELECT sum(d) OVER (ORDER BY step) AS h FROM hs)""")
+    add("trj_topk_w3", threshold_top, " UNION ALL ".join(
+        f"SELECT {k}::INTEGER AS k, count(*) AS n, min(score) AS last_score, max(emit_step) AS depth FROM (WITH {threshold_ctes('w3', (1, 1))} SELECT * FROM t ORDER BY score DESC, emit_step LIMIT {k})" for k in (10, 100, 1000)
+    ))
+    add("trj_bound_pull_w3", _threshold("w3", (1, 1), "bound"))
+    for s, strategy in strategies.items():
+        add(f"progress_p{s}_w1", _measured("w1", (1, 1), strategy, measures.progress), _progress_sql(frame_ctes("w1", (1, 1), strategy), "f"))
+        add(f"live_zones_p{s}_w1", _measured("w1", (1, 1), strategy, measures.live_zones), f"WITH {frame_ctes('w1', (1, 1), strategy)}{LIVE_SQL}")
+    add("zones_w1", _measured("w1", (1, 1), "both", measures.zone_sizes), f"WITH {frame_ctes('w1', (1, 1), 'both')} SELECT zone, count(*) AS n FROM f GROUP BY zone")
+    add("order_error_rb_w1", _measured("w1", (1, 1), "both", measures.order_error), f"WITH {frame_ctes('w1', (1, 1), 'both')} SELECT max(d)::BIGINT AS worst FROM (SELECT max(score) - min(score) AS d FROM f GROUP BY zone)")
+    add("revisits_w1", revisits, "SELECT 'both' AS strategy, ((SELECT count(*) FROM lineitem) * 200 + (SELECT count(*) FROM orders) * 200)::BIGINT AS visits UNION ALL SELECT 'inputs', (2 * ((SELECT count(*) FROM lineitem) + (SELECT count(*) FROM orders)))::BIGINT")
+    add("first_region_w1", lambda s, d: measures.first_region(*W.WORKLOADS["w1"].sides(s, d), _plan((1, 1), 10)), f"""WITH {W.WORKLOADS['w1'].sql()}
+SELECT (SELECT count(*) FROM l WHERE x > 900000000) AS n_l, (SELECT count(*) FROM r WHERE y > 900000000) AS n_r, (SELECT count(*) FROM l JOIN r USING (key) WHERE x > 900000000 AND y > 900000000) AS n_o""")
+    add("precise_rank_w1", precise_rank, f"SELECT key, score, rank AS position FROM ({_blocking_sql('w1', (1, 1))})")
+    add("topk_w1", _top_k(100), f"WITH {W.WORKLOADS['w1'].sql()} SELECT key, x, y, (x + y)::BIGINT AS score FROM l JOIN r USING (key) ORDER BY score DESC, key, x DESC, y DESC LIMIT 100")
+    add("anyk_prefix_w1", any_k_prefix, f"WITH {W.WORKLOADS['w1'].sql()} SELECT (x + y)::BIGINT AS score FROM l JOIN r USING (key) ORDER BY score DESC LIMIT 100")
+    add("fig3_banded", fig3_banded, f"""WITH {FIG_SQL}, j AS (SELECT key, (x + y)::BIGINT AS score, {G.band_sql('x', 5)} AS band_l, {G.band_sql('y', 5)} AS band_r FROM l JOIN r USING (key))
+SELECT *, {G.zone_sql('score', 1, 1, 5, 5)} AS zone, band_l + band_r AS produced_step, least({G.zone_sql('score', 1, 1, 5, 5)}, 8)::INTEGER AS emit_step FROM j""")
+    add("fig3_threshold", fig3_threshold, """SELECT * FROM (VALUES (1::BIGINT, 2000000000::BIGINT, 2::BIGINT, 2::BIGINT, true), (2, 800000000, 4, 9, false), (3, 600000000, 6, 9, false), (4, 400000000, 8, 9, false)) AS v(key, score, gen_step, emit_step, early)""")
+    w1 = W.WORKLOADS["w1"].sql()
+    add("neg_weight_w9", negative_weight, f"""WITH {w1}, j AS (SELECT key, ({G.SCALE} - x + y)::BIGINT AS s FROM l JOIN r USING (key))
+SELECT key, s - {G.SCALE} AS score, {G.zone_sql('s', 1, 1, 200, 200)} AS zone, least({G.zone_sql('s', 1, 1, 200, 200)}, 398)::INTEGER AS emit_step FROM j""")
+    add("one_sided_a0", _one_sided(0, 1), f"WITH {w1} SELECT key, y AS score, {G.band_sql('y', 200)} AS zone, {G.band_sql('y', 200)} AS emit_step FROM l JOIN r USING (key)")
+    add("one_sided_b0", _one_sided(1, 0), f"WITH {w1} SELECT key, x AS score, {G.band_sql('x', 200)} AS zone, {G.band_sql('x', 200)} AS emit_step FROM l JOIN r USING (key)")
+    add("min_score_w10", min_score, f"WITH {w1} SELECT key, least(x, y) AS score, greatest({G.band_sql('x', 200)}, {G.band_sql('y', 200)}) AS zone, greatest({G.band_sql('x', 200)}, {G.band_sql('y', 200)}) AS emit_step FROM l JOIN r USING (key)")
+    add("max_score_w10", max_score, f"WITH {w1} SELECT key, greatest(x, y) AS score, row_number() OVER (ORDER BY greatest(x, y) DESC, key, x DESC, y DESC)::BIGINT AS rank FROM l JOIN r USING (key)")
+    add("monotone_product_w3", monotone_score, f"""WITH {W.WORKLOADS['w3'].sql()} SELECT key, {G.band_sql('x', 20)} AS band_l, {G.band_sql('y', 20)} AS band_r,
+round((x / 1000000000.0::DOUBLE) * (y / 1000000000.0::DOUBLE) * 1000000)::BIGINT AS score_ppm FROM l JOIN r USING (key)""")
+    add("multiway_w6", _three_way((1, 1, 1)), _three_way_sql((1, 1, 1)))
+    add("multiway_w6_weighted", _three_way((1, 2, 10)), _three_way_sql((1, 2, 10)))
+    for kind in W.SERIES:
+        for m in (4, 16):
+            add(f"{kind}_m{m}", _series(kind, m, (1, 1)), _series_sql(kind, m, (1, 1)))
+        add(f"{kind}_m4_a10", _series(kind, 4, (10, 1)), _series_sql(kind, 4, (10, 1)))
+    add("e1_m64", _series("e1", 64, (1, 1)), _series_sql("e1", 64, (1, 1)))
+    add("plan_eps", plan_epsilon, "SELECT * FROM (VALUES (1::INTEGER, 1::INTEGER, 200::INTEGER, 200::INTEGER), (10, 1, 2000, 200)) AS v(a, b, p_l, p_r)")
+    add("plan_tfirst", plan_first)
+    add("embed_pref_w8", embedding_preference)
+    add("quantile_w5", quantile_profile)
+    add("stream_pi_w1", stream_inputs, f"WITH {w1} SELECT key, x, y, (x + y)::BIGINT AS score FROM l JOIN r USING (key)")
+    for name, (query, text) in surrounding.entries().items():
+        add(name, query, text)
+    return q, sql
 
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+def queries() -> dict[str, Query]:
+    return _build()[0]
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return _build()[1]

@@ -1 +1 @@
-"""Placeholder."""
+"""Planning and driving of progressive joins."""

@@ -1 +1,5 @@
-"""Placeholder."""
+"""Structured Streaming form of the progressive join."""
+
+from isoband.streaming.symmetric import band_stream, released_by_watermark, symmetric_join
+
+__all__ = ["band_stream", "released_by_watermark", "symmetric_join"]
