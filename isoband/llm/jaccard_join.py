@@ -66,22 +66,52 @@ def prefix(sets: np.ndarray, frequent: np.ndarray, percent: int = PERCENT) -> np
     return sets[: prefix_length(len(sets), percent)] if len(sets) else sets
 
 
+def sketch_bits(n: int) -> int:
+    """A power of two that keeps pace with the set, so that sketches of unlike sets differ enough to tell."""
+    return max(SKETCH_BITS, 1 << (n - 1).bit_length()) if n else SKETCH_BITS
+
+
 def sketch(sets: np.ndarray) -> np.ndarray:
-    """Parity of the number of shingles that fall on each of SKETCH_BITS bits."""
-    return np.packbits(np.bincount((mix(sets) & np.uint64(SKETCH_BITS - 1)).astype(np.int64), minlength=SKETCH_BITS).astype(np.uint8) & 1)
+    """Parity of the number of shingles that fall on each of ``sketch_bits`` bits."""
+    bits = sketch_bits(len(sets))
+    return np.packbits(np.bincount((mix(sets) & np.uint64(bits - 1)).astype(np.int64), minlength=bits).astype(np.uint8) & 1)
+
+
+def folded(bits: np.ndarray, size: int) -> np.ndarray:
+    """A sketch brought down to ``size`` bytes; parities of bits that fall together add up."""
+    while bits.shape[-1] > size:
+        half = bits.shape[-1] // 2
+        bits = bits[..., :half] ^ bits[..., half:]
+    return bits
 
 
 def similar(overlap, nx, ny, percent: int = PERCENT):
     return 100 * overlap >= percent * (nx + ny - overlap)
 
 
-def may_be_similar(bits_x, nx, bits_y, ny, percent: int = PERCENT) -> np.ndarray:
-    """Mask (x, y): sizes and sketches allow similarity."""
-    differ = np.bitwise_count(bits_x[:, None, :] ^ bits_y[None, :, :]).sum(2, dtype=np.int64)
-    total = nx[:, None] + ny[None, :]
-    # the overlap is at most half of what the sizes leave after the differing bits
-    most = np.minimum((total - differ) // 2, np.minimum(nx[:, None], ny[None, :]))
-    return similar(most, nx[:, None], ny[None, :], percent)
+def may_be_similar(sketches: list[np.ndarray], n: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int = PERCENT) -> np.ndarray:
+    """Mask (left, right) over rows: sizes and sketches allow similarity. Pairs are compared at the shorter sketch."""
+    size = np.array([len(x) for x in sketches])
+    nx, ny = n[left][:, None], n[right][None, :]
+    least = np.minimum(nx, ny)
+    hit = similar(least, nx, ny, percent)
+    for s in np.unique(np.r_[size[left], size[right]]):
+        li, ri = np.flatnonzero(size[left] >= s), np.flatnonzero(size[right] >= s)
+        mine = hit[np.ix_(li, ri)] & (np.minimum(size[left[li]][:, None], size[right[ri]][None, :]) == s)
+        if not mine.any():
+            continue
+        li, ri = li[mine.any(1)], ri[mine.any(0)]
+        at = np.ix_(li, ri)
+        mine = np.minimum(size[left[li]][:, None], size[right[ri]][None, :]) == s
+        bx = np.stack([folded(sketches[k], s) for k in left[li]]).view(np.uint64)
+        by = np.stack([folded(sketches[k], s) for k in right[ri]]).view(np.uint64)
+        differ = np.zeros(mine.shape, np.int64)
+        for w in range(0, bx.shape[1], 16):
+            differ += np.bitwise_count(bx[:, None, w : w + 16] ^ by[None, :, w : w + 16]).sum(2, dtype=np.int64)
+        # the overlap is at most half of what the sizes leave after the differing bits
+        most = np.minimum((nx[li] + ny[:, ri] - differ) // 2, least[at])
+        hit[at] &= ~mine | similar(most, nx[li], ny[:, ri], percent)
+    return hit
 
 
 class TOccurrence:
@@ -270,6 +300,11 @@ def _sides(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[tuple[np.ndarray,
                 yield left, right, False
 
 
+def _once(nodes: np.ndarray, rows: np.ndarray) -> np.ndarray:
+    """Rows without repeats of a node (repeated documents)."""
+    return rows[np.sort(np.unique(nodes[rows], return_index=True)[1])]
+
+
 def _forest_rows(nodes: np.ndarray, left: np.ndarray, right: np.ndarray, pairs: np.ndarray, out: list) -> None:
     at = {}
     forest = Forest(len(left) + len(right))
@@ -284,10 +319,10 @@ def _candidates(lists: DataFrame, classes: DataFrame, percent: int, block: int)
 
     def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
         nodes, n = pdf["node"].to_numpy(np.int64), pdf["n"].to_numpy(np.int64)
-        bits = np.frombuffer(b"".join(pdf["bits"]), np.uint64).reshape(len(pdf), -1)
+        sketches = [np.frombuffer(x, np.uint8) for x in pdf["bits"]]
         out: list = []
         for left, right, same in _sides(pdf, starts):
-            hit = may_be_similar(bits[left], n[left], bits[right], n[right], percent)
+            hit = may_be_similar(sketches, n, left, right, percent)
             pairs = np.argwhere(np.triu(hit, 1) if same else hit)
             if len(pairs) == 1:
                 out.append((nodes[left[pairs[0, 0]]], nodes[right[pairs[0, 1]]]))
@@ -308,6 +343,7 @@ def _links(docs: DataFrame, families: DataFrame, words: int, percent: int, block
         nodes, texts = pdf["node"].to_numpy(np.int64), pdf["t"].to_numpy()
         out: list = []
         for left, right, same in _sides(pdf, starts):
+            left, right = _once(nodes, left), _once(nodes, right)
             sets = {k: shingle_set(texts[k], hashes, words) for k in {*left.tolist(), *right.tolist()}}
             index = TOccurrence([sets[k] for k in right.tolist()])
             pairs = []
@@ -322,7 +358,7 @@ def _links(docs: DataFrame, families: DataFrame, words: int, percent: int, block
     units = _units(families.select(F.col("node"), F.col("component").alias("family")), "family", block)
     if families.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
         units = F.broadcast(units)
-    rows = docs.select(F.col("k").alias("node"), "t").join(units, "node").dropDuplicates(["family", "a", "b", "node"])
+    rows = docs.select(F.col("k").alias("node"), "t").join(units, "node")
     return _by_unit(rows, "family", work, "u long, v long")
 
 
