@@ -70,7 +70,8 @@ class ProgressiveResult:
             delta.withColumn("zone_part", F.col("zone")).write.mode("overwrite").partitionBy("zone_part").parquet(target)
             b0, b1 = self._zones(k0, k1)
             b1 = self.plan.zones - 1 if drained else b1
-            held = spark.read.schema(delta.schema).parquet(*[f"{path}/step={s}" for s in range(step + 1)]).where(F.col("zone").between(b0, b1))
+            held = spark.read.option("basePath", path).schema(f"{delta._jdf.schema().toDDL()}, step int, zone_part int").parquet(*[f"{path}/step={s}" for s in range(step + 1)])
+            held = held.where(F.col("zone_part").between(b0, b1)).select(*delta.columns)
             yield Batch(step, b0, b1, self._finish(banded.ordered(held, b0, b1, self.l.keys, self.precise)))
             if drained:
                 return
