@@ -120,8 +120,8 @@ def bucket_keys(unit: np.ndarray, where: np.ndarray, *, tables: int = TABLES, bl
     return out
 
 
-def unit_rows(vectors: list) -> tuple[np.ndarray, np.ndarray]:
-    """(mask of usable vectors, their unit rows in double precision); usable ones share one dimension here."""
+def unit_rows(vectors: list) -> tuple[np.ndarray, list[np.ndarray]]:
+    """(mask of usable vectors, their unit rows in double precision), whatever their dimensions."""
     ok = np.zeros(len(vectors), bool)
     rows = []
     for k, v in enumerate(vectors):
@@ -132,7 +132,7 @@ def unit_rows(vectors: list) -> tuple[np.ndarray, np.ndarray]:
             x = x / np.abs(x).max()
             ok[k] = True
             rows.append(x / np.sqrt((x * x).sum()))
-    return ok, np.array(rows) if rows else np.zeros((0, 0))
+    return ok, rows
 
 
 def _linked(x: np.ndarray, y: np.ndarray, kx: np.ndarray, ky: np.ndarray, here: int, least: float) -> np.ndarray:
@@ -160,7 +160,7 @@ def _representatives(vectors: DataFrame) -> DataFrame:
         for pdf in batches:
             ok, unit = unit_rows(list(pdf["e"]))
             ids = pdf["k"].to_numpy()[ok]
-            yield pd.DataFrame({"k": ids, "same": [xxhash.xxh3_128_hexdigest(u.tobytes()) for u in unit], "unit": list(unit)})
+            yield pd.DataFrame({"k": ids, "same": [xxhash.xxh3_128_hexdigest(u.tobytes()) for u in unit], "unit": unit})
 
     return vectors.mapInPandas(run, "k long, same string, unit array<double>")
 
