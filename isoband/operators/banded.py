@@ -57,13 +57,19 @@ def delta_batch(l: Scored, r: Scored, score: Linear, plan: BandPlan, k0: int, k1
     return joined(l, r, score, plan, strategy="inputs", up_to=k1).where(F.col("produced_step").between(k0, k1))
 
 
-def ordered(batch: DataFrame, b0: int, b1: int, keys: tuple[str, ...], precise: bool) -> DataFrame:
-    """Zone z becomes partition z - b0, so partitions are in order without sampling; sorted inside if precise.
+def ordered(batch: DataFrame, b0: int, b1: int, keys: tuple[str, ...], precise: bool, parts: int | None = None) -> DataFrame:
+    """Zones in falling score over partitions that follow each other: adjacent zones share a partition.
 
-    Partition ids are a Spark-side form of addressing zone buffers directly.
+    The partition of a zone is computed, not sampled, since zone edges are constants: a direct address as of a
+    buffer. Precise order sorts each partition by score (zones need no sort key of their own); relaxed order sorts
+    nothing but the zone number, and not even that where every zone has a partition to itself.
     """
-    placed = batch.repartitionById(b1 - b0 + 1, (F.col("zone") - b0).cast("int"))
-    return placed.sortWithinPartitions(F.desc("score"), *keys) if precise else placed
+    zones = b1 - b0 + 1
+    parts = min(zones, parts or int(batch.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    placed = batch.repartitionById(parts, F.floor((F.col("zone") - b0) * parts / zones).cast("int"))
+    if precise:
+        return placed.sortWithinPartitions(F.desc("score"), *keys)
+    return placed if parts == zones else placed.sortWithinPartitions("zone")
 
 
 def one_sided(l: Scored, r: Scored, score: Linear, p: int) -> DataFrame:

@@ -78,8 +78,8 @@ def run(root: Node, per_unit: int, *, precise: bool = True, grouping: str = "geo
     bands = root.weight * per_unit
     for b0, b1 in line_groups(bands, grouping):
         df = root._zones(b0, b1, per_unit)
-        placed = df.repartitionById(b1 - b0 + 1, (F.col("band") - b0).cast("int"))
-        yield b0, b1, placed.sortWithinPartitions(F.desc("raw")) if precise else placed
+        placed = banded.ordered(df.withColumnsRenamed({"band": "zone", "raw": "score"}), b0, b1, (), precise)
+        yield b0, b1, placed.withColumnsRenamed({"zone": "band", "score": "raw"})
 
 
 def frame(root: Node, per_unit: int) -> DataFrame:

@@ -59,19 +59,24 @@ class ProgressiveResult:
             yield Batch(step, b0, b1, self._finish(banded.ordered(df, b0, b1, self.l.keys, self.precise)))
 
     def _inputs(self) -> Iterator[Batch]:
-        """Results wait in files partitioned by zone; after the last band is read the rest drains in one batch."""
+        """Results wait in files partitioned by the group of zones they leave with; after the last band is read the
+        rest drains in one batch."""
         spark, path = self.l.df.sparkSession, fresh_path(self.l.df.sparkSession, "zones")
         last_read = max(self.plan.p_l, self.plan.p_r) - 1
+        # the number of groups grows with the logarithm of the lines, and so do the folders
+        leaves = F.lit(len(self.groups) - 1)
+        for g in range(len(self.groups) - 2, -1, -1):
+            leaves = F.when(F.col("zone") <= self.groups[g][1], g).otherwise(leaves)
         for step, (k0, k1) in enumerate(self.groups):
             drained = k1 >= last_read
             delta = banded.delta_batch(self.l, self.r, self.score, self.plan, k0, min(k1, last_read))
             target = f"{path}/step={step}"
             # a retried step overwrites its own folder only
-            delta.withColumn("zone_part", F.col("zone")).write.mode("overwrite").partitionBy("zone_part").parquet(target)
+            delta.withColumn("leaves", leaves).write.mode("overwrite").partitionBy("leaves").parquet(target)
             b0, b1 = self._zones(k0, k1)
             b1 = self.plan.zones - 1 if drained else b1
-            held = spark.read.option("basePath", path).schema(f"{delta._jdf.schema().toDDL()}, step int, zone_part int").parquet(*[f"{path}/step={s}" for s in range(step + 1)])
-            held = held.where(F.col("zone_part").between(b0, b1)).select(*delta.columns)
+            held = spark.read.option("basePath", path).schema(f"{delta._jdf.schema().toDDL()}, step int, leaves int").parquet(*[f"{path}/step={s}" for s in range(step + 1)])
+            held = held.where((F.col("leaves") >= step) if drained else (F.col("leaves") == step)).select(*delta.columns)
             yield Batch(step, b0, b1, self._finish(banded.ordered(held, b0, b1, self.l.keys, self.precise)))
             if drained:
                 return
