@@ -90,8 +90,8 @@ def measures(df: DataFrame, text_col: str = "text") -> DataFrame:
         step *= 2
     df = df.withColumn("_windows", F.slice("_windows", 1, F.greatest(F.size("_windows") - (WINDOW - 1), F.lit(0))))
     stop = _stop_forms()
-    df = df.select(
-        *[c for c in df.columns if c not in ("_words", "_lines", "_windows")],
+    own = [c for c in df.columns if c not in ("_words", "_lines", "_windows")]
+    counts = [
         F.size("_words").cast("long").alias("n_words"),
         F.length(F.array_join("_words", "")).cast("long").alias("word_chars"),
         (F.size(F.split(text, f"[{SYMBOLS}]")) - 1).cast("long").alias("n_symbols"),
@@ -101,8 +101,11 @@ def measures(df: DataFrame, text_col: str = "text") -> DataFrame:
         F.size("_lines").cast("long").alias("n_lines"),
         F.size(F.filter("_lines", lambda x: x.rlike(r"^[\x20\x09-\x0D]*[-*•]"))).cast("long").alias("n_bullet_lines"),
         F.size(F.filter("_lines", lambda x: x.rlike(r"(\.\.\.|…)[\x20\x09-\x0D]*$"))).cast("long").alias("n_ellipsis_lines"),
-    )
-    return df
+    ]
+    # A filter on a count is pushed down by writing its expression out, nested projections and all, many times
+    # over. A row number beside the counts must not move, so they are computed once, here.
+    df = df.select(*own, F.struct(*counts, F.monotonically_increasing_id().alias("_at")).alias("_counts"))
+    return df.select(*own, "_counts.*").drop("_at")
 
 
 def _paired(hashes: str, step: int) -> Column:
