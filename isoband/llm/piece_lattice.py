@@ -32,7 +32,7 @@ BLANK = "▁"
 #: Stands for a literal U+2581 among units; no unit of plain text looks like it.
 LITERAL = BLANK + "\n"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-CACHE_UNITS = 250_000
+CACHE_UNITS = 500_000
 #: Rows encoded at a time: bounds what a worker holds beyond the batch it was sent.
 ROWS_AT_ONCE = 128
 
