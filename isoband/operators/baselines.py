@@ -7,12 +7,12 @@ as-of counts, which are computed here for all results at once.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from isoband.functions.geometry import floor_div
 from isoband.functions.scores import Linear
-from isoband.operators.ranking import count_above, global_rank
+from isoband.operators.ranking import count_above, global_rank, running_count
 from isoband.operators.scored import Scored
 from isoband.plans.durable import cut
 
@@ -113,4 +113,4 @@ def queue_length(released: DataFrame) -> DataFrame:
     moves = released.groupBy(F.col("gen_step").alias("step")).agg(F.count("*").alias("d")).unionByName(
         released.groupBy((F.col("emit_step") + 1).alias("step")).agg((-F.count("*")).alias("d"))
     ).groupBy("step").agg(F.sum("d").alias("d"))
-    return moves.withColumn("n", F.sum("d").over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0))).drop("d")
+    return running_count(moves, [F.col("step")], F.col("d"), "n").drop("d")
