@@ -33,6 +33,7 @@ BLANK = "▁"
 LITERAL = BLANK + "\n"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 CACHE_UNITS = 500_000
+TIE_DIGITS = 6
 #: Rows encoded at a time: bounds what a worker holds beyond the batch it was sent.
 ROWS_AT_ONCE = 128
 
@@ -161,25 +162,29 @@ class Lattice:
         return tuple(ids), first[n], first[n] - second[n]
 
     def nbest(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
-        """The n best segmentations of a unit as (score, ids), best first: A* from the end to the start."""
+        """The n best segmentations of a unit as (score, ids), best first: A* from the end to the start.
+
+        Totals that agree to TIE_DIGITS are equal; among equals the path nearest to the start goes on, so a
+        monotonous unit with countless equal paths yields its n paths in n walks instead of filling the queue.
+        """
         ahead, edges = self._forward(unit)
         if not unit:
             return [(0.0, ())]
-        queue, found, made = [(-ahead[-1], 0, len(unit), 0.0, None)], [], 0
+        queue, found, made = [(round(-ahead[-1], TIE_DIGITS), len(unit), 0, 0.0, None)], [], 0
         while queue and len(found) < n:
-            total, _, at, behind, path = heapq.heappop(queue)
+            _, at, _, behind, path = heapq.heappop(queue)
             if at == 0:
                 ids: list[int] = []
                 while path is not None:
                     ids += path[0]
                     path = path[1]
-                found.append((-total, tuple(ids)))
+                found.append((behind, tuple(ids)))
                 continue
             for start, score, piece in edges[at]:
                 made += 1
-                queue_score = behind + score
-                heapq.heappush(queue, (-(queue_score + ahead[start]), made, start, queue_score, (piece, path)))
-        return found
+                so_far = behind + score
+                heapq.heappush(queue, (round(-(so_far + ahead[start]), TIE_DIGITS), start, made, so_far, (piece, path)))
+        return sorted(found, key=lambda f: -f[0])
 
     # -- whole texts ------------------------------------------------------------------------------------------
 
