@@ -21,9 +21,12 @@ from __future__ import annotations
 import heapq
 import math
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from functools import lru_cache
 from itertools import chain
+from operator import add
 
+import ahocorasick
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -33,6 +36,7 @@ BLANK = "▁"
 LITERAL = BLANK + "\n"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 CACHE_UNITS = 500_000
+CACHE_NBEST = 20_000
 TIE_DIGITS = 6
 #: Rows encoded at a time: bounds what a worker holds beyond the batch it was sent.
 ROWS_AT_ONCE = 128
@@ -80,15 +84,16 @@ class Lattice:
         self.spelled = [
             bytes([i - first_byte]) if first_byte <= i < first_byte + 256 else p.replace(BLANK, " ").encode() for i, p in enumerate(pieces)
         ]
-        #: Every prefix of a piece; those that are no piece themselves have id -1.
-        self.trie: dict[str, tuple[float, int]] = {}
-        for p in self.scores:
-            for k in range(1, len(p)):
-                self.trie.setdefault(p[:k], (0.0, -1))
-        self.trie |= self.scores
+        #: Finds all pieces in a unit in one pass: (score, ids, length) by rising end, longest first.
+        self.matcher = ahocorasick.Automaton()
+        for p, (w, i) in self.scores.items():
+            self.matcher.add_word(p, (w, (i,), len(p)))
+        self.matcher.make_automaton()
+        self.singles = frozenset(p for p in self.scores if len(p) == 1)
         #: Neighbouring characters that some piece spans.
         self.joints = {p[k : k + 2] for p in self.scores for k in range(len(p) - 1)}
         self.choices = Choices(self.best)
+        self.nbest = lru_cache(CACHE_NBEST)(self._nbest)
         raw = BLANK.encode()
         self.choices_literal = (tuple(first_byte + b for b in raw), self.byte_score * len(raw), math.inf)
 
@@ -114,54 +119,43 @@ class Lattice:
             edges.append(e)
         return best, edges
 
+    def _spelled_edges(self, unit: str) -> Iterable[tuple[int, tuple[float, tuple[int, ...], int]]]:
+        """Edges as the matcher yields them, for units with characters that only bytes can spell."""
+        for end in range(1, len(unit) + 1):
+            for start, w, ids in self._edges(unit, end):
+                yield end - 1, (w, ids, end - start)
+
     def best(self, unit: str) -> Choice:
         """(ids, score, loss of the second choice) of a unit by Viterbi with the two best scores of each prefix;
         the loss is infinite if there is one path only. Where no piece spans two neighbouring characters the
         unit falls apart, and its parts are looked up by themselves."""
         joints = self.joints
-        cuts = [k for k in range(1, len(unit)) if unit[k - 1 : k + 1] not in joints]
-        if cuts:
+        if not joints.issuperset(map(add, unit, unit[1:])):
+            cuts = [k for k in range(1, len(unit)) if unit[k - 1 : k + 1] not in joints]
             parts = [self.choices[unit[a:b]] for a, b in zip([0, *cuts], [*cuts, len(unit)])]
             return tuple(i for p in parts for i in p[0]), sum(p[1] for p in parts), min(p[2] for p in parts)
         n, low = len(unit), -math.inf
         first, second, back = [0.0] + [low] * n, [low] * (n + 1), [None] * (n + 1)
-        get = self.trie.get
-        for start in range(n):
-            f, s = first[start], second[start]
-            end = start + 1
-            hit = get(unit[start:end])
-            if hit is None or hit[1] < 0:  # no piece for the character alone: its bytes
-                ch = unit[start].encode("utf-8", "surrogatepass")
-                c, d = f + self.byte_score * len(ch), s + self.byte_score * len(ch)
-                v = first[end]
-                if c > v:
-                    first[end], back[end] = c, (start, ch)
-                    second[end] = v if v > d else d
-                elif c > second[end]:
-                    second[end] = c
-            while hit is not None:
-                w, piece = hit
-                if piece >= 0:
-                    c, v = f + w, first[end]
-                    if c > v:
-                        first[end], back[end] = c, (start, piece)
-                        d = s + w
-                        second[end] = v if v > d else d
-                    elif c > second[end]:
-                        second[end] = c
-                end += 1
-                if end > n:
-                    break
-                hit = get(unit[start:end])
-        ids: list[int] = []
+        for at, edge in self.matcher.iter(unit) if self.singles.issuperset(unit) else self._spelled_edges(unit):
+            w, _, size = edge
+            at += 1
+            start = at - size
+            c, v = first[start] + w, first[at]
+            if c > v:
+                first[at], back[at] = c, edge
+                d = second[start] + w
+                second[at] = v if v > d else d
+            elif c > second[at]:
+                second[at] = c
+        steps: list[tuple[int, ...]] = []
         at = n
         while at:
-            at, piece = back[at]
-            ids += (piece,) if type(piece) is int else [self.first_byte + b for b in reversed(piece)]
-        ids.reverse()
+            steps.append(back[at][1])
+            at -= back[at][2]
+        ids = chain.from_iterable(reversed(steps))
         return tuple(ids), first[n], first[n] - second[n]
 
-    def nbest(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
+    def _nbest(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
         """The n best segmentations of a unit as (score, ids), best first: A* from the end to the start.
 
         Totals that agree to TIE_DIGITS are equal; among equals the path nearest to the start goes on, so a
