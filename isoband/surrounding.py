@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from isoband import workloads as W
 from isoband.functions import sql as table_functions
 from isoband.functions.scores import Linear
-from isoband.operators import banded, joins
+from isoband.operators import banded, joins, ranking
 from isoband.operators.scored import scored_relation, scored_sql
 from isoband.plans.planner import BandPlan
 from isoband.sources import table
@@ -90,6 +90,13 @@ def theta_nations(spark, d):
     return s.join(c, F.col("s_acctbal") < F.col("c_acctbal")).groupBy("s_suppkey").agg(F.count("*").alias("n"))
 
 
+def theta_suppliers(spark, d):
+    """Customers above each supplier's balance, all rows of both sides: one merged running count, no pairs."""
+    s, c = table(spark, d, "supplier").select("s_suppkey", "s_acctbal"), table(spark, d, "customer")
+    above = ranking.count_above(c, "c_acctbal", s, "s_acctbal", "n")
+    return s.join(above, "s_acctbal").where("n > 0").groupBy("s_suppkey").agg(F.sum("n").alias("n"))
+
+
 def interval_zones(spark, d):
     l, r = W.WORKLOADS["w3"].sides(spark, d)
     f = banded.joined(l, r, Linear(1, 1), BandPlan(1, 1, 20, 20), strategy="inputs")
@@ -180,6 +187,7 @@ def entries() -> dict[str, Entry]:
         "asof_events": (as_of_events, "WITH v AS (SELECT user_id, ts, max(event_id) AS view_id FROM events WHERE event_type = 'view' GROUP BY user_id, ts) SELECT c.event_id, coalesce(v.view_id, -1) AS view_id FROM (SELECT * FROM events WHERE event_type = 'click') c ASOF LEFT JOIN v ON c.user_id = v.user_id AND c.ts >= v.ts"),
         "range_prices": (range_prices, "SELECT tier::INTEGER AS tier, count(*) AS n FROM (SELECT floor(o_totalprice / 50000) AS tier FROM orders) WHERE tier BETWEEN 0 AND 11 GROUP BY tier"),
         "theta_nations": (theta_nations, "SELECT s_suppkey, count(*) AS n FROM supplier JOIN customer ON s_acctbal < c_acctbal WHERE s_suppkey < 20 AND c_custkey < 200 GROUP BY s_suppkey"),
+        "theta_suppliers": (theta_suppliers, "SELECT s_suppkey, count(*) AS n FROM supplier JOIN customer ON s_acctbal < c_acctbal GROUP BY s_suppkey"),
         "interval_zones": (interval_zones, f"WITH {w3}, f AS (SELECT least(((2000000000 - (x + y)) * 20) // 1000000000, 39)::INTEGER AS zone, greatest(least(((1000000000 - x) * 20) // 1000000000, 19), least(((1000000000 - y) * 20) // 1000000000, 19))::INTEGER AS p FROM l JOIN r USING (key)), s AS (SELECT zone, min(p) AS a, max(least(zone, 38)) AS z FROM f GROUP BY zone) SELECT step::INTEGER AS step, count(*) AS live FROM (SELECT unnest(range(39)) AS step) JOIN s ON step BETWEEN a AND z GROUP BY step"),
         "self_pairs": (self_pairs, "SELECT a.user_id, count(*) AS pairs FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id WHERE a.event_type = 'purchase' AND b.event_type = 'purchase' GROUP BY a.user_id"),
         "window_analytics": (window_analytics, "SELECT s_suppkey, rank() OVER w AS rk, dense_rank() OVER w AS drk, ntile(4) OVER w AS quarter, coalesce(lag(s_suppkey) OVER w, -1) AS before, coalesce(lead(s_suppkey) OVER w, -1) AS after, first_value(s_suppkey) OVER w AS best, coalesce(nth_value(s_suppkey, 2) OVER (PARTITION BY s_nationkey ORDER BY s_acctbal DESC, s_suppkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), -1) AS second FROM supplier WINDOW w AS (PARTITION BY s_nationkey ORDER BY s_acctbal DESC, s_suppkey)"),

@@ -57,6 +57,16 @@ def test_queries_equal_their_sql(spark, sf, name):
     assert sorted(map(repr, (tuple(r[c] for c in columns) for r in got.collect()))) == sorted(map(repr, want))
 
 
+@pytest.mark.parametrize("name", ["theta_suppliers"])
+def test_whole_tables_equal_their_sql(spark, name):
+    con, d = duckdb.connect(), "/root/testdata/sf0.01"
+    for t in ("supplier", "customer", "events"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{d}/{t}.parquet')")
+    got = catalogue.queries()[name](spark, d)
+    want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({catalogue.oracle_sql()[name]})").fetchall()
+    assert sorted(map(tuple, got.collect())) == sorted(want) and len(want) > 90
+
+
 def test_every_query_has_a_callable_and_entry_runs(spark, sf):
     assert all(callable(f) for f in catalogue.queries().values()) and set(catalogue.oracle_sql()) <= set(catalogue.queries())
     rows = catalogue.entry(spark, sf).collect()
