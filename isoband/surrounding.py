@@ -17,6 +17,8 @@ from isoband.sources import table
 
 Entry = tuple[Callable[[SparkSession, str], DataFrame], str | None]
 
+EVENT_TYPES = ["click", "error", "purchase", "signup", "view"]
+
 
 def _t(name: str):
     return lambda spark, sf_dir: table(spark, sf_dir, name)
@@ -67,6 +69,12 @@ def pivot_events(spark, d):
     return table(spark, d, "events").where("user_id < 200").groupBy("user_id").pivot("event_type", ["click", "purchase", "view"]).agg(F.count("event_id")).select("user_id", *[F.coalesce(F.col(c), F.lit(0)).alias(f"n_{c}") for c in ("click", "purchase", "view")])
 
 
+def pivot_event_types(spark, d):
+    """Events of every user by every type; the types are named so that the columns do not depend on the rows."""
+    wide = table(spark, d, "events").groupBy("user_id").pivot("event_type", EVENT_TYPES).agg(F.count("event_id"))
+    return wide.select("user_id", *[F.coalesce(F.col(c), F.lit(0)).alias(f"n_{c}") for c in EVENT_TYPES])
+
+
 def unpivot_parts(spark, d):
     p = table(spark, d, "part").select("p_partkey", F.col("p_size").cast("long").alias("size"), F.round("p_retailprice").cast("long").alias("price"))
     return p.unpivot("p_partkey", ["size", "price"], "name", "value")
@@ -183,6 +191,7 @@ def entries() -> dict[str, Entry]:
         "rollup_zones": (rollup_zones, f"WITH {w3}, f AS (SELECT least(((1000000000 - x) * 20) // 1000000000, 19)::INTEGER AS band_l, least(((1000000000 - y) * 20) // 1000000000, 19)::INTEGER AS band_r FROM l JOIN r USING (key)) SELECT coalesce(bl, -1) AS band_l, coalesce(br, -1) AS band_r, gid, n FROM (SELECT band_l AS bl, band_r AS br, grouping_id(band_l, band_r)::BIGINT AS gid, count(*) AS n FROM f GROUP BY ROLLUP (band_l, band_r))"),
         "cube_events": (cube_events, "SELECT event_type, coalesce(mm, 0) AS m, n FROM (SELECT event_type, mm, count(*) AS n FROM (SELECT event_type, month(ts)::INTEGER AS mm FROM events) GROUP BY CUBE (event_type, mm))"),
         "pivot_events": (pivot_events, "SELECT user_id, count(*) FILTER (event_type = 'click') AS n_click, count(*) FILTER (event_type = 'purchase') AS n_purchase, count(*) FILTER (event_type = 'view') AS n_view FROM events WHERE user_id < 200 GROUP BY user_id"),
+        "pivot_event_types": (pivot_event_types, f"SELECT user_id, {', '.join(f'count(*) FILTER (event_type = {chr(39)}{c}{chr(39)}) AS n_{c}' for c in EVENT_TYPES)} FROM events GROUP BY user_id"),
         "unpivot_parts": (unpivot_parts, "SELECT p_partkey, 'size' AS name, p_size::BIGINT AS value FROM part UNION ALL SELECT p_partkey, 'price', round(p_retailprice)::BIGINT FROM part"),
         "asof_events": (as_of_events, "WITH v AS (SELECT user_id, ts, max(event_id) AS view_id FROM events WHERE event_type = 'view' GROUP BY user_id, ts) SELECT c.event_id, coalesce(v.view_id, -1) AS view_id FROM (SELECT * FROM events WHERE event_type = 'click') c ASOF LEFT JOIN v ON c.user_id = v.user_id AND c.ts >= v.ts"),
         "range_prices": (range_prices, "SELECT tier::INTEGER AS tier, count(*) AS n FROM (SELECT floor(o_totalprice / 50000) AS tier FROM orders) WHERE tier BETWEEN 0 AND 11 GROUP BY tier"),

@@ -8,6 +8,7 @@ from isoband import catalogue
 from isoband import workloads as W
 from isoband.functions.scores import Linear
 from isoband.operators import banded, baselines, measures
+from isoband.sources import table
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -57,14 +58,17 @@ def test_queries_equal_their_sql(spark, sf, name):
     assert sorted(map(repr, (tuple(r[c] for c in columns) for r in got.collect()))) == sorted(map(repr, want))
 
 
-@pytest.mark.parametrize("name", ["theta_suppliers"])
+@pytest.mark.parametrize("name", ["theta_suppliers", "pivot_event_types"])
 def test_whole_tables_equal_their_sql(spark, name):
     con, d = duckdb.connect(), "/root/testdata/sf0.01"
     for t in ("supplier", "customer", "events"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{d}/{t}.parquet')")
     got = catalogue.queries()[name](spark, d)
     want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({catalogue.oracle_sql()[name]})").fetchall()
-    assert sorted(map(tuple, got.collect())) == sorted(want) and len(want) > 90
+    rows = got.collect()
+    assert sorted(map(tuple, rows)) == sorted(want) and len(want) > 90
+    if name == "pivot_event_types":
+        assert sum(sum(r[1:]) for r in rows) == table(spark, d, "events").count()
 
 
 def test_every_query_has_a_callable_and_entry_runs(spark, sf):
