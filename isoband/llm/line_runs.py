@@ -1,7 +1,7 @@
 """Line dedup: repeated runs of lines found with a suffix array over line-ID sequences, later copies deleted.
 
 A document is its sequence of non-blank lines (trimmed). A run counts as repeated when it holds MIN_WORDS words or
-more and occurs earlier in the corpus, in order of (doc_id, line). Every line of a later copy goes; the first copy stays.
+more (``min_words``; with 1 a run of any length counts) and occurs earlier in the corpus, in order of (doc_id, line). Every line of a later copy goes; the first copy stays.
 
 Stages, each a table:
 
@@ -187,5 +187,5 @@ def oracle_ctes(source: str, prefix: str = "lr", min_words: int = MIN_WORDS) ->
   FROM {p}_in i LEFT JOIN {p}_t t ON i.doc_id = t.doc_id)"""
 
 
-def oracle_sql() -> str:
-    return f"WITH {oracle_ctes('SELECT doc_id, text FROM documents')}\nSELECT doc_id, text, n_lines, n_removed FROM lr_out"
+def oracle_sql(min_words: int = MIN_WORDS) -> str:
+    return f"WITH {oracle_ctes('SELECT doc_id, text FROM documents', min_words=min_words)}\nSELECT doc_id, text, n_lines, n_removed FROM lr_out"

@@ -23,6 +23,12 @@ def op6_line_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_runs.dedup(table(spark, sf_dir, "documents")).select(F.col("_row")["doc_id"].alias("doc_id"), "text", "n_lines", "n_removed")
 
 
+def op6_line_runs_any(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As op6_line_runs, but a repeated run of any length counts."""
+    clean = line_runs.dedup(table(spark, sf_dir, "documents"), min_words=1)
+    return clean.select(F.col("_row")["doc_id"].alias("doc_id"), "text", "n_lines", "n_removed")
+
+
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.extract(spark, table(spark, sf_dir, "documents"))
 
@@ -63,6 +69,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_html_blocks": op4_html_blocks,
         "op5_jaccard_join": op5_jaccard_join,
         "op6_line_runs": op6_line_runs,
+        "op6_line_runs_any": op6_line_runs_any,
         "op7_pii": op7_pii,
         "op8_quality_rules": op8_quality_rules,
         "op9_mixing": op9_mixing,
@@ -73,6 +80,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     return {
         "op6_line_runs": line_runs.oracle_sql(),
+        "op6_line_runs_any": line_runs.oracle_sql(1),
         "op8_quality_rules": quality_rules.oracle_sql(),
         "op9_mixing": mixing.oracle_sql(),
         "op10_perspectives": perspectives.oracle_sql(),

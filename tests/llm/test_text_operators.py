@@ -85,6 +85,20 @@ def test_line_runs_against_brute_force(spark, seed, least):
         assert r["_row"]["n_words"] == "clash"
 
 
+def test_short_repeated_lines_go_when_any_length_counts(spark, sf, tmp_path):
+    texts = ["hot line\n" + f"own words {k}" for k in range(6)] + ["a\nhot line\na\n\n hot line", None, ""]
+    documents(spark, texts).drop("n_words", "_row").write.parquet(str(tmp_path / "documents.parquet"))
+    want = brute_runs(texts, 1)
+    rows = {r.doc_id: r for r in queries.queries()["op6_line_runs_any"](spark, str(tmp_path)).collect()}
+    assert [rows[k].n_removed for k in range(len(texts))] == [len(g) for g in want] == [0, 1, 1, 1, 1, 1, 3, 0, 0]
+    assert rows[6].text == "a\n"
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM read_parquet('{sf}/documents.parquet')")
+    got = queries.queries()["op6_line_runs_any"](spark, sf)
+    sql = con.execute(f"SELECT {', '.join(got.columns)} FROM ({queries.oracle_sql()['op6_line_runs_any']})").fetchall()
+    assert sorted(map(repr, map(tuple, got.collect()))) == sorted(map(repr, sql))
+
+
 def test_suffix_array_order_and_no_runs(spark):
     rows = [(1, i, ord(c), 0, []) for i, c in enumerate("banana")]
     positions = spark.createDataFrame(rows, "seg long, i int, x long, y long, runs array<int>")
