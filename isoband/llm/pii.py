@@ -7,11 +7,11 @@ its occurrences (any filler counts, ordinary words too) that hold trusted instan
 is trusted as the noisy-or of its patterns. Patterns that stay confident then find identifiers that no format
 rule knows.
 
-A pattern needs at least max(MIN_SEEDS, SHARE x all seed occurrences) distinct seeds, so at most
-SEED_CONTEXTS / SHARE patterns exist at any corpus size; that bounded table is what is broadcast.
+A pattern needs MIN_SEEDS distinct seeds at every corpus size. Patterns stay in a table: their occurrences are counted
+with BLOCK patterns broadcast at a time (one scan of the texts for each block), and spans meet them in a join.
 
-Three scans: contexts of identifier-like spans, occurrences of surviving patterns, final spans. Graph tables are
-cut in the shared checkpoint folder.
+The spans with their contexts are found in one scan and, like the graph tables, cut in the shared checkpoint folder. A
+span that has the form of a secret is a trusted seed and comes out in any context.
 
 Defined results: null and empty texts have no spans; texts are read whole; an identifier counts once per
 place, longest base kind first never replaced by a found one; repeated rows give equal spans; an empty table
@@ -34,7 +34,7 @@ from isoband.llm.common import cut
 KINDS = ("email", "ip", "card", "phone", "secret")
 BASE = KINDS[:4]
 MIN_SEEDS = 5
-SHARE = 1e-4
+BLOCK = 100_000
 ROUNDS = 3
 CONFIDENT = 0.8
 
@@ -141,21 +141,25 @@ def pattern_key(w2: str, w1: str, prefix: str, suffix: str) -> str:
     return "\t".join((w2, w1, prefix, suffix)) if len(prefix) <= 8 and len(suffix) <= 8 else ""
 
 
-def _edges(docs: DataFrame) -> DataFrame:
-    """pattern, instance, kind (null: not a seed), n: what the texts show."""
+def _scanned(docs: DataFrame) -> DataFrame:
+    """uid, k, n_<base kind>, base_sha256, spans (array of s, e, kind (null: not a seed), pattern, instance): one row per row of ``docs`` (k, t)."""
+    parts = ["s", "e", "kind", "pattern", "instance"]
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            seen: Counter = Counter()
-            for text in pdf["t"]:
-                if text:
-                    spans = candidates(text, base_spans(text))
-                    for (_, _, kind), (pattern, instance) in zip(spans, contexts(text, spans)):
-                        if pattern:
-                            seen[pattern, instance, kind] += 1
-            yield pd.DataFrame([(*k, n) for k, n in seen.items()], columns=["pattern", "instance", "kind", "n"])
+            rows = []
+            for key, text in zip(pdf["k"], pdf["t"]):
+                text = text or ""
+                base = base_spans(text)
+                spans = candidates(text, base)
+                count = Counter(k for _, _, k in base)
+                seen = [(*span, *there) for span, there in zip(spans, contexts(text, spans)) if span[2] or there[0]]
+                rows.append((key, *(count[k] for k in BASE), hashlib.sha256(written(base).encode()).hexdigest(), *([x[i] for x in seen] for i in range(len(parts)))))
+            yield pd.DataFrame(rows, columns=["k", *(f"n_{k}" for k in BASE), "base_sha256", *parts])
 
-    return docs.mapInPandas(run, "pattern string, instance string, kind string, n long").groupBy("pattern", "instance", "kind").agg(F.sum("n").alias("n"))
+    schema = f"k {docs.schema['k'].dataType.simpleString()}, " + ", ".join(f"n_{k} long" for k in BASE)
+    schema += ", base_sha256 string, s array<int>, e array<int>, kind array<string>, pattern array<string>, instance array<string>"
+    return cut(docs.mapInPandas(run, schema).withColumn("spans", F.arrays_zip(*parts)).drop(*parts).withColumn("uid", F.monotonically_increasing_id()))
 
 
 def _occurrences(docs: DataFrame, patterns: list[str]) -> DataFrame:
@@ -183,22 +187,29 @@ def _occurrences(docs: DataFrame, patterns: list[str]) -> DataFrame:
     return docs.mapInPandas(run, "pattern string, total long").groupBy("pattern").agg(F.sum("total").alias("total"))
 
 
-def confident_patterns(docs: DataFrame, *, min_seeds: int = MIN_SEEDS, share: float = SHARE, rounds: int = ROUNDS, confident: float = CONFIDENT) -> list[tuple[str, str, float]]:
-    """(pattern, kind, confidence) above ``confident``; ``docs`` has one column t. At most 1 / share rows."""
-    edges = cut(_edges(docs))
+def _totals(docs: DataFrame, patterns: DataFrame) -> DataFrame:
+    """pattern, total of every pattern, with at most about BLOCK patterns at once in the driver and the workers."""
+    n = -(-patterns.count() // BLOCK)
+    block = F.pmod(F.xxhash64("pattern"), F.lit(max(n, 1)))
+    out = docs.sparkSession.createDataFrame([], "pattern string, total long")
+    for k in range(n):
+        out = out.unionByName(cut(_occurrences(docs, [r[0] for r in patterns.where(block == k).collect()])))
+    return out
+
+
+def confident_patterns(docs: DataFrame, spans: DataFrame, *, min_seeds: int = MIN_SEEDS, rounds: int = ROUNDS, confident: float = CONFIDENT) -> DataFrame:
+    """pattern, kind, good (confidence) from ``confident`` on; ``docs`` has a column t, ``spans`` one row per span."""
+    edges = cut(spans.where("pattern <> ''").groupBy("pattern", "instance", "kind").agg(F.count("*").alias("n")))
     seeds = edges.where("kind IS NOT NULL")
-    need = F.greatest(F.lit(min_seeds), F.lit(share) * F.coalesce(F.lit(seeds.agg(F.sum("n")).first()[0]), F.lit(0)))
-    living = seeds.groupBy("pattern", "kind").agg(F.countDistinct("instance").alias("seeds")).where(F.col("seeds") >= need)
-    names = [r[0] for r in living.select("pattern").distinct().collect()]
-    if not names:
-        return []
-    living = cut(living.join(_occurrences(docs, names), "pattern"))
+    living = cut(seeds.groupBy("pattern", "kind").agg(F.countDistinct("instance").alias("seeds")).where(F.col("seeds") >= min_seeds))
+    living = cut(living.join(_totals(docs, living.select("pattern").distinct()), "pattern"))
     graph = cut(
         living.select("pattern", F.col("kind").alias("as_kind"), "total").join(edges, "pattern")
         .select("pattern", "as_kind", "total", "instance", "n", (F.col("kind") == F.col("as_kind")).alias("same"), F.col("kind").isNull().alias("open"))
         .groupBy("pattern", "as_kind", "total", "instance").agg(F.sum("n").alias("n"), F.max(F.coalesce("same", F.lit(False))).alias("seed"), F.min("open").alias("open"))
     )
     trust = graph.select("as_kind", "instance", F.col("seed").cast("double").alias("trust")).groupBy("as_kind", "instance").agg(F.max("trust").alias("trust"))
+    good = graph.select("pattern", "as_kind", F.lit(0.0).alias("good"), "total")
     for _ in range(rounds):
         good = graph.join(trust, ["as_kind", "instance"]).groupBy("pattern", "as_kind").agg(
             (F.sum(F.col("n") * F.col("trust")) / (F.max(F.greatest("total", F.lit(1))) + 1)).alias("good"), F.max("total").alias("total")
@@ -208,21 +219,7 @@ def confident_patterns(docs: DataFrame, *, min_seeds: int = MIN_SEEDS, share: fl
             F.max("seed").alias("seed"), F.max("open").alias("open"), F.sum(F.ln(F.greatest(1 - F.col("good"), F.lit(1e-9)))).alias("ln")
         )
         trust = cut(doubt.select("as_kind", "instance", F.when(F.col("seed"), 1.0).when(F.col("open"), 1 - F.exp("ln")).otherwise(0.0).alias("trust")))
-    rows = good.where(F.col("good") >= confident).select("pattern", "as_kind", "good").collect()
-    return sorted((r[0], r[1], float(r[2])) for r in rows)
-
-
-def found_spans(text: str, base: list[Span], patterns: dict[str, str]) -> list[Span]:
-    """Identifier-like spans in a confident pattern, apart from base spans."""
-    if not patterns:
-        return []
-    spans = candidates(text, base)
-    taken = set(base)
-    return [
-        (s, e, patterns[p])
-        for (s, e, k), (p, _) in zip(spans, contexts(text, spans))
-        if p in patterns and (s, e, k) not in taken
-    ]
+    return good.where(F.col("good") >= confident).select("pattern", F.col("as_kind").alias("kind"), "good")
 
 
 def written(spans: list[Span]) -> str:
@@ -230,26 +227,20 @@ def written(spans: list[Span]) -> str:
 
 
 def extract(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """Per document: counts of base kinds, base_sha256, spans (base and found), n_found."""
+    """Per document: counts of base kinds, base_sha256, spans (base and found, secrets by form among them), n_found."""
     narrow = docs.select(F.col(id_col).alias("k"), F.col(text_col).alias("t"))
-    best: dict[str, tuple[float, str]] = {}
-    for pattern, kind, good in confident_patterns(narrow.select("t"), **options):
-        best[pattern] = max(best.get(pattern, (0.0, "")), (good, kind))
-    shared = spark.sparkContext.broadcast({p: k for p, (_, k) in best.items()})
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            rows = []
-            for key, text in zip(pdf["k"], pdf["t"]):
-                base = base_spans(text or "")
-                extra = found_spans(text or "", base, shared.value)
-                count = Counter(k for _, _, k in base)
-                rows.append((key, *(count[k] for k in BASE), hashlib.sha256(written(base).encode()).hexdigest(), written(base + extra), len(extra)))
-            yield pd.DataFrame(rows, columns=["k", *(f"n_{k}" for k in BASE), "base_sha256", "spans", "n_found"])
-
-    kind = docs.schema[id_col].dataType.simpleString()
-    schema = f"k {kind}, " + ", ".join(f"n_{k} long" for k in BASE) + ", base_sha256 string, spans string, n_found long"
-    return narrow.mapInPandas(run, schema).withColumnRenamed("k", id_col)
+    scanned = _scanned(narrow)
+    each = scanned.select("uid", F.explode("spans").alias("x")).select("uid", "x.*")
+    best = confident_patterns(narrow.select("t"), each, **options).groupBy("pattern").agg(F.max(F.struct("good", "kind"))["kind"].alias("as_kind"))
+    place = lambda s, kind, e: F.struct(s.alias("s"), F.array_position(F.array(*map(F.lit, KINDS)), kind).alias("kind"), e.alias("e"))
+    open_ = each.where(F.col("kind").isNull() | (F.col("kind") == "secret")).join(best, "pattern", "left").withColumn("as_kind", F.coalesce("as_kind", "kind"))
+    found = open_.where("as_kind IS NOT NULL").groupBy("uid").agg(F.collect_list(place(F.col("s"), F.col("as_kind"), F.col("e"))).alias("found"))
+    base = F.transform(F.filter("spans", lambda x: x["kind"].isin(*BASE)), lambda x: place(x["s"], x["kind"], x["e"]))
+    every = F.array_sort(F.when(F.col("found").isNull(), base).otherwise(F.concat(base, "found")))
+    text = F.array_join(F.transform(every, lambda x: F.concat_ws(":", F.element_at(F.array(*map(F.lit, KINDS)), x["kind"].cast("int")), x["s"].cast("string"), x["e"].cast("string"))), ",")
+    return scanned.join(found, "uid", "left").select(
+        F.col("k").alias(id_col), *(f"n_{k}" for k in BASE), "base_sha256", text.alias("spans"), F.when(F.col("found").isNull(), 0).otherwise(F.size("found")).cast("long").alias("n_found")
+    )
 
 
 def redact(text: str, spans: list[Span]) -> str:

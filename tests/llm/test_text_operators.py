@@ -142,6 +142,17 @@ def test_patterns_find_unseen_identifiers(spark):
     assert pii.extract(spark, documents(spark, [])).count() == 0
 
 
+def test_rare_patterns_count_beside_many_seeds(spark, monkeypatch):
+    hexes = [hashlib.sha1(str(k).encode()).hexdigest() for k in range(6)]
+    texts = [f'some words here token = "{h}" and more' for h in hexes] + ['other words token = "short-9911-key" end', f"alone and apart {'9f' * 20} stays"]
+    texts += ["please mail bob@site.org now " * 3500] * 20
+    monkeypatch.setattr(pii, "BLOCK", 1)
+    out = {r.doc_id: r for r in pii.extract(spark, documents(spark, texts)).collect()}
+    assert out[6].spans == "secret:21:35" and out[6].n_found == 1
+    assert out[7].spans == "secret:16:56" and texts[7][16:56] == "9f" * 20
+    assert out[8].n_email == 3500 and out[8].n_found == 0
+
+
 # -- pieces ---------------------------------------------------------------------------------------------------
 
 
