@@ -17,10 +17,11 @@ def words_of(text: Column) -> Column:
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> str:
-    """The cluster's shared checkpoint folder; a folder of our own only where the session names none (tests)."""
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    current = spark.sparkContext.getCheckpointDir()
-    if current is None:
+    """The cluster's shared checkpoint folder; a folder of our own only in local mode (tests)."""
+    if spark.sparkContext.getCheckpointDir() is None:
+        named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(named or tempfile.mkdtemp(prefix="isoband-checkpoint-"))
     return spark.sparkContext.getCheckpointDir()
 
@@ -29,8 +30,3 @@ def cut(df: DataFrame) -> DataFrame:
     """Materialise ``df`` in the shared checkpoint folder: lineage ends there and survives lost executors."""
     ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)
-
-
-def own_columns(df: DataFrame, *names: str) -> DataFrame:
-    """Just the named columns, so extra columns with clashing names cannot interfere."""
-    return df.select(*[F.col(f"`{n}`") for n in names])

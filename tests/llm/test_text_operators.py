@@ -1,6 +1,7 @@
 import hashlib
 import random
 import re
+import time
 import zlib
 
 import duckdb
@@ -293,6 +294,34 @@ def test_raking_meets_the_marginals(spark):
     assert mixing.sample(spark, docs.limit(0)).count() == 0
 
 
+def test_raking_goes_on_until_the_marginals_are_met(spark):
+    rng = random.Random(5)
+    rows = [(f"s{k % 7}", f"l{k % 3}", f"t{rng.randrange(4)}", rng.randrange(1, 10_000)) for k in range(60)]
+    cells = spark.createDataFrame(rows, "source string, lang string, topic string, tokens long").groupBy("source", "lang", "topic").agg(F.sum("tokens").alias("tokens"))
+    state = {}
+    began = time.perf_counter()
+    many = mixing.rake(cells, sweeps=100, tolerance=0.0, state=state).toPandas()
+    assert state["sweeps"] <= 100 and time.perf_counter() - began < 90
+    few = {}
+    raked = mixing.rake(cells, state=few).toPandas()
+    assert few["residual"] <= mixing.TOLERANCE and few["sweeps"] < 100 and (raked.residual == few["residual"]).all()
+    for frame in (many, raked):
+        for d in mixing.DIMENSIONS:
+            held = frame.groupby(d)["tokens"].sum() ** mixing.TEMPER
+            assert (abs(frame.groupby(d)["weight"].sum() - held / held.sum()) < 1e-5).all()
+
+
+def test_topics_by_stems_form_or_column(spark):
+    texts = ["A License, licensed software", "software license: Algorithm", "relicense", "a | b", "", None, "x" * 900]
+    docs = spark.createDataFrame([(k, t, "given" if k else None) for k, t in enumerate(texts)], "doc_id long, text string, theme string")
+    tagged = docs.select("doc_id", mixing.topic_of(F.col("text")).alias("topic")).orderBy("doc_id").collect()
+    assert [r["topic"] for r in tagged] == ["legal", "computing", "brief", "table", "brief", "brief", "prose"]
+    given = mixing.calibrate(docs, topic_col="theme").toPandas()
+    assert set(given["topic"]) == {"unknown", "given"}
+    none = mixing.sample(spark, docs, {"topic": {"legal": 1.0}}).toPandas()
+    assert set(none[none.kept]["topic"]) <= {"legal", "brief"} and none[(none.n_tokens == 0)].kept.all()
+
+
 @pytest.mark.parametrize("name", ["op6_line_runs", "op8_quality_rules", "op9_mixing", "op10_perspectives"])
 def test_queries_equal_their_sql(spark, sf, name):
     con = duckdb.connect()
