@@ -289,7 +289,7 @@ def test_raking_meets_the_marginals(spark):
     drawn = mixing.sample(spark, docs).toPandas()
     assert len(drawn) == len(texts) and drawn[drawn.n_tokens == 0].kept.all()
     again = mixing.sample(spark, docs.repartition(3)).toPandas()
-    key = lambda f: sorted((r["_row"]["doc_id"], bool(k)) for r, k in zip(f["_row"], f["kept"]))
+    key = lambda f: sorted((r["doc_id"], bool(k)) for r, k in zip(f["_row"], f["kept"]))
     assert key(drawn) == key(again)
     assert mixing.sample(spark, docs.limit(0)).count() == 0
 
