@@ -24,6 +24,9 @@ empty result; other columns pass through.
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -61,15 +64,19 @@ def topic_of(text: Column, lexicon: dict[str, tuple[str, ...]] | None = None) ->
     form = F.when(t.contains(" | "), F.lit("table")).when(F.length(t) < 800, F.lit("brief")).otherwise(F.lit("prose"))
     if not lexicon:
         return form
-    found = F.regexp_extract_all(F.lower(t), F.lit(_stems(lexicon)), F.lit(1))
+    stems = [stem for some in lexicon.values() for stem in some]
+
+    def matches(lower: Column) -> Column:
+        # most texts hold no stem at all, and a plain search tells that far sooner than the pattern
+        some = reduce(or_, [lower.contains(stem) for stem in stems])
+        return F.when(some, F.regexp_extract_all(lower, F.lit(_stems(lexicon)), F.lit(1)))
 
     def best(hits: Column) -> Column:
-        counted = [F.struct(F.size(F.filter(hits, _among(stems))).alias("n"), F.lit(-k).alias("at"), F.lit(name).alias("topic")) for k, (name, stems) in enumerate(lexicon.items())]
-        return F.array_max(F.array(*counted))
+        counted = [F.struct(F.size(F.filter(hits, _among(some))).alias("n"), F.lit(-k).alias("at"), F.lit(name).alias("topic")) for k, (name, some) in enumerate(lexicon.items())]
+        return F.when(F.size(hits) > 0, F.array_max(F.array(*counted))["topic"])
 
-    # an array of one binds the matches to a name, so that they are searched once
-    top = F.transform(F.array(found), best)[0]
-    return F.when(top["n"] > 0, top["topic"]).otherwise(form)
+    # arrays of one bind a value to a name, so that it is computed once
+    return F.coalesce(F.transform(F.transform(F.array(F.lower(t)), matches), best)[0], form)
 
 
 def _among(stems: tuple[str, ...]):
