@@ -8,10 +8,10 @@ Stages, each a table:
    of all shingles, so at most 1 / SHARE of them exist at any corpus size; this bounded list is broadcast. Two
    similar sets must share one of their first n - ceil(0.8 n) + 1 shingles in any common order; those prefixes
    form the inverted lists. Lists with equal members are kept once.
-3. Lists are split into blocks, one unit of work for each pair of blocks. Within a unit, pairs that the set
-   sizes or the parity sketches rule out are dropped: two sets differ in at least as many shingles as their
-   parity bits differ, so no similar pair is lost. What remains connects candidate families.
-4. Families are split into blocks in the same way, and each unit runs the T-occurrence search on whole sets, as
+3. Within a list, pairs that the set sizes or the parity sketches rule out are dropped: two sets differ in at
+   least as many shingles as their parity bits differ, so no similar pair is lost. What remains connects candidate
+   families. Long lists are handled in blocks, see ``units``: parts that are already connected are not compared.
+4. Families (in blocks, likewise) get the T-occurrence search on whole sets, as
    DivideSkip does: for a query that needs T hits, its L longest lists are put aside, the short ones are merged,
    records seen at least T - L times are binary-probed in the long lists, and those that reach the overlap are
    links. The merge adds up all short lists in one counting pass, which visits what a heap would pop in turn.
@@ -35,7 +35,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isoband.llm.common import cut
-from isoband.llm.components import Forest, components
+from isoband.llm.components import components
+from isoband.llm.units import checked, forest_rows, linked, sides
 from isoband.llm.words import WordHashes, mix, split_lower, windows
 
 WORDS = 5
@@ -45,7 +46,6 @@ BLOCK = 256
 WHOLE_LIST = 512
 SKETCH_BITS = 1024
 CHUNK = 2_000_000
-BROADCAST_ROWS = 400_000
 
 
 def shingle_set(text: str | None, hashes: WordHashes, words: int = WORDS) -> np.ndarray:
@@ -258,108 +258,46 @@ def _lists(docs: DataFrame, frequent: np.ndarray, words: int, percent: int) -> D
     return short.unionByName(longer).select("list", F.explode("sigs").alias("sig"))
 
 
-def _units(rows: DataFrame, group: str, block: int) -> DataFrame:
-    """``rows`` with a, b, part: each group split into blocks, one unit (group, a, b) for each pair of blocks."""
-    parts = rows.groupBy(group).agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
-    split = rows.join(parts, group).withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
-    split = split.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    return split.withColumn("a", F.least("part", "other")).withColumn("b", F.greatest("part", "other")).drop("other", "parts")
-
-
-def _by_unit(rows: DataFrame, group: str, work, schema: str) -> DataFrame:
-    """``work(pdf)`` on whole units; units arrive sorted, so a task holds one unit and one batch at a time."""
-    tasks = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        carry = None
-        for pdf in batches:
-            pdf = pdf if carry is None else pd.concat([carry, pdf], ignore_index=True)
-            if not len(pdf):
-                continue
-            ident = pdf[[group, "a", "b"]].to_numpy()
-            starts = np.flatnonzero(np.r_[True, (ident[1:] != ident[:-1]).any(1)])
-            carry = pdf.iloc[starts[-1] :]
-            if starts[-1]:
-                yield from work(pdf.iloc[: starts[-1]], starts)
-        if carry is not None and len(carry):
-            yield from work(carry, np.array([0, len(carry)]))
-
-    return rows.repartition(tasks, group, "a", "b").sortWithinPartitions(group, "a", "b").mapInPandas(run, schema)
-
-
-def _sides(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, bool]]:
-    part, a, b = pdf["part"].to_numpy(), pdf["a"].to_numpy(), pdf["b"].to_numpy()
-    for s, e in zip(starts[:-1], starts[1:]):
-        if a[s] == b[s]:
-            left = np.arange(s, e)
-            if e - s > 1:
-                yield left, left, True
-        else:
-            left, right = np.arange(s, e)[part[s:e] == a[s]], np.arange(s, e)[part[s:e] == b[s]]
-            if len(left) and len(right):
-                yield left, right, False
-
-
-def _once(nodes: np.ndarray, rows: np.ndarray) -> np.ndarray:
-    """Rows without repeats of a node (repeated documents)."""
-    return rows[np.sort(np.unique(nodes[rows], return_index=True)[1])]
-
-
-def _forest_rows(nodes: np.ndarray, left: np.ndarray, right: np.ndarray, pairs: np.ndarray, out: list) -> None:
-    at = {}
-    forest = Forest(len(left) + len(right))
-    for i, j in pairs.tolist():
-        x, y = at.setdefault(left[i], len(at)), at.setdefault(right[j], len(at))
-        if forest.join(x, y):
-            out.append((nodes[left[i]], nodes[right[j]]))
-
-
 def _candidates(lists: DataFrame, classes: DataFrame, percent: int, block: int) -> DataFrame:
-    """(u, v) over class representatives: forests of the pairs in a list that sizes and sketches allow."""
+    """(u, v) over class representatives: they connect the pairs of a list that sizes and sketches allow."""
 
     def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
         nodes, n = pdf["node"].to_numpy(np.int64), pdf["n"].to_numpy(np.int64)
         sketches = [np.frombuffer(x, np.uint8) for x in pdf["bits"]]
         out: list = []
-        for left, right, same in _sides(pdf, starts):
+        for left, right, same in sides(pdf, starts):
             hit = may_be_similar(sketches, n, left, right, percent)
-            pairs = np.argwhere(np.triu(hit, 1) if same else hit)
-            if len(pairs) == 1:
-                out.append((nodes[left[pairs[0, 0]]], nodes[right[pairs[0, 1]]]))
-            elif len(pairs):
-                _forest_rows(nodes, left, right, pairs, out)
+            pairs = np.argwhere(np.triu(hit, 1) if same else hit & (nodes[left][:, None] != nodes[right][None, :]))
+            forest_rows(nodes, ((left[i], right[j]) for i, j in pairs.tolist()), out)
         if out:
             yield pd.DataFrame(out, columns=["u", "v"])
 
-    rows = lists.join(classes.select("sig", F.col("rep").alias("node"), "n", "bits"), "sig").drop("sig")
-    return _by_unit(_units(rows, "list", block), "list", work, "u long, v long")
+    rows = lists.join(classes.select("sig", F.col("rep").alias("node")), "sig").select("list", "node")
+    known = classes.select(F.col("rep").alias("node"), "n", "bits")
+    return linked(cut(rows), "list", lambda units: units.join(known, "node"), work, block)
 
 
 def _links(docs: DataFrame, families: DataFrame, words: int, percent: int, block: int) -> DataFrame:
-    """(u, v): forests of true links inside families, by T-occurrence search on whole sets."""
+    """(u, v): they connect the true links inside families, found by T-occurrence search on whole sets."""
 
     def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
         hashes = WordHashes()
         nodes, texts = pdf["node"].to_numpy(np.int64), pdf["t"].to_numpy()
         out: list = []
-        for left, right, same in _sides(pdf, starts):
-            left, right = _once(nodes, left), _once(nodes, right)
+        for left, right, same in sides(pdf, starts):
             sets = {k: shingle_set(texts[k], hashes, words) for k in {*left.tolist(), *right.tolist()}}
             index = TOccurrence([sets[k] for k in right.tolist()])
             pairs = []
             for i, k in enumerate(left.tolist()):
                 found, _ = index.overlaps(sets[k], percent)
-                pairs += [(i, j) for j in found.tolist() if not same or j > i]
-            if pairs:
-                _forest_rows(nodes, left, right, np.array(pairs), out)
+                pairs += [(k, right[j]) for j in found.tolist() if (j > i if same else nodes[right[j]] != nodes[k])]
+            forest_rows(nodes, pairs, out)
         if out:
             yield pd.DataFrame(out, columns=["u", "v"])
 
-    units = _units(families.select(F.col("node"), F.col("component").alias("family")), "family", block)
-    if families.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
-        units = F.broadcast(units)
-    rows = docs.select(F.col("k").alias("node"), "t").join(units, "node")
-    return _by_unit(rows, "family", work, "u long, v long")
+    texts = docs.select(F.col("k").alias("node"), "t")
+    rows = families.select(F.col("component").alias("family"), "node")
+    return linked(rows, "family", lambda units: texts.join(checked(cut(units)), "node"), work, block)
 
 
 def similar_groups(

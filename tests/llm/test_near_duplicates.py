@@ -1,9 +1,10 @@
 import random
 
 import numpy as np
+import pandas as pd
 import pytest
 
-from isoband.llm import jaccard_join, lattice_hash
+from isoband.llm import jaccard_join, lattice_hash, units
 from isoband.llm.components import Forest, components, contract
 from isoband.llm.words import WordHashes
 
@@ -119,3 +120,28 @@ def test_hot_prefix_lists_are_pieced_together(spark, monkeypatch):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r.doc_id: r.component_id for r in jaccard_join.similar_groups(spark, docs, block=3).collect()}
     assert got == {**{k: 0 for k in range(20)}, 20: 20}
+
+
+@pytest.mark.parametrize("seed", [0, 1, 2])
+def test_large_groups_lose_no_connection(spark, seed):
+    """Points of a line, connected when they are at most one apart: chains, crowds and loners in groups of many blocks."""
+    rng = random.Random(seed)
+    place, rows = {}, []
+    for g in range(4):
+        spots = [rng.randrange(0, [10, 60, 200, 400][g]) for _ in range([40, 60, 60, 5][g])] + [1000 + k for k in range(12)]
+        for x in spots:
+            place[len(place)] = x
+            rows.append((g, len(place) - 1))
+    known = spark.createDataFrame(list(place.items()), "node long, x long")
+
+    def work(pdf, starts):
+        nodes, x, out = pdf["node"].to_numpy(), pdf["x"].to_numpy(), []
+        for left, right, same in units.sides(pdf, starts):
+            units.forest_rows(nodes, [(i, j) for i in left for j in right if nodes[i] != nodes[j] and abs(x[i] - x[j]) <= 1], out)
+        if out:
+            yield pd.DataFrame(out, columns=["u", "v"])
+
+    grouped = spark.createDataFrame(rows, "g long, node long").repartition(3)
+    edges = units.linked(grouped, "g", lambda u: u.join(known, "node"), work, block=4)
+    pairs = [(a, b) for ga, a in rows for gb, b in rows if a < b and ga == gb and abs(place[a] - place[b]) <= 1]
+    assert reach(len(place), [(r.u, r.v) for r in edges.collect()]) == reach(len(place), pairs)
