@@ -2,24 +2,30 @@
 
 Unit vectors are turned by seeded random rotations and read in blocks of eight coordinates. Each block, scaled,
 is decoded to its nearest point of the lattice E8; a table's bucket is the points of BLOCKS blocks together. For
-the block coordinate whose decoding was least certain, the neighbouring cell is probed as well, so each vector
-sits in 1 + PROBES buckets of each of TABLES tables. Vectors that share a bucket are verified by cosine in
-double precision.
-
-A pair is counted in the first of its common (table, bucket) units only, found by comparing the keys of the two, so
-link counts need no list of pairs. Equal vectors collapse to one weighted representative first. A bucket is
-split into blocks of BUCKET_ROWS rows, one unit of work for each pair of blocks, so no task holds a whole hot
-bucket; within a unit, cosines are matrix products. Each unit returns a count per vector and a spanning forest
-of its links; components come from those.
-
-Defined results: vectors that are null, empty, zero or hold null or non-finite components link with nothing, as do vectors of another
-dimension than their counterpart; repeated rows of equal vec_id count once each as vectors of one id; an empty
-table gives an empty result; labels and other columns are never read.
+the block coordinates whose decoding was least certain, neighbouring cells are probed as well, so each vector
+sits in 1 + PROBES buckets of each of TABLES tables.
+
+Stages, each a table:
+
+1. Vectors of one direction collapse to a class with its number of rows, by a narrow table of hashes.
+2. Buckets are a shuffle of 16 bytes a row: 40 bits of bucket, CHECK_BITS signs of the vector and its node.
+   Rows without a partner of like signs go, buckets of equal members are kept once.
+3. Inside buckets, sketches of SKETCH_BITS signs connect families: limits lie so many deviations above what a
+   cosine of 0.9 gives that a true pair fails one in some ten thousand. Large buckets are handled as ``units`` says.
+4. Within a family all pairs are verified once by cosine in double precision, one unit for each pair of its
+   blocks: counts per vector and a spanning forest leave a unit, never a list of pairs.
+
+Defined results: vectors that are null, empty, zero or hold null or non-finite components link with nothing, as do
+vectors of another dimension than their counterpart; every row is a vector of its own, also where a vec_id
+repeats (with the same vector or another); a row with a null vec_id counts as a vector, never names a component
+that holds an id and is kept only where its component has none; an empty table gives an empty result; labels and
+other columns are never read.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -28,13 +34,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isoband.llm.common import cut
-from isoband.llm.components import Forest, components
+from isoband.llm.components import components
+from isoband.llm.units import BOTH, LEFT, RIGHT, by_unit, checked, dealt, forest_rows, linked, sides, with_parts
 from isoband.llm.words import mix
 
 COSINE = 0.9
-TABLES, BLOCKS, PROBES = 16, 3, 3
+TABLES, BLOCKS, PROBES = 8, 3, 7
 SCALE = 3.2
-BUCKET_ROWS = 256
+#: Signs of random directions: bits differ with chance angle / pi, 0.1436 at a cosine of 0.9.
+CHECK_BITS, CHECK_LIMIT = 24, 10
+SKETCH_BITS, SKETCH_LIMIT = 512, 106
+BLOCK = 512
+WHOLE_LIST = 100_000
 
 
 def _nearest_d8(x: np.ndarray) -> np.ndarray:
@@ -63,10 +74,13 @@ def _neighbours(x: np.ndarray, home: np.ndarray, count: int) -> list[tuple[np.nd
     """
     roots = shortest()
     gain = (x - home / 2.0) @ roots.T
-    best = np.argsort(-gain, axis=1, kind="stable")[:, :count]
+    best = np.argpartition(-gain, count - 1, axis=1)[:, :count]
+    best.sort(axis=1)
+    best = np.take_along_axis(best, np.argsort(-np.take_along_axis(gain, best, 1), axis=1, kind="stable"), 1)
     return [(home + (2 * roots[best[:, k]]).astype(np.int64), 1.0 - np.take_along_axis(gain, best[:, k : k + 1], 1)[:, 0]) for k in range(count)]
 
 
+@lru_cache(maxsize=1)
 def shortest() -> np.ndarray:
     """The 240 shortest vectors of E8, from the rule that defines them."""
     out = []
@@ -122,144 +136,250 @@ def bucket_keys(unit: np.ndarray, where: np.ndarray, *, tables: int = TABLES, bl
 
 def unit_rows(vectors: list) -> tuple[np.ndarray, list[np.ndarray]]:
     """(mask of usable vectors, their unit rows in double precision), whatever their dimensions."""
-    ok = np.zeros(len(vectors), bool)
-    rows = []
-    for k, v in enumerate(vectors):
-        if v is None or len(v) == 0:
-            continue
-        x = np.array([np.nan if c is None else c for c in v], np.float64) if not isinstance(v, np.ndarray) or v.dtype == object else v.astype(np.float64)
-        if np.isfinite(x).all() and (x != 0).any():
-            x = x / np.abs(x).max()
-            ok[k] = True
-            rows.append(x / np.sqrt((x * x).sum()))
-    return ok, rows
-
-
-def _linked(x: np.ndarray, y: np.ndarray, kx: np.ndarray, ky: np.ndarray, here: int, least: float) -> np.ndarray:
-    """Mask of pairs to count in this unit: cosine reached, and no earlier common bucket."""
-    hit = x @ y.T >= least
-    for a, b in np.argwhere(hit) if hit.sum() < 64 else []:
-        if np.intersect1d(kx[a], ky[b]).min() != here:
-            hit[a, b] = False
-    if hit.sum() >= 64:
-        for j in range(kx.shape[1]):
-            first = kx[:, j]
-            early = (first < here) & hit.any(1)
-            if not early.any():
-                continue
-            rows = np.flatnonzero(early)
-            for c in range(ky.shape[1]):
-                hit[rows] &= first[rows, None] != ky[None, :, c]
-    return hit
+    size = np.array([0 if v is None else len(v) for v in vectors], np.int64)
+    ok, rows = np.zeros(len(vectors), bool), {}
+    for dim in np.unique(size[size > 0]):
+        at = np.flatnonzero(size == dim)
+        x = np.array([[np.nan if c is None else c for c in vectors[k]] if not isinstance(vectors[k], np.ndarray) or vectors[k].dtype == object else vectors[k] for k in at], np.float64)
+        with np.errstate(invalid="ignore"):
+            top = np.abs(x).max(1)
+        good = np.isfinite(x).all(1) & (top > 0)
+        x = x[good] / top[good, None]
+        x /= np.sqrt((x * x).sum(1))[:, None]
+        ok[at[good]] = True
+        rows.update(zip(at[good].tolist(), x))
+    return ok, [rows[k] for k in np.flatnonzero(ok)]
+
+
+@lru_cache(maxsize=4)
+def _directions(dim: int) -> np.ndarray:
+    return projections(dim)
+
 
+@lru_cache(maxsize=4)
+def _signs(dim: int) -> np.ndarray:
+    return np.random.default_rng(23).standard_normal((dim, SKETCH_BITS))
 
-def _representatives(vectors: DataFrame) -> DataFrame:
-    """Vectors by content: vec_ids of equal vectors collapse to (rep, size, embedding); scale does not matter less."""
+
+def _by_dimension(pdf: pd.DataFrame) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(row numbers, unit rows) of the usable vectors of each dimension in a batch."""
+    ok, rows = unit_rows(list(pdf["e"]))
+    at = np.flatnonzero(ok)
+    size = np.array([len(x) for x in rows], np.int64)
+    for dim in np.unique(size):
+        pick = np.flatnonzero(size == dim)
+        yield at[pick], np.stack([rows[k] for k in pick])
+
+
+def _hashed(source: DataFrame) -> DataFrame:
+    """k, dim (0: links with nothing), h1, h2 (128-bit hash of the direction): narrow rows, the vectors stay where they are."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            ok, unit = unit_rows(list(pdf["e"]))
-            ids = pdf["k"].to_numpy()[ok]
-            yield pd.DataFrame({"k": ids, "same": [xxhash.xxh3_128_hexdigest(u.tobytes()) for u in unit], "unit": unit})
+            dim, digest = np.zeros(len(pdf), np.int64), np.zeros((len(pdf), 2), np.int64)
+            for at, unit in _by_dimension(pdf):
+                dim[at] = unit.shape[1]
+                digest[at] = [np.frombuffer(xxhash.xxh3_128_digest(u.tobytes()), np.int64) for u in unit]
+            yield pd.DataFrame({"k": pdf["k"].astype("Int64"), "dim": dim, "h1": digest[:, 0], "h2": digest[:, 1]})
 
-    return vectors.mapInPandas(run, "k long, same string, unit array<double>")
+    return source.mapInPandas(run, "k long, dim long, h1 long, h2 long")
 
 
-def near_duplicates(spark: SparkSession, vectors: DataFrame, *, least: float = COSINE, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
-    """vec_id, n_links, component_id, kept for every row of ``vectors`` (vec_id, embedding)."""
-    source = vectors.select(F.col("vec_id").cast("long").alias("k"), F.col("embedding").alias("e"))
-    rows = cut(_representatives(source))
-    classes = rows.groupBy("same").agg(F.min("k").alias("rep"), F.count("*").alias("size"))
-    reps = cut(rows.join(classes, "same").where("k = rep").select("rep", "size", "unit").dropDuplicates(["rep"]))
-    dims = [r[0] for r in reps.select(F.size("unit").alias("d")).distinct().collect()]
-    partial, forest = None, None
-    for dim in dims:
-        counts, edges = _links(spark, reps.where(F.size("unit") == dim), dim, least, bucket_rows)
-        partial = counts if partial is None else partial.unionByName(counts)
-        forest = edges if forest is None else forest.unionByName(edges)
-    members = rows.join(classes, "same").select("k", "rep", "size")
-    if partial is None:
-        return source.select(F.col("k").alias("vec_id"), F.lit(0).cast("long").alias("n_links"), F.col("k").alias("component_id"), F.lit(True).alias("kept"))
-    found = components(forest)
-    extra = partial.groupBy("rep").agg(F.sum("n").alias("n"))
-    # the smallest vec_id of a class is its representative, so component ids are right as they stand
-    full = members.join(extra, "rep", "left").join(found, members["rep"] == found["node"], "left").select(
-        "k", (F.col("size") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"), F.coalesce("component", "rep").alias("component")
-    )
-    odd = source.join(rows.select("k").distinct(), "k", "left_anti").select("k", F.lit(0).cast("long").alias("n_links"), F.col("k").alias("component"))
-    return full.unionByName(odd).select(
-        F.col("k").alias("vec_id"), F.col("n_links").cast("long").alias("n_links"), F.col("component").alias("component_id"), (F.col("k") == F.col("component")).alias("kept")
-    )
+def _carriers(source: DataFrame, classes: DataFrame) -> DataFrame:
+    """node, e: the vector of each class, found again by id and direction; a shuffle by both, so copies spread out."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            for at, unit in _by_dimension(pdf):
+                digest = np.array([np.frombuffer(xxhash.xxh3_128_digest(u.tobytes()), np.int64) for u in unit])
+                yield pd.DataFrame({"rep": pdf["k"].iloc[at].astype("Int64").to_numpy(), "h1": digest[:, 0], "h2": digest[:, 1], "e": [pdf["e"].iloc[i] for i in at]}).astype({"rep": "Int64"})
+
+    rows = source.mapInPandas(run, f"rep long, h1 long, h2 long, e {source.schema['e'].dataType.simpleString()}")
+    same = rows["rep"].eqNullSafe(classes["rep"]) & (rows["h1"] == classes["h1"]) & (rows["h2"] == classes["h2"])
+    return rows.join(classes, same).select("node", "e")
 
 
-def _links(spark: SparkSession, reps: DataFrame, dim: int, least: float, bucket_rows: int) -> tuple[DataFrame, DataFrame]:
-    """(rep, n) link counts weighted by class size, and (u, v) spanning forests, over representatives of one dimension."""
-    where = spark.sparkContext.broadcast(projections(dim))
+def _places(carriers: DataFrame) -> DataFrame:
+    """spot, node: the buckets of every vector. A spot is 40 bits of bucket and CHECK_BITS signs of the vector."""
 
-    def keys(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            if not len(pdf):
-                continue
-            unit = np.stack([np.asarray(u, float) for u in pdf["unit"]])
-            k = bucket_keys(unit, where.value).reshape(len(unit), -1).astype(np.int64)
-            yield pd.DataFrame({"rep": pdf["rep"], "keys": list(k)})
-
-    keyed = cut(reps.select("rep", "unit").mapInPandas(keys, "rep long, keys array<long>"))
-    spots = keyed.select("rep", F.explode(F.array_distinct("keys")).alias("key"))
-    shared = spots.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key", F.ceil(F.col("n") / bucket_rows).cast("int").alias("parts"))
-    placed = spots.join(shared, "key").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
-    placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    units = placed.select(
-        "key", F.least("part", "other").alias("a"), F.greatest("part", "other").alias("b"), "part", "rep"
-    )
-    full = units.join(keyed, "rep").join(reps, "rep")
-    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
-    dealt = full.repartition(tasks, "key", "a", "b").sortWithinPartitions("key", "a", "b", "rep")
+            nodes = pdf["node"].to_numpy(np.int64)
+            for at, unit in _by_dimension(pdf):
+                for s in range(0, len(at), 2000):
+                    here, u = nodes[at[s : s + 2000]], unit[s : s + 2000]
+                    keys = bucket_keys(u, _directions(u.shape[1])).reshape(len(u), -1) + np.uint64(u.shape[1])
+                    signs = ((u @ _signs(u.shape[1])[:, :CHECK_BITS]) > 0) @ (np.uint64(1) << np.arange(CHECK_BITS, dtype=np.uint64))
+                    spots = (mix(keys) >> np.uint64(CHECK_BITS) << np.uint64(CHECK_BITS)) | signs[:, None].astype(np.uint64)
+                    yield pd.DataFrame({"spot": spots.ravel().view(np.int64), "node": np.repeat(here, spots.shape[1])})
+
+    return carriers.mapInPandas(run, "spot long, node long")
+
+
+def _alive(bucket: np.ndarray, check: np.ndarray) -> np.ndarray:
+    """Rows (sorted by bucket) that have a partner in their bucket whose check differs in at most CHECK_LIMIT bits."""
+    out = np.zeros(len(bucket), bool)
+    starts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+    size = np.diff(np.r_[starts, len(bucket)])
+    for d in range(1, min(16, int(size.max(initial=1)))):
+        near = (bucket[d:] == bucket[:-d]) & (np.bitwise_count(check[d:] ^ check[:-d]) <= CHECK_LIMIT)
+        out[d:] |= near
+        out[:-d] |= near
+    for s, n in zip(starts[size > 16], size[size > 16]):
+        c = check[s : s + n]
+        for k in range(0, n, 256):
+            near = np.bitwise_count(c[k : k + 256, None] ^ c[None, :]) <= CHECK_LIMIT
+            out[s + k : s + min(k + 256, n)] |= near.sum(1) > 1
+    return out
+
+
+def _lists(places: DataFrame) -> DataFrame:
+    """(list, node): buckets of two vectors or more that may be similar, buckets of equal members once."""
+    spark = places.sparkSession
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        spot, node = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        hot = None
+
+        def lists(spot: np.ndarray, node: np.ndarray) -> list:
+            bucket, check = spot >> np.uint64(CHECK_BITS), spot & np.uint64((1 << CHECK_BITS) - 1)
+            new = np.r_[True, (bucket[1:] != bucket[:-1]) | (node[1:] != node[:-1])]
+            bucket, check, node = bucket[new], check[new], node[new]
+            alone = np.r_[True, bucket[1:] != bucket[:-1]] & np.r_[bucket[1:] != bucket[:-1], True]
+            bucket, check, node = bucket[~alone], check[~alone], node[~alone]
+            if not len(bucket):
+                return []
+            live = _alive(bucket, check)
+            bucket, node = bucket[live], node[live]
+            at = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, int)
+            return [(None, np.unique(x)) for x in np.split(node, at[1:]) if len(x) > 1]
+
+        def frame(out: list) -> pd.DataFrame:
+            return pd.DataFrame({"bucket": pd.array([x[0] for x in out], "Int64"), "nodes": [x[1] for x in out]})
 
-    def verify(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        carry = None
         for pdf in batches:
-            pdf = pdf if carry is None else pd.concat([carry, pdf], ignore_index=True)
-            ident = pdf[["key", "a", "b"]].to_numpy(np.int64)
-            starts = np.flatnonzero(np.r_[True, (ident[1:] != ident[:-1]).any(1)]) if len(ident) else np.zeros(0, int)
-            if len(starts):
-                carry = pdf.iloc[starts[-1] :]
-                yield from _verified(pdf.iloc[: starts[-1]], starts, least)
-        if carry is not None and len(carry):
-            yield from _verified(carry, np.array([0, len(carry)]), least)
-
-    out = cut(dealt.mapInPandas(verify, "u long, v long, n long"))
-    return out.where("v IS NULL").select(F.col("u").alias("rep"), "n"), out.where("v IS NOT NULL").select("u", "v")
-
-
-def _verified(pdf: pd.DataFrame, starts: np.ndarray, least: float) -> Iterator[pd.DataFrame]:
-    """Rows (vector, null, weighted links) and (u, v, null) of whole units laid end to end."""
-    if not len(pdf):
-        return
-    reps, sizes = pdf["rep"].to_numpy(np.int64), pdf["size"].to_numpy(np.int64)
-    part, a, b = pdf["part"].to_numpy(), pdf["a"].to_numpy(), pdf["b"].to_numpy()
-    unit, keys, home = np.stack(list(pdf["unit"])), np.stack(list(pdf["keys"])), pdf["key"].to_numpy(np.int64)
-    n, edges = np.zeros(len(pdf), np.int64), []
-    for s, e in zip(starts[:-1], starts[1:]):
-        left = np.arange(s, e)[part[s:e] == a[s]]
-        right = left if a[s] == b[s] else np.arange(s, e)[part[s:e] == b[s]]
-        if not len(left) or not len(right) or (right is left and len(left) < 2):
-            continue
-        hit = _linked(unit[left], unit[right], keys[left], keys[right], home[s], least)
-        if right is left:
-            np.fill_diagonal(hit, False)
-            n[left] += hit @ sizes[left]
-            pairs = np.argwhere(np.triu(hit, 1))
-        else:
-            n[left] += hit @ sizes[right]
-            n[right] += hit.T @ sizes[left]
-            pairs = np.argwhere(hit)
-        if len(pairs):
-            forest = Forest(e - s)
-            li, ri = left - s, right - s
-            edges += [(reps[left[i]], reps[right[j]]) for i, j in pairs.tolist() if forest.join(int(li[i]), int(ri[j]))]
-    some = n > 0
-    yield pd.DataFrame({"u": reps[some], "v": pd.array([None] * int(some.sum()), "Int64"), "n": n[some]})
-    if edges:
-        u, v = np.array(edges, np.int64).T
-        yield pd.DataFrame({"u": u, "v": v, "n": np.zeros(len(u), np.int64)})
+            spot, node = np.r_[spot, pdf["spot"].to_numpy(np.int64).view(np.uint64)], np.r_[node, pdf["node"].to_numpy(np.int64)]
+            if not len(spot):
+                continue
+            last = spot[-1] >> np.uint64(CHECK_BITS)
+            cut_at = int(np.searchsorted(spot >> np.uint64(CHECK_BITS), last))
+            out = []
+            if hot is not None and (cut_at or last != hot):
+                # the hot bucket ends inside this batch
+                stop = int(np.searchsorted(spot >> np.uint64(CHECK_BITS), hot, side="right"))
+                out.append((int(hot), np.unique(node[:stop])))
+                spot, node, cut_at, hot = spot[stop:], node[stop:], cut_at - stop, None
+            if cut_at > 0:
+                out += lists(spot[:cut_at], node[:cut_at])
+                spot, node = spot[cut_at:], node[cut_at:]
+            if len(spot) > WHOLE_LIST:
+                # a long bucket leaves in pieces, which its own key brings together again
+                out.append((int(last), np.unique(node)))
+                spot, node, hot = spot[:0], node[:0], last
+            if out:
+                yield frame(out)
+        out = [(int(hot), np.unique(node))] if hot is not None and len(node) else lists(spot, node) if len(spot) else []
+        if out:
+            yield frame(out)
+
+    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # the lowest sign bits of a spot do not decide its partition; signed order keeps a bucket together
+    bucket = F.shiftrightunsigned("spot", CHECK_BITS)
+    found = cut(places.repartition(tasks, bucket).sortWithinPartitions(bucket, "node").mapInPandas(run, "bucket long, nodes array<long>"))
+    short = found.where("bucket IS NULL").select("nodes").distinct().select(F.xxhash64("nodes", F.lit(1)).alias("list"), "nodes")
+    longer = found.where("bucket IS NOT NULL").select(F.xxhash64("bucket", F.lit(2)).alias("list"), "nodes")
+    return short.unionByName(longer).select("list", F.explode("nodes").alias("node")).distinct()
+
+
+def _families(carriers: DataFrame, lists: DataFrame, block: int) -> DataFrame:
+    """(node, family): what sketches of the vectors connect inside buckets."""
+
+    def sketches(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            nodes = pdf["node"].to_numpy(np.int64)
+            for at, unit in _by_dimension(pdf):
+                bits = np.packbits(unit @ _signs(unit.shape[1]) > 0, axis=1)
+                yield pd.DataFrame({"node": nodes[at], "bits": [b.tobytes() for b in bits]})
+
+    def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
+        nodes, bits = pdf["node"].to_numpy(np.int64), np.frombuffer(b"".join(pdf["bits"]), np.uint64).reshape(len(pdf), -1)
+        out: list = []
+        for left, right, same in sides(pdf, starts):
+            differ = np.zeros((len(left), len(right)), np.int64)
+            for w in range(bits.shape[1]):
+                differ += np.bitwise_count(bits[left, w][:, None] ^ bits[right, w][None, :])
+            hit = differ <= SKETCH_LIMIT
+            pairs = np.argwhere(np.triu(hit, 1) if same else hit & (nodes[left][:, None] != nodes[right][None, :]))
+            forest_rows(nodes, ((left[i], right[j]) for i, j in pairs.tolist()), out)
+        if out:
+            yield pd.DataFrame(out, columns=["u", "v"])
+
+    known = carriers.mapInPandas(sketches, "node long, bits binary")
+    edges = linked(cut(lists), "list", lambda units: known.join(checked(cut(units)), "node"), work, block)
+    return components(edges).withColumnRenamed("component", "family")
+
+
+def _verified(carriers: DataFrame, families: DataFrame, classes: DataFrame, least: float, block: int) -> DataFrame:
+    """(u, null, n) weighted links of each node and (u, v, 0) forests, by the exact cosines of all pairs of a family.
+
+    A family is dealt into blocks and each pair of blocks is one unit: counts need every pair, so a vector is
+    sent once for every block of its family.
+    """
+
+    def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
+        nodes, sizes = pdf["node"].to_numpy(np.int64), pdf["size"].to_numpy(np.int64)
+        for left, right, same in sides(pdf, starts):
+            _, x = unit_rows(list(pdf["e"].iloc[left]))
+            x = np.stack(x)
+            y = x if same else np.stack(unit_rows(list(pdf["e"].iloc[right]))[1])
+            hit = x @ y.T >= least
+            if same:
+                np.fill_diagonal(hit, False)
+            n = [(left, hit @ sizes[right])] + ([] if same else [(right, hit.T @ sizes[left])])
+            at, n = np.concatenate([p for p, _ in n]), np.concatenate([c for _, c in n])
+            edges: list = []
+            forest_rows(nodes, ((left[i], right[j]) for i, j in np.argwhere(np.triu(hit, 1) if same else hit).tolist()), edges)
+            u = np.r_[nodes[at[n > 0]], np.array([e[0] for e in edges], np.int64)]
+            v = pd.array([None] * int((n > 0).sum()) + [int(e[1]) for e in edges], "Int64")
+            if len(u):
+                yield pd.DataFrame({"u": u, "v": v, "n": np.r_[n[n > 0], np.zeros(len(edges), np.int64)]})
+
+    placed = with_parts(families.select("family", "node"), "family", block).withColumn("parts", F.coalesce("parts", F.lit(1)))
+    placed = placed.withColumn("part", dealt(F.col("node"), F.col("parts"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    side = F.when(F.col("part") == F.col("other"), BOTH).when(F.col("part") < F.col("other"), LEFT).otherwise(RIGHT)
+    units = cut(placed.select("family", F.least("part", "other").alias("a"), F.greatest("part", "other").alias("b"), side.alias("side"), "node"))
+    units = cut(checked(units).join(classes.select("node", "size"), "node"))
+    return cut(by_unit(carriers.join(checked(units), "node"), "family", work, "u long, v long, n long"))
+
+
+def near_duplicates(spark: SparkSession, vectors: DataFrame, *, least: float = COSINE, block: int = BLOCK) -> DataFrame:
+    """vec_id, n_links, component_id, kept for every row of ``vectors`` (vec_id, embedding)."""
+    source = vectors.select(F.col("vec_id").cast("long").alias("k"), F.col("embedding").alias("e"))
+    rows = cut(_hashed(source))
+    classes = rows.where("dim > 0").groupBy("h1", "h2").agg(F.min("k").alias("rep"), F.count("*").alias("size"))
+    classes = cut(classes)
+    # a class goes by its smallest id, unless that id is null or the smallest of several classes
+    clash = cut(classes.groupBy("rep").agg(F.count("*").alias("_n")).where("_n > 1 OR rep IS NULL").select(F.col("rep").alias("_rep")))
+    own = -1 - F.pmod(F.xxhash64("h1", "h2"), F.lit(1 << 62))
+    named = classes.join(checked(clash.withColumn("_odd", F.lit(True))), F.col("rep").eqNullSafe(F.col("_rep")), "left")
+    classes = cut(named.select("h1", "h2", "rep", "size", F.when(F.col("_odd"), own).otherwise(F.col("rep")).alias("node")))
+    odd = not clash.isEmpty()
+    copies = classes.where("size > 1").limit(1).count() > 0
+    carriers = cut(_carriers(source, classes)) if odd or copies else source.select(F.col("k").alias("node"), "e")
+    families = cut(_families(carriers, _lists(_places(carriers)), block))
+    out = _verified(carriers, families, classes, least, block)
+    links = out.where("v IS NULL").groupBy(F.col("u").alias("node")).agg(F.sum("n").alias("n"))
+    found = components(out.where("v IS NOT NULL").select("u", "v"))
+    if odd:
+        # the smallest id of a component may not be the smallest node
+        least_id = found.join(classes, "node").groupBy("component").agg(F.min("rep").alias("name"))
+        found = found.join(least_id, "component").select("node", F.col("name").alias("component"))
+    known = links.join(found, "node", "left").select("node", "n", F.lit(True).alias("in_links"), "component")
+    each = classes.join(checked(cut(known)), "node", "left").select(
+        "h1", "h2", (F.col("size") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"), F.when(F.col("in_links"), F.col("component")).otherwise(F.col("rep")).alias("component")
+    )
+    some = each.where("n_links > 0")
+    full = rows.join(checked(cut(some)), ["h1", "h2"], "left")
+    component = F.when(F.col("n_links").isNotNull() & (F.col("dim") > 0), F.col("component")).otherwise(F.col("k"))
+    n = F.when(F.col("dim") > 0, F.coalesce("n_links", F.lit(0))).otherwise(0).cast("long")
+    return full.select(F.col("k").alias("vec_id"), n.alias("n_links"), component.alias("component_id"), F.col("k").eqNullSafe(component).alias("kept"))

@@ -50,7 +50,7 @@ def test_embedding_links_against_brute_force(spark):
     rows = [(k, v.astype(np.float32).tolist()) for k, v in enumerate(x)]
     odd = [(1000, None), (1001, [0.0] * 64), (1002, [float("nan")] * 64), (1003, [None] + [1.0] * 63), (1004, []), (1005, [1.0, 2.0]), (1006, [2.0, 4.0])]
     vectors = spark.createDataFrame([(k, e, "l", "c") for k, e in rows + odd], "vec_id long, embedding array<float>, label string, kept string")
-    out = {r.vec_id: r for r in lattice_hash.near_duplicates(spark, vectors, bucket_rows=8).collect()}
+    out = {r.vec_id: r for r in lattice_hash.near_duplicates(spark, vectors, block=8).collect()}
     assert len(out) == len(rows) + len(odd)
     u = x.astype(np.float32).astype(float)
     u /= np.linalg.norm(u, axis=1, keepdims=True)
@@ -63,6 +63,61 @@ def test_embedding_links_against_brute_force(spark):
     assert lattice_hash.near_duplicates(spark, vectors.where("vec_id < 0")).count() == 0
 
 
+def brute_links(vectors):
+    """(links, smallest reachable id) per row of (id, vector), all vectors usable."""
+    u = np.array([v for _, v in vectors], np.float64)
+    u /= np.linalg.norm(u, axis=1, keepdims=True)
+    hit = u @ u.T >= 0.9
+    np.fill_diagonal(hit, False)
+    root = reach(len(vectors), np.argwhere(np.triu(hit)).tolist())
+    name = {}
+    for (k, _), r in zip(vectors, root):
+        name[r] = min(name.get(r, k), k)
+    return sorted((k, int(n), name[r]) for (k, _), n, r in zip(vectors, hit.sum(1), root))
+
+
+def test_repeated_ids_keep_their_links(spark):
+    """One id with two vectors, each near another id's: no class gets lost, and components carry the smallest id."""
+    rng = np.random.default_rng(9)
+    a, b, c = rng.standard_normal((3, 64)).astype(np.float32)
+    near = lambda v: (v + rng.standard_normal(64) * 0.05).astype(np.float32)
+    rows = [(1, a), (1, b), (2, near(a)), (3, near(b)), (3, c), (4, c), (4, c), (0, near(near(a)))]
+    rows = [(k, v.tolist()) for k, v in rows]
+    frame = spark.createDataFrame([(k, v, "x") for k, v in rows] + [(None, a.tolist(), "x"), (None, None, "x")], "vec_id long, embedding array<float>, node string")
+    got = lattice_hash.near_duplicates(spark, frame).collect()
+    with_null = sorted((r.vec_id, r.n_links, r.component_id) for r in got if r.vec_id is not None)
+    want = brute_links([*rows, (10**6, a.tolist())])
+    assert with_null == [w for w in want if w[0] != 10**6]
+    assert sorted((r.n_links, r.component_id is None, r.kept) for r in got if r.vec_id is None) == [(0, True, True), (3, False, False)]
+
+
+def test_recall_at_the_limit(spark):
+    """Pairs at a cosine just above 0.9, the hardest there are, and just below it."""
+    rng = np.random.default_rng(2)
+    n = 1500
+    a = rng.standard_normal((n, 64))
+    a /= np.linalg.norm(a, axis=1, keepdims=True)
+    b = rng.standard_normal((n, 64))
+    b -= (b * a).sum(1, keepdims=True) * a
+    b /= np.linalg.norm(b, axis=1, keepdims=True)
+    cos = np.where(np.arange(n) % 2 == 0, 0.9001, 0.8999)[:, None]
+    x = np.concatenate([a, cos * a + np.sqrt(1 - cos * cos) * b])
+    frame = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)], "vec_id long, embedding array<double>").repartition(4)
+    links = {r.vec_id: r.n_links for r in lattice_hash.near_duplicates(spark, frame).collect()}
+    found = np.array([links[k] for k in range(n)])
+    assert found[::2].mean() >= 0.98 and not found[1::2].any()
+
+
+def test_hot_buckets_leave_in_pieces(spark, monkeypatch):
+    monkeypatch.setattr(lattice_hash, "WHOLE_LIST", 5)
+    rng = np.random.default_rng(6)
+    base = rng.standard_normal((3, 64))
+    rows = [(k, (base[k % 3] + rng.standard_normal(64) * 0.03).astype(np.float32).tolist()) for k in range(90)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3)
+    got = lattice_hash.near_duplicates(spark, frame, block=7).collect()
+    assert sorted((r.vec_id, r.n_links, r.component_id) for r in got) == brute_links(rows)
+
+
 def brute_groups(texts):
     words = [(t or "").encode().lower().split() for t in texts]
     sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in words]
