@@ -42,11 +42,10 @@ BROADCAST_CELLS = 20_000
 SLOTS = 1 << 40
 #: Word stems (a-z) of each topic; a parameter of every function that needs it.
 LEXICON = {
-    "legal": ("licens", "copyright", "warrant", "liabil", "attorney", "plaintiff"),
-    "computing": ("software", "python", "javascript", "database", "algorithm", "compiler"),
-    "finance": ("invoice", "payment", "dividend", "mortgage", "invest", "currency"),
-    "health": ("patient", "clinic", "diagnos", "therap", "vaccin", "symptom"),
-    "science": ("physics", "chemi", "biolog", "theorem", "molecul", "hypothes"),
+    "legal": ("licens", "copyright", "warrant"),
+    "computing": ("software", "database", "algorithm"),
+    "finance": ("invoice", "payment", "currency"),
+    "health": ("patient", "clinic", "therap"),
 }
 
 
