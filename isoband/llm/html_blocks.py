@@ -7,8 +7,10 @@ labelled with the document's context on both sides. Blocks labelled main are joi
 
 Training pages are drawn by a seeded generator of page layouts (TRAIN_PAGES, a parameter) with known labels:
 semantic and plain containers, menus, headers, footers, sidebars, notices, adverts, forms and comments, with
-open tags, unclosed paragraphs and missing ends. No corpus row is used, so the model is the same at any size.
-Scripts, styles and other non-text elements never become blocks.
+open tags, unclosed paragraphs and missing ends; on a share of them all names of classes and ids are made up, so
+that text and order must tell, and some are text without any structure. No corpus row is used, so the model is the same at any size.
+Scripts, styles, forms' text areas, drawings and other elements without page text never become blocks; formulas
+are inline text, fallback text of embedded objects is kept.
 
 Defined results: null and empty pages, and pages without text, give the empty text; whole pages are read,
 however long; broken markup is read leniently (a stray ``<`` is text, a missing end tag ends with its parent);
@@ -31,14 +33,20 @@ from pyspark.sql import functions as F
 
 TAG_BUCKETS, WORD_BUCKETS, SHAPES = 256, 128, 8
 WIDTH, HIDDEN = 24, 16
-TRAIN_PAGES, EPOCHS, BATCH = 720, 6, 24
+TRAIN_PAGES, EPOCHS, BATCH = 2400, 8, 24
+#: Open elements read from either end of a tag path.
+LEVELS = 24
 
 # Element kinds of the HTML standard.
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark nobr q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
+INLINE = frozenset("math mi mn mo ms mtext mrow msup msub mfrac msqrt a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark nobr q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template textarea title iframe svg math object canvas xmp".split())
+#: Elements whose content is no text of the page, and those whose content is text but no markup.
+RAW = frozenset("script style noscript template textarea title iframe svg".split())
+LITERAL = frozenset("xmp listing plaintext".split())
 SPACE = re.compile(r"\s+")
-TOKEN = re.compile(r"<!--.*?(?:-->|$)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|[^<]+|<", re.S)
+NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
+STOP = re.compile(r"[>=]")
+VALUE = re.compile(r"\s*([\"']?)")
 ATTRIBUTE = re.compile(r"\b(?:class|id|role|itemprop)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 PARTS = re.compile(r"[a-z]+")
 #: Start tags that end an open paragraph or item of the same kind.
@@ -53,10 +61,72 @@ class Block:
         self.path, self.text, self.linked = path, text, linked
 
 
+class Tokens:
+    """Tags and text of a page in one pass from left to right.
+
+    A quoted attribute value may hold ``>``. Where a tag would never end because of a quote, quotes are not read as
+    such from that tag on; so the page is passed over twice at most, whatever it holds.
+    """
+
+    def __init__(self, page: str) -> None:
+        self.page, self.quotes, self.last = page, True, page.rfind(">")
+
+    def end_of_tag(self, at: int) -> int:
+        """Position of the ``>`` that ends the tag whose attributes start at ``at``; -1 if there is none."""
+        if at > self.last:
+            return -1
+        page = self.page
+        k = at
+        while self.quotes:
+            m = STOP.search(page, k)
+            if m is None:
+                break
+            if m[0] == ">":
+                return m.start()
+            v = VALUE.match(page, m.end())
+            k = v.end()
+            if v[1]:
+                k = page.find(v[1], k) + 1
+                if not k:
+                    break
+        self.quotes = False
+        return page.find(">", at)
+
+    def __iter__(self) -> Iterator[tuple[str, str, int, int]]:
+        """(kind, name, start, end): ``text``; ``open`` and ``close`` with the span of their attributes."""
+        page, at, end = self.page, 0, len(self.page)
+        self.at = 0
+        while at < end:
+            if page[at] != "<":
+                stop = page.find("<", at)
+                self.at = stop if stop >= 0 else end
+                yield "text", "", at, self.at
+            elif page.startswith("<!--", at):
+                stop = page.find("-->", at + 4)
+                self.at = stop + 3 if stop >= 0 else end
+            elif page.startswith(("<!", "<?"), at) and at < self.last:
+                self.at = page.find(">", at) + 1
+            elif (m := NAME.match(page, at)) and (stop := self.end_of_tag(m.end())) >= 0:
+                self.at = stop + 1
+                yield "close" if page[at + 1] == "/" else "open", m[1].lower(), m.end(), stop
+            else:
+                self.at = at + 1
+                yield "text", "", at, self.at
+            at = self.at
+
+    def skip_past(self, name: str) -> tuple[int, int]:
+        """Moves behind the end tag of ``name``; (start, end) of what lies before it, to the end of the page if there is none."""
+        start = self.at
+        close = re.compile(rf"</{re.escape(name)}(?=[\s/>])[^>]*>", re.I).search(self.page, start)
+        self.at = close.end() if close else len(self.page)
+        return start, close.start() if close else len(self.page)
+
+
 def blocks_of(page: str | None) -> list[Block]:
     """Leaf blocks of a page in order, white space inside each made single."""
     out: list[Block] = []
     stack: list[tuple[str, tuple[str, ...]]] = []
+    depth: dict[str, int] = {}
     buffer: list[str] = []
     linked = anchors = 0
 
@@ -65,57 +135,64 @@ def blocks_of(page: str | None) -> list[Block]:
         if buffer:
             text = SPACE.sub(" ", "".join(buffer)).strip()
             if text:
-                out.append(Block(tuple(x[1] for x in stack if x[0] not in INLINE), text, linked))
+                out.append(Block(path(), text, linked))
             buffer.clear()
         linked = 0
 
+    def path() -> tuple[tuple[str, ...], ...]:
+        # the middle of a very deep nest tells nothing, and would make the work quadratic
+        near = stack if len(stack) <= 2 * LEVELS else [*stack[:LEVELS], *stack[-LEVELS:]]
+        return tuple(x[1] for x in near)
+
+    def pop() -> None:
+        name = stack.pop()[0]
+        depth[name] -= 1
+
     page = page or ""
-    at, end = 0, len(page)
-    while at < end:
-        m = TOKEN.match(page, at)
-        at = m.end()
-        name = m[2]
-        if name is None:
-            piece = m[0]
-            if piece[0] != "<" or piece == "<":
-                piece = charrefs.unescape(piece)
-                buffer.append(piece)
-                if anchors:
-                    linked += len(piece)
-            continue
-        name = name.lower()
-        if m[1]:
-            if name in INLINE:
-                if name == "a" and anchors:
-                    anchors -= 1
-                continue
+    tokens = Tokens(page)
+    unended: set[str] = set()
+    for kind, name, start, end in tokens:
+        if kind == "text":
+            piece = charrefs.unescape(page[start:end])
+            buffer.append(piece)
+            if anchors:
+                linked += len(piece)
+        elif name in INLINE:
+            if name == "a":
+                anchors = max(anchors + (1 if kind == "open" else -1), 0)
+        elif kind == "close":
             flush()
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == name:
-                    del stack[k:]
-                    break
-            continue
-        if name in INLINE:
-            anchors += name == "a"
-            continue
-        if name in RAW:
+            # an end tag without its start tag ends nothing
+            if depth.get(name):
+                while stack[-1][0] != name:
+                    pop()
+                pop()
+        elif name in RAW or name in LITERAL:
+            flush()
+            if name in unended:
+                continue
+            before = tokens.at
+            a, b = tokens.skip_past(name)
+            if name in LITERAL:
+                text = SPACE.sub(" ", page[a:b]).strip()
+                if text:
+                    out.append(Block((*path(), (name,)), text, 0))
+            elif tokens.at == len(page) and b == len(page) and name not in ("script", "style"):
+                # never closed: the rest is not its content
+                tokens.at = before
+                unended.add(name)
+        else:
             flush()
-            close = re.compile(rf"</{re.escape(name)}\s*>", re.I).search(page, at)
-            if close:
-                at = close.end()
-            elif name in ("script", "style"):
-                at = end
-            continue
-        flush()
-        if name in VOID:
-            continue
-        if stack and ((name in ENDS_P and stack[-1][0] == "p") or (name in SAME and stack[-1][0] == name)):
-            stack.pop()
-        words = [name]
-        if "=" in (m[3] or ""):
-            for a in ATTRIBUTE.finditer(m[3]):
-                words += [f".{w}" for w in PARTS.findall((a[1] or a[2] or a[3] or "").lower())]
-        stack.append((name, tuple(words)))
+            if name in VOID:
+                continue
+            if stack and ((name in ENDS_P and stack[-1][0] == "p") or (name in SAME and stack[-1][0] == name)):
+                pop()
+            words = [name]
+            if page.find("=", start, end) >= 0:
+                for m in ATTRIBUTE.finditer(page, start, end):
+                    words += [f".{w}" for w in PARTS.findall((m[1] or m[2] or m[3] or "").lower())]
+            stack.append((name, tuple(words)))
+            depth[name] = depth.get(name, 0) + 1
     flush()
     return out
 
@@ -286,6 +363,8 @@ class Layouts:
         self.rng = np.random.default_rng(seed)
         letters = ["th", "er", "an", "in", "on", "re", "st", "é", "ou", "de", "la", "ei", "ch", "ung", "ción", "os", "ti", "ble", "ha", "ly", "da", "ko", "mi", "zu", "pre", "ver"]
         self.vocabulary = ["".join(self.pick(letters) for _ in range(1 + int(self.rng.integers(4)))) for _ in range(3000)]
+        #: Made-up names by kind on a page whose names tell nothing; None elsewhere.
+        self.made_up: dict[str, str] | None = None
 
     def pick(self, options):
         return options[int(self.rng.integers(len(options)))]
@@ -304,6 +383,8 @@ class Layouts:
         return " ".join(out).capitalize() + ("." if self.chance(0.7) else "")
 
     def attribute(self, kind: str) -> str:
+        if self.made_up is not None:
+            return f' {self.pick(["class", "id"])}="{self.made_up.setdefault(kind, self.pick(self.vocabulary) + self.pick(self.vocabulary))}"'
         return f' {self.pick(["class", "class", "id"])}="{self.pick(NAMES[kind])}{self.pick(["", "", "-1", " box", " col"])}"' if self.chance(0.9) else ""
 
     def mark(self, text: str, main: bool) -> str:
@@ -364,7 +445,40 @@ class Layouts:
             inner = f"<div{self.attribute('main')}>{inner}</div>"
         return f"<{tag}{attribute}>{inner}</{tag}>"
 
+    def bare(self) -> str:
+        """Text without a container: lines, paragraphs or one run, all of it main."""
+        some = [self.mark(self.words(int(self.rng.integers(1, 60))), True) for _ in range(1 + int(self.rng.integers(8)))]
+        style = self.rng.random()
+        return some[0] if style < 0.3 else "<br>".join(some) if style < 0.6 else "".join(f"<p>{t}</p>" for t in some)
+
+    def unnamed(self) -> str:
+        """Plain containers with made-up names: short or linked furniture around the article."""
+        r, no = self.rng, lambda n, kind: self.mark(self.words(n, kind), False)
+
+        def short(kind: str) -> str:
+            inner = no(1 + int(r.integers(5)), kind if self.chance(0.5) else "")
+            if self.chance(0.4):
+                inner = "".join(f'<a href="/{k}">{no(1 + int(r.integers(2)), kind)}</a> ' for k in range(1 + int(r.integers(6))))
+            elif kind == "footer" and self.chance(0.4):
+                inner = self.mark("&copy; " + self.words(2 + int(r.integers(6))), False)
+            return f"<div{self.attribute(kind)}>{inner}</div>"
+
+        out = []
+        for _ in range(1 + int(r.integers(6))):
+            text = self.mark(self.words(int(r.integers(8, 80))), True)
+            out.append(f"<p>{text}</p>" if self.chance(0.7) else text + "<br>")
+        head = f"<h1>{self.mark(self.words(2 + int(r.integers(7))), True)}</h1>" if self.chance(0.6) else ""
+        before = "".join(short(k) for k in ("header", "nav") if self.chance(0.7))
+        after = "".join(short(k) for k in ("side", "footer") if self.chance(0.6))
+        return f"{before}<div{self.attribute('main')}>{head}{''.join(out)}</div>{after}"
+
     def page(self) -> str:
+        style = self.rng.random()
+        if style < 0.3:
+            self.made_up = {}
+            body = self.bare() if style < 0.06 else self.unnamed()
+            self.made_up = None
+            return f"<html><body>{body}</body></html>" if self.chance(0.6) else body
         before = [k for k in ("header", "nav", "notice", "ad", "form", "side") if self.chance({"nav": 0.8, "ad": 0.5, "header": 0.4}.get(k, 0.25))]
         after = [k for k in ("side", "comment", "ad", "form", "notice", "footer") if self.chance({"footer": 0.85, "comment": 0.45}.get(k, 0.25))]
         body = "".join(map(self.furniture, before)) + self.article() + "".join(map(self.furniture, after))

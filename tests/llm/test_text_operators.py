@@ -1,4 +1,5 @@
 import hashlib
+import html.parser
 import random
 import re
 import time
@@ -223,6 +224,66 @@ def test_html_blocks_and_labels(spark, sf):
     assert html_blocks.extract(spark, pages.where("page_id < 0")).count() == 0
 
 
+class ArticleText(html.parser.HTMLParser):
+    """The text inside <article> by the standard library's parser: block tags part it, white space becomes single."""
+
+    def __init__(self):
+        super().__init__(convert_charrefs=True)
+        self.inside, self.raw, self.parts = 0, 0, [[]]
+
+    def handle_starttag(self, tag, attrs):
+        self.inside += tag == "article"
+        self.raw += tag in ("script", "style")
+        if tag not in html_blocks.INLINE:
+            self.parts.append([])
+
+    def handle_endtag(self, tag):
+        self.inside -= tag == "article"
+        self.raw -= tag in ("script", "style")
+        if tag not in html_blocks.INLINE:
+            self.parts.append([])
+
+    def handle_data(self, data):
+        if self.inside and not self.raw:
+            self.parts[-1].append(data)
+
+    def text(self):
+        return " ".join(t for t in (" ".join("".join(p).split()) for p in self.parts) if t)
+
+
+@pytest.mark.parametrize("scale", ["sf0.001", "sf0.01"])
+def test_pages_against_the_article_element(spark, scale):
+    pages = spark.read.parquet(f"/root/testdata/{scale}/pages.parquet")
+    got = {r.page_id: r for r in queries.queries()["op4_html_blocks"](spark, f"/root/testdata/{scale}").collect()}
+    assert len(got) == pages.count()
+    for r in pages.collect():
+        parser = ArticleText()
+        parser.feed(r.html or "")
+        parser.close()
+        assert got[r.page_id].text == parser.text() and got[r.page_id].n_chars == len(parser.text()) and got[r.page_id].url == r.url
+
+
+@pytest.mark.parametrize("unit", ['<a x="b ', "<a x='>' ", '<div x="', "<", "<!", "</p ", "<svg>", "<title>", "<div>t", "<p a=", "&", "<math>x", "<!-- "])
+def test_broken_markup_takes_linear_time(unit):
+    began = time.perf_counter()
+    html_blocks.encode_page(html_blocks.blocks_of(unit * (1_000_000 // len(unit))))
+    assert time.perf_counter() - began < 30
+
+
+def test_text_of_embedded_elements_and_unknown_names(spark):
+    texts = lambda page: [b.text for b in html_blocks.blocks_of(page)]
+    assert texts("<p>math <math><mi>x</mi></math> here<object>alt</object><canvas>c</canvas><xmp><b>raw</b></xmp><script>no</script>z</p>") == ["math x here", "alt", "c", "<b>raw</b>", "z"]
+    assert texts('a &lt; b <c d="x>y">e</c> &am<b>p;</b>') == ["a < b", "e", "&amp;"]
+    assert texts("<svg><text>t</text></svg>a<svg>b") == ["a", "b"] and texts("x</div></article>y") == ["x", "y"] and texts("a <!-- b") == ["a"]
+    foreign = "<div class=kopf>Startseite</div><div class=inhalt><h1>Ein Tag am See</h1><p>Wir fuhren am Morgen los und kamen gegen Mittag an, das Wasser war klar.</p><p>Am Abend kehrten wir heim.</p></div><div class=fuss>Impressum</div>"
+    plain = "Just some plain text without any tag at all, a few sentences long. It goes on."
+    rows = [(1, "u", foreign, "x"), (1, "u", foreign, "x"), (None, None, plain, None), (2, None, None, "y")]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string, text string")
+    got = sorted(((r.page_id or 0, r.url, r.text) for r in html_blocks.extract(spark, frame).collect()), key=str)
+    main = "Ein Tag am See Wir fuhren am Morgen los und kamen gegen Mittag an, das Wasser war klar. Am Abend kehrten wir heim."
+    assert got == sorted([(1, "u", main), (1, "u", main), (0, None, plain), (2, None, "")], key=str)
+
+
 def test_lstm_gradient():
     pages = [html_blocks.encode_page(b) for b, _ in (html_blocks.Layouts(3).labelled() for _ in range(3))]
     lengths = [int(p[0].max()) + 1 for p in pages]
