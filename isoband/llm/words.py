@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import xxhash
 
-CACHE_WORDS = 1_000_000
+CACHE_WORDS = 100_000
 
 
 class WordHashes(dict):
