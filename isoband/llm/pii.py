@@ -3,7 +3,7 @@
 Seed entities (e-mail, IP, card and phone numbers found by format and checked, and long mixed-character secrets)
 induce lexical patterns: the two words before an entity, the punctuation that touches it on either side. Spark
 joins patterns and instances into a weighted graph and scores it in rounds: a pattern is as good as the share of
-its occurrences (any filler counts, ordinary words too) that hold trusted instances, an instance that is no seed
+its occurrences (any word between its affixes counts, ordinary ones too) that hold trusted instances, an instance that is no seed
 is trusted as the noisy-or of its patterns. Patterns that stay confident then find identifiers that no format
 rule knows.
 
@@ -46,8 +46,11 @@ DOTTED = re.compile(r"[0-9]+(?:\.[0-9]+){3,}")
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 SECRET = re.compile(r"[A-Za-z0-9+/_=-]{32,}")
-#: What a found identifier must look like: one run with four digits or more, or an at sign.
+#: What a found identifier must look like: one run of four characters or more with a digit or an at sign.
 LIKE = re.compile(r"[A-Za-z0-9@._%+:/=-]{4,}")
+MARK = re.compile(r"[0-9@]")
+#: Punctuation beside an entity is compared as it stands up to this length, by its hash beyond.
+AFFIX = 64
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
 
@@ -97,10 +100,6 @@ def base_spans(text: str) -> list[Span]:
     return sorted(out, key=lambda s: (s[0], KINDS.index(s[2])))
 
 
-def _plausible(s: str) -> bool:
-    return "@" in s or sum("0" <= c <= "9" for c in s) >= 4
-
-
 def candidates(text: str, taken: list[Span]) -> list[tuple[int, int, str | None]]:
     """Seeds (with their kind) and other identifier-like runs (None) in order of start."""
     out: list[tuple[int, int, str | None]] = list(taken)
@@ -112,7 +111,7 @@ def candidates(text: str, taken: list[Span]) -> list[tuple[int, int, str | None]
             e -= 1
         while k < len(busy) and busy[k][1] <= s:
             k += 1
-        if (k < len(busy) and busy[k][0] < e) or not _plausible(text[s:e]):
+        if e - s < 4 or (k < len(busy) and busy[k][0] < e) or not MARK.search(text, s, e):
             continue
         secret = e - s >= 32 and SECRET.fullmatch(text, s, e) and any(c.isalpha() for c in text[s:e])
         out.append((s, e, "secret" if secret else None))
@@ -120,25 +119,32 @@ def candidates(text: str, taken: list[Span]) -> list[tuple[int, int, str | None]
 
 
 def contexts(text: str, spans: list) -> Iterator[tuple[str, str]]:
-    """(pattern, span text) of each span: the two words before its word, the characters of its own words around it."""
+    """(pattern, span text) of each span: the two words before its word (empty before the text begins), the characters of its own words around it."""
     words = [(m.start(), m.end()) for m in WORD.finditer(text)]
     k = 0
     for s, e, _ in spans:
         while k < len(words) and words[k][1] <= s:
             k += 1
         last = k
-        while last < len(words) and words[last][1] < e:
+        while words[last][1] < e:
             last += 1
-        before = [text[a:b] for a, b in words[max(0, k - 2) : k]]
-        if len(before) < 2:
-            yield "", text[s:e]
-            continue
-        prefix, suffix = text[words[k][0] : s], text[e : words[last][1]] if last < len(words) else ""
-        yield pattern_key(before[0], before[1], prefix, suffix), text[s:e]
+        w2, w1 = (text[words[i][0] : words[i][1]] if i >= 0 else "" for i in (k - 2, k - 1))
+        yield pattern_key(w2, w1, text[words[k][0] : s], text[e : words[last][1]]), text[s:e]
+
+
+def affix(s: str) -> str:
+    """Punctuation as a pattern holds it: as it stands, or its length and hash."""
+    return s if len(s) <= AFFIX else f"{len(s)} {hashlib.md5(s.encode('utf-8', 'surrogatepass')).hexdigest()}"
 
 
 def pattern_key(w2: str, w1: str, prefix: str, suffix: str) -> str:
-    return "\t".join((w2, w1, prefix, suffix)) if len(prefix) <= 8 and len(suffix) <= 8 else ""
+    return "\t".join((w2, w1, affix(prefix), affix(suffix)))
+
+
+def fits(word: str, prefix: str, suffix: str) -> bool:
+    """Whether a word is something between the two affixes of a pattern."""
+    n, m = (len(x) if len(x) <= AFFIX and " " not in x else int(x.split(" ")[0]) for x in (prefix, suffix))
+    return len(word) > n + m and affix(word[:n]) == prefix and affix(word[len(word) - m :]) == suffix
 
 
 def _scanned(docs: DataFrame) -> DataFrame:
@@ -163,7 +169,7 @@ def _scanned(docs: DataFrame) -> DataFrame:
 
 
 def _occurrences(docs: DataFrame, patterns: list[str]) -> DataFrame:
-    """pattern, total: how often each pattern's words and punctuation occur, whatever fills it."""
+    """pattern, total: how often a single word stands where the pattern says, between its affixes."""
     spark = docs.sparkSession
     table: dict[tuple[str, str], list[tuple[str, str, str]]] = {}
     for p in patterns:
@@ -176,11 +182,11 @@ def _occurrences(docs: DataFrame, patterns: list[str]) -> DataFrame:
         for pdf in batches:
             total: Counter = Counter()
             for text in pdf["t"]:
-                words = WORD.findall(text or "")
+                words = ["", "", *WORD.findall(text or "")]
                 for k in range(2, len(words)):
                     if words[k - 1] in last_words and (here := by_words.get((words[k - 2], words[k - 1]))):
                         for prefix, suffix, p in here:
-                            if words[k].startswith(prefix):
+                            if fits(words[k], prefix, suffix):
                                 total[p] += 1
             yield pd.DataFrame(list(total.items()), columns=["pattern", "total"])
 
@@ -202,7 +208,10 @@ def confident_patterns(docs: DataFrame, spans: DataFrame, *, min_seeds: int = MI
     edges = cut(spans.where("pattern <> ''").groupBy("pattern", "instance", "kind").agg(F.count("*").alias("n")))
     seeds = edges.where("kind IS NOT NULL")
     living = cut(seeds.groupBy("pattern", "kind").agg(F.countDistinct("instance").alias("seeds")).where(F.col("seeds") >= min_seeds))
-    living = cut(living.join(_totals(docs, living.select("pattern").distinct()), "pattern"))
+    # entities of several words are no single filler: a pattern occurs at least as often as spans were seen in it
+    seen = edges.groupBy("pattern").agg(F.sum("n").alias("seen"))
+    counted = living.join(_totals(docs, living.select("pattern").distinct()), "pattern", "left").join(seen, "pattern")
+    living = cut(counted.withColumn("total", F.greatest(F.coalesce("total", F.lit(0)), "seen")).drop("seen"))
     graph = cut(
         living.select("pattern", F.col("kind").alias("as_kind"), "total").join(edges, "pattern")
         .select("pattern", "as_kind", "total", "instance", "n", (F.col("kind") == F.col("as_kind")).alias("same"), F.col("kind").isNull().alias("open"))
@@ -212,7 +221,7 @@ def confident_patterns(docs: DataFrame, spans: DataFrame, *, min_seeds: int = MI
     good = graph.select("pattern", "as_kind", F.lit(0.0).alias("good"), "total")
     for _ in range(rounds):
         good = graph.join(trust, ["as_kind", "instance"]).groupBy("pattern", "as_kind").agg(
-            (F.sum(F.col("n") * F.col("trust")) / (F.max(F.greatest("total", F.lit(1))) + 1)).alias("good"), F.max("total").alias("total")
+            (F.sum(F.col("n") * F.col("trust")) / (F.max("total") + 1)).alias("good"), F.max("total").alias("total")
         )
         good = cut(good.withColumn("good", F.least("good", F.lit(1.0))))
         doubt = graph.join(good.select("pattern", "as_kind", "good"), ["pattern", "as_kind"]).groupBy("as_kind", "instance").agg(
@@ -227,7 +236,7 @@ def written(spans: list[Span]) -> str:
 
 
 def extract(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """Per document: counts of base kinds, base_sha256, spans (base and found, secrets by form among them), n_found."""
+    """Per document: counts of base kinds, base_sha256, spans (base and found, secrets by form among them), n_found, n_spans (all)."""
     narrow = docs.select(F.col(id_col).alias("k"), F.col(text_col).alias("t"))
     scanned = _scanned(narrow)
     each = scanned.select("uid", F.explode("spans").alias("x")).select("uid", "x.*")
@@ -239,7 +248,7 @@ def extract(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc_id", tex
     every = F.array_sort(F.when(F.col("found").isNull(), base).otherwise(F.concat(base, "found")))
     text = F.array_join(F.transform(every, lambda x: F.concat_ws(":", F.element_at(F.array(*map(F.lit, KINDS)), x["kind"].cast("int")), x["s"].cast("string"), x["e"].cast("string"))), ",")
     return scanned.join(found, "uid", "left").select(
-        F.col("k").alias(id_col), *(f"n_{k}" for k in BASE), "base_sha256", text.alias("spans"), F.when(F.col("found").isNull(), 0).otherwise(F.size("found")).cast("long").alias("n_found")
+        F.col("k").alias(id_col), *(f"n_{k}" for k in BASE), "base_sha256", text.alias("spans"), F.when(F.col("found").isNull(), 0).otherwise(F.size("found")).cast("long").alias("n_found"), F.size(every).cast("long").alias("n_spans")
     )
 
 

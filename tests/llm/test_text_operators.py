@@ -144,6 +144,93 @@ def test_patterns_find_unseen_identifiers(spark):
     assert pii.extract(spark, documents(spark, [])).count() == 0
 
 
+def brute_found(texts):
+    """Spans of every text by a plain rendering of the bootstrapping: dictionaries, loops and exact fractions of counts."""
+    word = re.compile(r"[^\x20\x09-\x0D]+")
+    per_text = []
+    for text in texts:
+        spans = [(s, e, k) for s, e, k in plain_spans(text)]
+        for m in re.finditer(r"[A-Za-z0-9@._%+:/=-]{4,}", text):
+            s, e = m.start(), m.start() + len(m[0].rstrip(".:=/-%+"))
+            if e - s >= 4 and re.search("[0-9@]", text[s:e]) and not any(a < e and s < b for a, b, _ in plain_spans(text)):
+                secret = e - s >= 32 and re.fullmatch(r"[A-Za-z0-9+/_=-]{32,}", text[s:e]) and re.search("[A-Za-z]", text[s:e])
+                spans.append((s, e, "secret" if secret else None))
+        at = [(m.start(), m.end()) for m in word.finditer(text)]
+        rows = []
+        for s, e, kind in spans:
+            k = next(i for i, (_, b) in enumerate(at) if b > s)
+            last = next(i for i, (_, b) in enumerate(at) if b >= e)
+            before = [text[slice(*at[i])] if i >= 0 else "" for i in (k - 2, k - 1)]
+            rows.append((s, e, kind, (*before, text[at[k][0] : s], text[e : at[last][1]]), text[s:e]))
+        per_text.append(rows)
+    seeds, seen, edge = {}, {}, {}
+    for rows in per_text:
+        for _, _, kind, p, x in rows:
+            seen[p] = seen.get(p, 0) + 1
+            edge[p, x, kind] = edge.get((p, x, kind), 0) + 1
+            if kind:
+                seeds.setdefault((p, kind), set()).add(x)
+    living = [pk for pk, xs in seeds.items() if len(xs) >= pii.MIN_SEEDS]
+    total = {}
+    for (w2, w1, pre, suf), _ in living:
+        n = 0
+        for text in texts:
+            words = ["", "", *word.findall(text)]
+            n += sum(words[i - 2] == w2 and words[i - 1] == w1 and len(words[i]) > len(pre) + len(suf) and words[i].startswith(pre) and words[i].endswith(suf) for i in range(2, len(words)))
+        total[w2, w1, pre, suf] = max(n, seen[w2, w1, pre, suf])
+    graph = {}
+    for p, kind in living:
+        for (q, x, k), n in edge.items():
+            if q == p:
+                g = graph.setdefault((p, kind, x), [0, False, True])
+                g[0], g[1], g[2] = g[0] + n, g[1] or k == kind, g[2] and k is None
+    trust = {}
+    for (p, kind, x), (_, seed, _) in graph.items():
+        trust[kind, x] = max(trust.get((kind, x), 0.0), float(seed))
+    good = {}
+    for _ in range(pii.ROUNDS):
+        good = {(p, kind): min(1.0, sum(n * trust[kind, x] for (q, c, x), (n, _, _) in graph.items() if (q, c) == (p, kind)) / (total[p] + 1)) for p, kind in living}
+        fresh = {}
+        for kind, x in trust:
+            mine = [(good[q, c], seed, open_) for (q, c, y), (_, seed, open_) in graph.items() if (c, y) == (kind, x)]
+            miss = np.prod([max(1 - g, 1e-9) for g, _, _ in mine])
+            fresh[kind, x] = 1.0 if any(m[1] for m in mine) else 1 - miss if any(m[2] for m in mine) else 0.0
+        trust = fresh
+    best = {}
+    for (p, kind), g in good.items():
+        if g >= pii.CONFIDENT:
+            best[p] = max(best.get(p, (0.0, "")), (g, kind))
+    out = []
+    for text, rows in zip(texts, per_text):
+        spans = plain_spans(text)
+        spans += [(s, e, best[p][1] if p in best else kind) for s, e, kind, p, _ in rows if kind in (None, "secret") and (p in best or kind)]
+        out.append(pii.written(spans))
+    return out
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_found_spans_against_brute_force(spark, seed):
+    rng = random.Random(seed)
+    digits = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    secret = lambda: "".join(rng.choice("abcdef0123456789") for _ in range(36))
+    fill = {
+        "secret": secret, "email": lambda: f"u{digits(2)}@host{digits(1)}.example.com", "ip": lambda: ".".join(str(rng.randrange(256)) for _ in range(4)),
+        "phone": lambda: f"+1 ({digits(3)}) 555-{digits(4)}", "word": lambda: rng.choice(["plain", "word", "of", "it"]), "code": lambda: f"id-{digits(5)}", "short": lambda: f"k{digits(3)}",
+    }
+    frames = [("token = ", '"', '"', "secret"), ("write to ", "<", ">", "email"), ("call him ", "", ".", "phone"), ("host is ", "[" * 70, "]" * 80, "ip"), ("seen at ", "", "", "ip")]
+    texts = []
+    for _ in range(160):
+        before, left, right, kind = rng.choice(frames)
+        kind = kind if rng.random() < 0.86 else rng.choice(list(fill))
+        parts = [rng.choice(["", "some ", "a b c "]), before, left, fill[kind](), right, rng.choice(["", " end", " and " + fill["code"]()])]
+        texts.append("".join(parts))
+    want = brute_found(texts)
+    rows = {r.doc_id: r for r in pii.extract(spark, documents(spark, texts)).collect()}
+    assert [rows[k].spans for k in range(len(texts))] == want
+    assert [rows[k].n_spans for k in range(len(texts))] == [len([x for x in w.split(",") if x]) for w in want]
+    assert sum(rows[k].n_found for k in rows) > sum("secret" in w for w in want)
+
+
 def test_rare_patterns_count_beside_many_seeds(spark, monkeypatch):
     hexes = [hashlib.sha1(str(k).encode()).hexdigest() for k in range(6)]
     texts = [f'some words here token = "{h}" and more' for h in hexes] + ['other words token = "short-9911-key" end', f"alone and apart {'9f' * 20} stays"]
