@@ -5,7 +5,9 @@ span: before each run of blanks that follows other characters, and around charac
 spell. Every unit is a small lattice of vocabulary pieces. A forward Viterbi pass gives the best score of each
 prefix; a backward A* search from the unit's end uses those scores as its heuristic. They are exact, so paths
 leave the queue in order of total score and the first N are the N best. Units are independent, so the N best
-of a whole text combine units: only the N-1 units with the cheapest second choice can deviate in them.
+of a whole text combine units: only the N-1 units with the cheapest second choice can deviate in them. The best
+segmentation of a text comes out whole, the others as the few swaps of pieces that make them from it. Totals that
+agree to TIE_DIGITS digits count as equal in the search.
 
 A piece's score is minus the logarithm of its rank in the vocabulary (a Zipf estimate of log-probability, since
 the vocabulary file holds merge ranks, not probabilities); byte pieces take the last rank. Ties go to the path
@@ -24,12 +26,13 @@ import re
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
 from itertools import chain
-from operator import add
+from operator import add, itemgetter
 
 import ahocorasick
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 BLANK = "▁"
 #: Stands for a literal U+2581 among units; no unit of plain text looks like it.
@@ -52,6 +55,8 @@ def load_vocabulary(model_file: str = DEFAULT_MODEL) -> tuple[list[str], int]:
 
 
 Choice = tuple[tuple[int, ...], float, float]
+#: (place in the best ids, pieces there that go, ids that take their place)
+Swap = tuple[int, int, tuple[int, ...]]
 
 
 class Choices(dict):
@@ -194,8 +199,8 @@ class Lattice:
             parts += self.units.findall(escaped if k else BLANK + escaped)
         return parts
 
-    def encode(self, text: str, n: int = 1, spelled: int | None = None) -> list[tuple[float, list[int] | None]]:
-        """The n best segmentations of a text as (score, ids), best first; ids of the first ``spelled`` (all) of them."""
+    def segment(self, text: str, n: int = 1) -> tuple[float, list[int], list[tuple[float, list[Swap]]]]:
+        """Score and ids of the best segmentation, and the scores and swaps that turn it into the n - 1 that follow."""
         units = self.split(text)
         chosen = list(map(self.choices.__getitem__, units))
         if BLANK in text:
@@ -203,7 +208,7 @@ class Lattice:
         total = math.fsum([c[1] for c in chosen])
         ids = list(chain.from_iterable([c[0] for c in chosen]))
         if n == 1 or not units:
-            return [(total, ids)]
+            return total, ids, []
         losses = np.array([c[2] for c in chosen])
         order = np.argsort(losses, kind="stable")[: n - 1] if len(losses) <= 4 * n else self._smallest(losses, n - 1)
         open_ = [int(k) for k in order if math.isfinite(losses[k])]
@@ -216,15 +221,14 @@ class Lattice:
             base = options[k][0][0]
             both = ((a + base - s, {**d, k: j} if j else d) for a, d in lost for j, (s, _) in enumerate(options[k]))
             lost = heapq.nsmallest(n, both, key=lambda x: x[0])
-        out = []
-        for loss, swaps in lost:
-            if not swaps:
-                out.append((total, ids))
-            elif spelled is not None and len(out) >= spelled:
-                out.append((total - loss, None))
-            else:
-                out.append((total - loss, [i for k, c in enumerate(chosen) for i in (options[k][swaps[k]][1] if k in swaps else c[0])]))
-        return out
+        place = {k: sum(map(len, map(itemgetter(0), chosen[:k]))) for k in open_}
+        after = [(loss, [(place[k], len(chosen[k][0]), options[k][j][1]) for k, j in sorted(d.items())]) for loss, d in lost if d]
+        return total, ids, [(total - loss, swaps) for loss, swaps in after]
+
+    def encode(self, text: str, n: int = 1) -> list[tuple[float, list[int]]]:
+        """The n best segmentations of a text as (score, ids), best first."""
+        score, ids, others = self.segment(text, n)
+        return [(score, ids), *((s, swapped(ids, swaps)) for s, swaps in others)]
 
     @staticmethod
     def _smallest(losses: np.ndarray, m: int) -> np.ndarray:
@@ -236,12 +240,23 @@ class Lattice:
         return b"".join(map(self.spelled.__getitem__, ids)).decode("utf-8", "surrogatepass")[1:]
 
 
+def swapped(ids: list[int], swaps: list[Swap]) -> list[int]:
+    """``ids`` with every swap made; swaps are in order of place."""
+    out, at = [], 0
+    for place, n, new in swaps:
+        out += ids[at:place]
+        out += new
+        at = place + n
+    return out + ids[at:]
+
+
 def encode(
     spark: SparkSession, docs: DataFrame, *, n: int = 3, model_file: str = DEFAULT_MODEL, id_col: str = "doc_id", text_col: str = "text",
 ) -> DataFrame:
-    """One row per document: id, n_pieces, ids (best segmentation), score, nbest_scores (best first), round_trip.
+    """One row per document: id, n_pieces, ids (best segmentation), score, nbest_scores (best first), runner_ups, round_trip.
 
-    The vocabulary (its size is fixed by the model file) is the only thing broadcast.
+    runner_ups holds, for each segmentation after the best, the swaps (at, n, ids) that make it from the best ids;
+    ``segmentation`` spells one out. The vocabulary (its size is fixed by the model file) is the only thing broadcast.
     """
     vocabulary = spark.sparkContext.broadcast(load_vocabulary(model_file))
 
@@ -251,17 +266,32 @@ def encode(
             for start in range(0, len(pdf), ROWS_AT_ONCE):
                 part, rows = pdf.iloc[start : start + ROWS_AT_ONCE], []
                 for key, text in zip(part["k"], part["t"]):
-                    ranked = lattice.encode(text or "", n, spelled=1)
-                    score, ids = ranked[0]
-                    rows.append((key, len(ids), np.asarray(ids, np.int32), score, [s for s, _ in ranked], lattice.decode(ids) == (text or "")))
-                yield pd.DataFrame(rows, columns=["k", "n_pieces", "ids", "score", "nbest_scores", "round_trip"])
+                    score, ids, others = lattice.segment(text or "", n)
+                    swaps = [[{"at": a, "n": m, "ids": new} for a, m, new in x] for _, x in others]
+                    rows.append((key, len(ids), np.asarray(ids, np.int32), score, [score, *(s for s, _ in others)], swaps, lattice.decode(ids) == (text or "")))
+                yield pd.DataFrame(rows, columns=["k", "n_pieces", "ids", "score", "nbest_scores", "runner_ups", "round_trip"])
 
     key = docs.schema[id_col].dataType.simpleString()
     narrow = docs.select(docs[id_col].alias("k"), docs[text_col].alias("t"))
-    schema = f"k {key}, n_pieces long, ids array<int>, score double, nbest_scores array<double>, round_trip boolean"
+    schema = f"k {key}, n_pieces long, ids array<int>, score double, nbest_scores array<double>, runner_ups array<array<struct<at:int,n:int,ids:array<int>>>>, round_trip boolean"
     return narrow.mapInPandas(run, schema).withColumnRenamed("k", id_col)
 
 
+def segmentation(rank: int, ids: Column | None = None, runner_ups: Column | None = None) -> Column:
+    """The ids of a document's segmentation of that rank (1: the best); null where it has fewer."""
+    ids, runner_ups = F.col("ids") if ids is None else ids, F.col("runner_ups") if runner_ups is None else runner_ups
+    if rank == 1:
+        return ids
+    start = F.struct(F.array().cast("array<int>").alias("out"), F.lit(0).alias("at"))
+
+    def step(done: Column, swap: Column) -> Column:
+        kept = F.slice(ids, done["at"] + 1, F.greatest(swap["at"] - done["at"], F.lit(0)))
+        return F.struct(F.concat(done["out"], kept, swap["ids"]).alias("out"), (swap["at"] + swap["n"]).alias("at"))
+
+    rest = lambda done: F.concat(done["out"], F.slice(ids, done["at"] + 1, F.greatest(F.size(ids) - done["at"], F.lit(0))))
+    return F.aggregate(F.get(runner_ups, F.lit(rank - 2)), start, step, rest)
+
+
 def decode(spark: SparkSession, encoded: DataFrame, *, model_file: str = DEFAULT_MODEL, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
     """One row per document: id and the text that its ids spell (null ids: null)."""
     vocabulary = spark.sparkContext.broadcast(load_vocabulary(model_file))

@@ -50,6 +50,13 @@ def op3_piece_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
     return piece_lattice.encode(spark, table(spark, sf_dir, "documents"))
 
 
+def op3_piece_lattice_decoded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every text encoded and decoded again, by the last of its n best segmentations."""
+    encoded = piece_lattice.encode(spark, table(spark, sf_dir, "documents"))
+    last = F.coalesce(piece_lattice.segmentation(3), piece_lattice.segmentation(2), F.col("ids")).alias("ids")
+    return piece_lattice.decode(spark, encoded.select("doc_id", last))
+
+
 def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     drawn = mixing.sample(spark, table(spark, sf_dir, "documents"))
     ppm = F.round(F.col("rate") * 1_000_000).cast("long").alias("rate_ppm")
@@ -66,6 +73,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_quality_fm": op1_quality_fm,
         "op2_lattice_hash": op2_lattice_hash,
         "op3_piece_lattice": op3_piece_lattice,
+        "op3_piece_lattice_decoded": op3_piece_lattice_decoded,
         "op4_html_blocks": op4_html_blocks,
         "op5_jaccard_join": op5_jaccard_join,
         "op6_line_runs": op6_line_runs,
@@ -79,6 +87,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op3_piece_lattice_decoded": "SELECT doc_id, coalesce(text, '') AS text FROM documents",
         "op6_line_runs": line_runs.oracle_sql(),
         "op6_line_runs_any": line_runs.oracle_sql(1),
         "op8_quality_rules": quality_rules.oracle_sql(),

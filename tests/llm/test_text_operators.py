@@ -294,6 +294,20 @@ def test_round_trip_of_odd_texts(spark, lattice):
     assert piece_lattice.encode(spark, documents(spark, [])).count() == 0
 
 
+def test_runner_ups_leave_the_operator(spark, lattice):
+    texts = [*ODD, "a short line", "the thing and the other thing", "x"]
+    scores = lambda ids: sum(lattice.byte_score if lattice.first_byte <= i < lattice.first_byte + 256 else lattice.scores[lattice.pieces[i]][0] for i in ids)
+    spelt = [piece_lattice.segmentation(k).alias(f"s{k}") for k in (1, 2, 3, 4)]
+    rows = piece_lattice.encode(spark, documents(spark, texts), n=3).select("*", *spelt).collect()
+    for r in rows:
+        text = texts[r.doc_id] or ""
+        want = [ids for _, ids in lattice.encode(text, 3)]
+        got = [ids for ids in (r.s1, r.s2, r.s3, r.s4) if ids is not None]
+        assert got == want and len(r.nbest_scores) == len(got) and r.s4 is None
+        for ids, score in zip(got, r.nbest_scores):
+            assert lattice.decode(ids) == text and abs(scores(ids) - score) < 1e-6 * max(1.0, abs(score))
+
+
 # -- HTML -----------------------------------------------------------------------------------------------------
 
 
@@ -470,7 +484,7 @@ def test_topics_by_stems_form_or_column(spark):
     assert set(none[none.kept]["topic"]) <= {"legal", "brief"} and none[(none.n_tokens == 0)].kept.all()
 
 
-@pytest.mark.parametrize("name", ["op6_line_runs", "op8_quality_rules", "op9_mixing", "op10_perspectives"])
+@pytest.mark.parametrize("name", ["op3_piece_lattice_decoded", "op6_line_runs", "op8_quality_rules", "op9_mixing", "op10_perspectives"])
 def test_queries_equal_their_sql(spark, sf, name):
     con = duckdb.connect()
     for t in ("documents", "conversations"):
