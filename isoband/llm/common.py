@@ -30,3 +30,22 @@ def cut(df: DataFrame) -> DataFrame:
     """Materialise ``df`` in the shared checkpoint folder: lineage ends there and survives lost executors."""
     ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+#: A key is hot if it holds this share of all rows, and this many; so there are at most 1 / HOT_SHARE hot keys.
+HOT_SHARE, HOT_ROWS, SALTS = 0.001, 10_000, 64
+
+
+def spread_join(rows: DataFrame, table: DataFrame, on: list[str], how: str = "inner") -> DataFrame:
+    """``rows`` joined with ``table`` (stored; one row for each key, with its number of rows in ``n``): rows of hot
+    keys are dealt to SALTS tasks, which their table row is repeated for. Keys are not null."""
+    total = table.agg(F.sum("n")).first()[0] or 0
+    hot = table.where(F.col("n") >= max(HOT_ROWS, HOT_SHARE * total)).select(*on, F.lit(True).alias("_hot"))
+    if hot.isEmpty():
+        return rows.join(table, on, how)
+    hot = F.broadcast(cut(hot))
+    salt = F.when(F.col("_hot"), F.pmod(F.xxhash64(*[c for c, t in rows.dtypes if not t.startswith("map")]), F.lit(SALTS)).cast("int")).otherwise(0)
+    every = F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
+    left = rows.join(hot, on, "left").withColumn("_salt", salt).drop("_hot")
+    right = table.join(hot, on, "left").withColumn("_salt", F.explode(every)).drop("_hot")
+    return left.join(right, [*on, "_salt"], how).drop("_salt")

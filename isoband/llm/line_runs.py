@@ -16,7 +16,12 @@ Stages, each a table:
    the union of these intervals' runs: wherever a start no longer reaches MIN_WORDS before the run ends, the
    backward run from its end covers it.
 
-Nothing is gathered but per document; hot lines and hot groups of copies are pre-aggregated.
+Departure from a full suffix array: doubling ends at the depth that tells the shortest qualifying runs apart, and
+intervals are met by their depth rather than by scanning neighbours in rank order; what follows a qualifying start is
+covered by the next starts. ``maximal_runs`` gives the maximal runs as rows, ``suffix_array`` the order itself.
+
+Nothing is gathered but per document; hot lines, hot rank pairs and hot groups of copies are pre-aggregated, and the
+joins that bring the result back to their rows deal them to several tasks.
 
 Defined results: null and empty texts stay as they are; blank lines are never removed; very long texts are one
 sequence like any other; rows with equal doc_id and text are one document; a null doc_id sorts first; an empty
@@ -32,7 +37,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from isoband.llm.common import SPACE, cut
+from isoband.llm.common import SPACE, cut, spread_join
 
 MIN_WORDS = 50
 BROADCAST_DOCS = 200_000
@@ -58,8 +63,8 @@ def _lines(docs: DataFrame) -> DataFrame:
 def segments(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """d, h, first (at), lines (array of at, pos, x, y, words): maximal stretches of lines that occur again somewhere."""
     lines = _lines(docs)
-    again = lines.groupBy("x").agg(F.count("*").alias("n")).where("n > 1").select("x")
-    kept = lines.join(again, "x", "left_semi").dropDuplicates(["d", "h", "at"])
+    again = cut(lines.groupBy("x").agg(F.count("*").alias("n")).where("n > 1"))
+    kept = spread_join(lines, again, ["x"]).drop("n").dropDuplicates(["d", "h", "at"])
     order = Window.partitionBy("d", "h").orderBy("at")
     stretch = kept.withColumn("stretch", F.col("at") - F.row_number().over(order))
     out = stretch.groupBy("d", "h", "stretch").agg(
@@ -99,17 +104,18 @@ def _positions(reps: DataFrame, min_words: int) -> DataFrame:
 
 
 def ranked(pairs: DataFrame, a: str, b: str) -> DataFrame:
-    """Distinct pairs with an order-preserving number: range-sorted, numbered by partition and row."""
-    return cut(pairs.select(a, b).distinct().repartitionByRange(a, b).sortWithinPartitions(a, b).withColumn("rank", F.monotonically_increasing_id()))
+    """Distinct pairs with their number of rows n and an order-preserving rank: range-sorted, numbered by partition and row."""
+    counted = pairs.groupBy(a, b).agg(F.count("*").alias("n"))
+    return cut(counted.repartitionByRange(a, b).sortWithinPartitions(a, b).withColumn("rank", F.monotonically_increasing_id()))
 
 
 def suffix_ranks(positions: DataFrame, levels: int) -> DataFrame:
     """``positions`` (seg, i, x, y) with r0 .. r<levels>: the rank of each suffix by its first 2^m lines."""
-    out = cut(positions.join(ranked(positions, "x", "y"), ["x", "y"]).withColumnRenamed("rank", "r0").drop("x", "y"))
+    out = cut(spread_join(positions, ranked(positions, "x", "y"), ["x", "y"]).withColumnRenamed("rank", "r0").drop("x", "y", "n"))
     order = Window.partitionBy("seg").orderBy("i")
     for m in range(levels):
         paired = out.withColumn("_next", F.coalesce(F.lead(f"r{m}", 1 << m).over(order), F.lit(-1)))
-        out = cut(paired.join(ranked(paired, f"r{m}", "_next"), [f"r{m}", "_next"]).withColumnRenamed("rank", f"r{m + 1}").drop("_next"))
+        out = cut(spread_join(paired, ranked(paired, f"r{m}", "_next"), [f"r{m}", "_next"]).withColumnRenamed("rank", f"r{m + 1}").drop("_next", "n"))
     return out
 
 
@@ -124,8 +130,8 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     ids = F.struct(F.transform("lines", lambda x: x["x"]), F.transform("lines", lambda x: x["y"]))
     seg = cut(seg.select("d", "h", "first", "lines", F.xxhash64(ids).alias("k1"), F.xxhash64(F.lit(3), ids).alias("k2")))
     place = F.struct("d", "h", "first")
-    earliest = seg.groupBy("k1", "k2").agg(F.min(place).alias("head"))
-    marked = seg.join(earliest, ["k1", "k2"]).select("d", "h", "first", "lines", place.eqNullSafe(F.col("head")).alias("rep"))
+    earliest = cut(seg.groupBy("k1", "k2").agg(F.min(place).alias("head"), F.count("*").alias("n")))
+    marked = spread_join(seg, earliest, ["k1", "k2"]).select("d", "h", "first", "lines", place.eqNullSafe(F.col("head")).alias("rep"))
     copies = marked.where(~F.col("rep")).select("d", "h", F.explode(F.transform("lines", lambda x: x["pos"])).alias("pos"))
     reps = cut(marked.where("rep").select(F.xxhash64("d", "h", "first").alias("seg"), "d", "h", "first", "lines"))
 
@@ -142,13 +148,26 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 
     runs = per.select("seg", F.explode(F.flatten(F.transform("s", lambda x: F.transform(x["runs"], lambda n: interval(n, x["i"]))))).alias("w")).select("seg", "w.*")
     held = cut(runs.join(reps.select("seg", "d", "h", "first"), "seg").withColumn("place", F.struct("d", "h", (F.col("first") + F.col("i")).alias("line"))))
-    heads = held.groupBy("len", "ra", "rb").agg(F.min("place").alias("head"), F.count("*").alias("n")).where("n > 1")
-    later = held.join(heads, ["len", "ra", "rb"]).where("place > head").select("seg", F.explode(F.sequence(F.col("i"), F.col("i") + F.col("len") - 1)).alias("i")).distinct()
+    heads = cut(held.groupBy("len", "ra", "rb").agg(F.min("place").alias("head"), F.count("*").alias("n")).where("n > 1"))
+    later = spread_join(held, heads, ["len", "ra", "rb"]).where("place > head").select("seg", F.explode(F.sequence(F.col("i"), F.col("i") + F.col("len") - 1)).alias("i")).distinct()
     per_seg = later.groupBy("seg").agg(F.collect_list("i").alias("is"))
     inner = per_seg.join(reps, "seg").select("d", "h", F.explode(F.transform("is", lambda i: F.get("lines", i)["pos"])).alias("pos"))
     return copies.unionByName(inner).groupBy("d", "h").agg(F.collect_set("pos").alias("gone"))
 
 
+def maximal_runs(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
+    """One row for each maximal run of lines that repeats an earlier one: id, first_line, last_line (indexes among all
+    lines, blank ones inside a run included), n_lines (not blank), n_words; rows of equal id and text are one document."""
+    source = docs.select(F.col(id_col).alias("d"), F.col(text_col).alias("t")).distinct()
+    gone = later_copies(source, min_words).select("d", "h", F.explode("gone").alias("pos"))
+    lines = _lines(source).join(gone.withColumnRenamed("d", "_d").withColumnRenamed("h", "_h").withColumnRenamed("pos", "_pos"), F.col("d").eqNullSafe(F.col("_d")) & (F.col("h") == F.col("_h")) & (F.col("pos") == F.col("_pos")))
+    order = Window.partitionBy("d", "h").orderBy("at")
+    runs = lines.withColumn("run", F.col("at") - F.row_number().over(order)).groupBy("d", "h", "run").agg(
+        F.min("pos").alias("first_line"), F.max("pos").alias("last_line"), F.count("*").alias("n_lines"), F.sum("words").cast("long").alias("n_words")
+    )
+    return runs.select(F.col("d").alias(id_col), "first_line", "last_line", "n_lines", "n_words")
+
+
 def dedup(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
     """``docs`` as struct ``_row`` with the cleaned text, n_lines and n_removed."""
     gone = cut(later_copies(docs.select(F.col(id_col).alias("d"), F.col(text_col).alias("t")), min_words))

@@ -20,6 +20,7 @@ def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_line_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Runs from 50 words on: what a shorter run shares is mostly stock phrases of clean documents, which stay as they are."""
     return line_runs.dedup(table(spark, sf_dir, "documents")).select(F.col("_row")["doc_id"].alias("doc_id"), "text", "n_lines", "n_removed")
 
 

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from isoband.llm import html_blocks, line_runs, mixing, perspectives, pii, piece_lattice, quality_fm, quality_rules, queries
+from isoband.llm import common, html_blocks, line_runs, mixing, perspectives, pii, piece_lattice, quality_fm, quality_rules, queries
 from isoband.llm.words import WordHashes
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, n_words string, _row int"
@@ -87,6 +87,21 @@ def test_line_runs_against_brute_force(spark, seed, least):
         assert r["_row"]["n_words"] == "clash"
 
 
+def test_hot_lines_are_spread_and_runs_come_as_rows(spark, monkeypatch):
+    monkeypatch.setattr(common, "HOT_ROWS", 2)
+    rng = random.Random(4)
+    texts = ["\n".join(rng.choice(["hot line here", "b b", "c", "", f"own {k} {j}"]) for j in range(rng.randrange(1, 14))) for k in range(25)] + [None, ""]
+    want = brute_runs(texts, 4)
+    out = {r["_row"]["doc_id"]: r for r in line_runs.dedup(documents(spark, texts), min_words=4).collect()}
+    assert [out[k].n_removed for k in range(len(texts))] == [len(g) for g in want]
+    runs = {}
+    for r in line_runs.maximal_runs(documents(spark, texts), min_words=4).collect():
+        lines = [(p, s) for p, s in enumerate(texts[r.doc_id].split("\n")) if r.first_line <= p <= r.last_line and s.strip()]
+        assert r.n_lines == len(lines) and r.n_words == sum(len(s.split()) for _, s in lines) >= 4
+        runs.setdefault(r.doc_id, set()).update(p for p, _ in lines)
+    assert runs == {k: g for k, g in enumerate(want) if g}
+
+
 def test_short_repeated_lines_go_when_any_length_counts(spark, sf, tmp_path):
     texts = ["hot line\n" + f"own words {k}" for k in range(6)] + ["a\nhot line\na\n\n hot line", None, ""]
     documents(spark, texts).drop("n_words", "_row").write.parquet(str(tmp_path / "documents.parquet"))
