@@ -3,7 +3,8 @@
 Every step keeps the components and shortens the paths; it ends when the edges form stars around the smallest
 id of each component. Edges live in tables: nothing is gathered on the driver but two numbers per round. A node
 with very many edges costs one row per map task in the grouped minimum; the join back to it may be split by AQE.
-Rounds are cut in the shared checkpoint folder, so a lost executor costs one round at most.
+Rounds are cut in the shared checkpoint folder, so a lost executor costs one round at most. Up to ONE_TASK edges
+(counted after every partition was reduced to a forest) are settled by one task in memory instead.
 """
 
 from __future__ import annotations
@@ -18,6 +19,9 @@ from pyspark.sql import functions as F
 from isoband.llm.common import cut
 
 
+ONE_TASK = 500_000
+
+
 class Forest:
     """Union-find over dense numbers; the smaller root wins."""
 
@@ -84,16 +88,31 @@ def _pointed(edges: DataFrame, larger_only: bool) -> DataFrame:
     return moved.unionByName(low.select("u", F.col("m").alias("v")))
 
 
+def _settled(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """All rows of a partition as (node, smallest node of its component), without self rows."""
+    held = [pdf[["u", "v"]].to_numpy(np.int64) for pdf in batches]
+    if held:
+        yield pd.DataFrame(stars(np.concatenate(held)), columns=["u", "v"])
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, component): for every node with an edge, the smallest node it can reach. ``edges`` has u, v (long)."""
     now = cut(contract(edges.where("u <> v")).distinct())
+    if now.limit(ONE_TASK + 1).count() <= ONE_TASK:
+        now = now.coalesce(1).mapInPandas(_settled, "u long, v long")
+    else:
+        now = _by_stars(now)
+    now = cut(now)
+    found = now.select(F.col("u").alias("node"), F.col("v").alias("component"))
+    heads = now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
+    return found.unionByName(heads)
+
+
+def _by_stars(now: DataFrame) -> DataFrame:
     before = None
     while True:
         state = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if state[0] == 0 or state == before:
-            break
+            return now
         before = state
         now = cut(_pointed(_pointed(now, True), False).distinct())
-    found = now.select(F.col("u").alias("node"), F.col("v").alias("component"))
-    heads = now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
-    return found.unionByName(heads)

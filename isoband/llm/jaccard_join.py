@@ -43,6 +43,9 @@ WORDS = 5
 PERCENT = 80
 SHARE = 1e-6
 BLOCK = 256
+#: Sketches are small: so many times more of them make a block.
+SKETCH_BLOCKS = 8
+ROWS_AT_ONCE = 256
 WHOLE_LIST = 512
 SKETCH_BITS = 1024
 CHUNK = 2_000_000
@@ -92,6 +95,8 @@ def similar(overlap, nx, ny, percent: int = PERCENT):
 def may_be_similar(sketches: list[np.ndarray], n: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int = PERCENT) -> np.ndarray:
     """Mask (left, right) over rows: sizes and sketches allow similarity. Pairs are compared at the shorter sketch."""
     size = np.array([len(x) for x in sketches])
+    if len(left) > ROWS_AT_ONCE:
+        return np.concatenate([may_be_similar(sketches, n, left[k : k + ROWS_AT_ONCE], right, percent) for k in range(0, len(left), ROWS_AT_ONCE)])
     nx, ny = n[left][:, None], n[right][None, :]
     least = np.minimum(nx, ny)
     hit = similar(least, nx, ny, percent)
@@ -274,7 +279,7 @@ def _candidates(lists: DataFrame, classes: DataFrame, percent: int, block: int)
 
     rows = lists.join(classes.select("sig", F.col("rep").alias("node")), "sig").select("list", "node")
     known = classes.select(F.col("rep").alias("node"), "n", "bits")
-    return linked(cut(rows), "list", lambda units: units.join(known, "node"), work, block)
+    return linked(cut(rows), "list", lambda units: units.join(known, "node"), work, SKETCH_BLOCKS * block)
 
 
 def _links(docs: DataFrame, families: DataFrame, words: int, percent: int, block: int) -> DataFrame:

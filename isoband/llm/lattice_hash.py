@@ -305,7 +305,7 @@ def _families(carriers: DataFrame, lists: DataFrame, block: int) -> DataFrame:
         nodes, bits = pdf["node"].to_numpy(np.int64), np.frombuffer(b"".join(pdf["bits"]), np.uint64).reshape(len(pdf), -1)
         out: list = []
         for left, right, same in sides(pdf, starts):
-            differ = np.zeros((len(left), len(right)), np.int64)
+            differ = np.zeros((len(left), len(right)), np.int16)
             for w in range(bits.shape[1]):
                 differ += np.bitwise_count(bits[left, w][:, None] ^ bits[right, w][None, :])
             hit = differ <= SKETCH_LIMIT

@@ -129,8 +129,12 @@ def linked(rows: DataFrame, group: str, fetch: Callable[[DataFrame], DataFrame],
     if large.isEmpty():
         return edges
     large, turn, before = cut(large), 0, None
+    # connections among nodes of large groups are what decides here; all others are done
+    known = checked(cut(large.select("node").distinct()))
+    among = lambda e: e.join(known.withColumnRenamed("node", "u"), "u", "left_semi").join(known.withColumnRenamed("node", "v"), "v", "left_semi").select("u", "v")
+    near = cut(among(edges))
     while True:
-        parts_of = components(edges).withColumnRenamed("component", "comp")
+        parts_of = components(near).withColumnRenamed("component", "comp")
         marked = cut(large.join(checked(parts_of), "node", "left").withColumn("comp", F.coalesce("comp", "node")))
         heads = marked.groupBy(group, "comp").agg(F.min("node").alias("node"), F.count("*").alias("n"))
         apart = heads.groupBy(group).agg(F.count("*").alias("parts_left"), F.max(F.struct("n", "comp"))["comp"].alias("main")).where("parts_left > 1")
@@ -145,7 +149,8 @@ def linked(rows: DataFrame, group: str, fetch: Callable[[DataFrame], DataFrame],
         reps = with_parts(heads.join(checked(apart), group).select(group, "node"), group, block)
         part = F.when(F.col("parts").isNull(), 0).otherwise(dealt(F.col("node"), F.col("parts"), turn))
         again = reps.select(group, part.alias("a"), part.alias("b"), F.lit(BOTH).alias("side"), "node")
-        edges = cut(edges.unionByName(by_unit(fetch(again), group, work, schema)))
+        more = cut(by_unit(fetch(again), group, work, schema))
+        edges, near = edges.unionByName(more), near.unionByName(more)
     # the rest in full: nodes outside the largest part against all nodes
     whole = marked.join(checked(apart), group)
     outside = whole.where("comp <> main").select(group, "node")
@@ -156,4 +161,4 @@ def linked(rows: DataFrame, group: str, fetch: Callable[[DataFrame], DataFrame],
     b_side = whole.join(counts, group).withColumn("b", dealt(F.col("node"), F.col("n_b"), turn + 1)).withColumn("a", span("n_a")).withColumn("side", F.lit(RIGHT))
     columns = [group, "a", "b", "side", "node"]
     rest = by_unit(fetch(a_side.select(columns).unionByName(b_side.select(columns))), group, work, schema)
-    return cut(edges.unionByName(rest))
+    return edges.unionByName(cut(rest))

@@ -16,8 +16,9 @@ def reach(n, pairs):
     return [forest.find(i) for i in range(n)]
 
 
-@pytest.mark.parametrize("seed", [1, 2])
-def test_components_of_random_graphs(spark, seed):
+@pytest.mark.parametrize("seed,one_task", [(1, 0), (2, 0), (2, 500)])
+def test_components_of_random_graphs(spark, monkeypatch, seed, one_task):
+    monkeypatch.setattr("isoband.llm.components.ONE_TASK", one_task)
     rng = random.Random(seed)
     pairs = [(rng.randrange(120), rng.randrange(120)) for _ in range(90)] + [(k, k + 1) for k in range(150, 190)]
     edges = spark.createDataFrame(pairs, "u long, v long").repartition(3)
@@ -173,6 +174,7 @@ def test_hot_prefix_lists_are_pieced_together(spark, monkeypatch):
     base = " ".join(f"w{k}" for k in range(60))
     texts = [base + f" tail{k}" for k in range(20)] + ["other text of its own that nobody shares at all"]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    monkeypatch.setattr(jaccard_join, "SKETCH_BLOCKS", 1)
     got = {r.doc_id: r.component_id for r in jaccard_join.similar_groups(spark, docs, block=3).collect()}
     assert got == {**{k: 0 for k in range(20)}, 20: 20}
 
