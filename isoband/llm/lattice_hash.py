@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isoband.llm.common import cut
-from isoband.llm.components import components
+from isoband.llm.components import components, stars
 from isoband.llm.units import BOTH, LEFT, RIGHT, by_unit, checked, dealt, forest_rows, linked, sides, with_parts
 from isoband.llm.words import mix
 
@@ -46,6 +46,7 @@ CHECK_BITS, CHECK_LIMIT = 24, 10
 SKETCH_BITS, SKETCH_LIMIT = 512, 106
 BLOCK = 512
 WHOLE_LIST = 100_000
+SMALL_LIST = 16
 
 
 def _nearest_d8(x: np.ndarray) -> np.ndarray:
@@ -303,16 +304,28 @@ def _families(carriers: DataFrame, lists: DataFrame, block: int) -> DataFrame:
 
     def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
         nodes, bits = pdf["node"].to_numpy(np.int64), np.frombuffer(b"".join(pdf["bits"]), np.uint64).reshape(len(pdf), -1)
-        out: list = []
-        for left, right, same in sides(pdf, starts):
-            differ = np.zeros((len(left), len(right)), np.int16)
-            for w in range(bits.shape[1]):
-                differ += np.bitwise_count(bits[left, w][:, None] ^ bits[right, w][None, :])
-            hit = differ <= SKETCH_LIMIT
-            pairs = np.argwhere(np.triu(hit, 1) if same else hit & (nodes[left][:, None] != nodes[right][None, :]))
-            forest_rows(nodes, ((left[i], right[j]) for i, j in pairs.tolist()), out)
-        if out:
-            yield pd.DataFrame(out, columns=["u", "v"])
+        size = np.diff(starts)
+        unit = np.repeat(np.arange(len(size)), size)
+        small = (size <= SMALL_LIST)[unit] & (pdf["side"].to_numpy() == BOTH)
+        found = []
+        # short lists all at once: every row against the next, the one after it and so on
+        for d in range(1, SMALL_LIST):
+            i = np.flatnonzero(small[d:] & (unit[d:] == unit[:-d]))
+            if not len(i):
+                break
+            i = i[np.bitwise_count(bits[i] ^ bits[i + d]).sum(1, dtype=np.int64) <= SKETCH_LIMIT]
+            found.append(np.stack([nodes[i], nodes[i + d]], axis=1))
+        large = np.flatnonzero((size > SMALL_LIST) | (pdf["side"].to_numpy()[starts[:-1]] != BOTH))
+        for k in large:
+            for left, right, same in sides(pdf, starts[k : k + 2]):
+                differ = np.zeros((len(left), len(right)), np.int16)
+                for w in range(bits.shape[1]):
+                    differ += np.bitwise_count(bits[left, w][:, None] ^ bits[right, w][None, :])
+                i, j = np.nonzero(differ <= SKETCH_LIMIT)
+                found.append(np.stack([nodes[left[i]], nodes[right[j]]], axis=1))
+        pairs = np.concatenate(found) if found else np.zeros((0, 2), np.int64)
+        if len(pairs):
+            yield pd.DataFrame(stars(pairs), columns=["u", "v"])
 
     known = carriers.mapInPandas(sketches, "node long, bits binary")
     edges = linked(cut(lists), "list", lambda units: known.join(checked(cut(units)), "node"), work, block)
