@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 from isoband.llm.common import cut
 from isoband.llm.components import components
 from isoband.llm.units import checked, forest_rows, linked, sides
-from isoband.llm.words import WordHashes, mix, split_lower, windows
+from isoband.llm.words import mix, windows, word_hashes
 
 WORDS = 5
 PERCENT = 80
@@ -51,9 +51,9 @@ SKETCH_BITS = 1024
 CHUNK = 2_000_000
 
 
-def shingle_set(text: str | None, hashes: WordHashes, words: int = WORDS) -> np.ndarray:
+def shingle_set(text: str | None, words: int = WORDS) -> np.ndarray:
     """Sorted distinct shingle hashes of a text."""
-    return np.unique(windows(hashes.of(split_lower(text)), words))
+    return np.unique(windows(word_hashes(text), words))
 
 
 def prefix_length(n: int, percent: int = PERCENT) -> int:
@@ -163,7 +163,6 @@ def _profiles(docs: DataFrame, words: int) -> DataFrame:
     key = docs.schema["k"].dataType.simpleString()
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        hashes = WordHashes()
         seen: set[bytes] = set()
         held: list[np.ndarray] = []
         size = 0
@@ -177,7 +176,7 @@ def _profiles(docs: DataFrame, words: int) -> DataFrame:
         for pdf in batches:
             rows = []
             for k, text in zip(pdf["k"], pdf["t"]):
-                s = shingle_set(text, hashes, words)
+                s = shingle_set(text, words)
                 digest = xxhash.xxh3_128_digest(s.tobytes())
                 hi, lo = np.frombuffer(digest, np.int64)
                 rows.append((0, k, len(s), int(hi), int(lo), sketch(s).tobytes()))
@@ -204,7 +203,6 @@ def _lists(docs: DataFrame, frequent: np.ndarray, words: int, percent: int) -> D
     shared = spark.sparkContext.broadcast(frequent)
 
     def prefixes(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        hashes = WordHashes()
         for pdf in batches:
             seen: set[int] = set()
             tokens, sigs = [], []
@@ -213,7 +211,7 @@ def _lists(docs: DataFrame, frequent: np.ndarray, words: int, percent: int) -> D
                 return pd.DataFrame({"token": np.concatenate(tokens).view(np.int64), "sig": np.repeat(np.array([s for s, _ in sigs], np.int64), [n for _, n in sigs])})
 
             for text in pdf["t"]:
-                s = shingle_set(text, hashes, words)
+                s = shingle_set(text, words)
                 if not len(s):
                     continue
                 sig = int(np.frombuffer(xxhash.xxh3_128_digest(s.tobytes()), np.int64)[0])
@@ -286,11 +284,10 @@ def _links(docs: DataFrame, families: DataFrame, words: int, percent: int, block
     """(u, v): they connect the true links inside families, found by T-occurrence search on whole sets."""
 
     def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
-        hashes = WordHashes()
         nodes, texts = pdf["node"].to_numpy(np.int64), pdf["t"].to_numpy()
         out: list = []
         for left, right, same in sides(pdf, starts):
-            sets = {k: shingle_set(texts[k], hashes, words) for k in {*left.tolist(), *right.tolist()}}
+            sets = {k: shingle_set(texts[k], words) for k in {*left.tolist(), *right.tolist()}}
             index = TOccurrence([sets[k] for k in right.tolist()])
             pairs = []
             for i, k in enumerate(left.tolist()):

@@ -4,9 +4,8 @@ import numpy as np
 import pandas as pd
 import pytest
 
-from isoband.llm import jaccard_join, lattice_hash, units
+from isoband.llm import jaccard_join, lattice_hash, units, words
 from isoband.llm.components import Forest, components, contract
-from isoband.llm.words import WordHashes
 
 
 def reach(n, pairs):
@@ -165,7 +164,29 @@ def test_sketches_lose_no_pair_and_search_is_exact():
         for i, s in enumerate(sets):
             found, count = index.overlaps(s)
             assert set(found) == set(np.flatnonzero(true[i])) and all(c == len(np.intersect1d(s, sets[f])) for f, c in zip(found, count))
-    assert jaccard_join.shingle_set(None, WordHashes()).size == 0
+    assert jaccard_join.shingle_set(None).size == 0
+
+
+def test_word_hashes_tell_words_apart(monkeypatch):
+    rng = random.Random(3)
+    texts = ["", " ", "a", "A  a\tb\n", "É é x\x0by\x1cz", "ab ba aab aba baa", "\x00 \x01 \ud800 " + "q" * 2000 + " " + "q" * 1999 + "r"]
+    texts += ["".join(rng.choice("abAB \t\n\r\x0b\x0c\x1c\x85é") for _ in range(rng.randrange(200))) for _ in range(200)]
+    texts.append(" ".join("".join(rng.choice("abcdefgh") for _ in range(rng.randrange(1, 9))) for _ in range(60_000)))
+    known = {}
+    for piece in (words.PIECE, 50):
+        monkeypatch.setattr(words, "PIECE", piece)
+        for t in texts if piece > 50 else texts[:-1]:
+            split, hashes = words.split_lower(t), words.word_hashes(t).tolist()
+            assert len(split) == len(hashes)
+            for w, h in zip(split, hashes):
+                assert known.setdefault(w, h) == h
+    assert len(set(known.values())) == len(known) > 30_000
+    # strings that collide under plain polynomials modulo 2^64
+    a = "a"
+    for _ in range(11):
+        a += a.translate({97: 98, 98: 97})
+    pair = words.word_hashes(a + " " + a.translate({97: 98, 98: 97}))
+    assert pair[0] != pair[1]
 
 
 def test_hot_prefix_lists_are_pieced_together(spark, monkeypatch):
