@@ -20,13 +20,14 @@ Repeated rows are encoded alike; an empty table gives an empty result; other col
 
 from __future__ import annotations
 
+import hashlib
 import heapq
 import math
 import re
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain
-from operator import add, itemgetter
+from itertools import chain, islice
+from operator import add
 
 import ahocorasick
 import numpy as np
@@ -38,7 +39,7 @@ BLANK = "▁"
 #: Stands for a literal U+2581 among units; no unit of plain text looks like it.
 LITERAL = BLANK + "\n"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-CACHE_UNITS = 500_000
+CACHE_UNITS = 250_000
 CACHE_NBEST = 20_000
 TIE_DIGITS = 6
 #: Rows encoded at a time: bounds what a worker holds beyond the batch it was sent.
@@ -205,11 +206,14 @@ class Lattice:
         chosen = list(map(self.choices.__getitem__, units))
         if BLANK in text:
             chosen = [self.choices_literal if u == LITERAL else c for u, c in zip(units, chosen)]
-        total = math.fsum([c[1] for c in chosen])
-        ids = list(chain.from_iterable([c[0] for c in chosen]))
-        if n == 1 or not units:
+        if not units:
+            return 0.0, [], []
+        pieces, scores, losses = zip(*chosen)
+        total = math.fsum(scores)
+        ids = list(chain.from_iterable(pieces))
+        if n == 1:
             return total, ids, []
-        losses = np.array([c[2] for c in chosen])
+        losses = np.array(losses)
         order = np.argsort(losses, kind="stable")[: n - 1] if len(losses) <= 4 * n else self._smallest(losses, n - 1)
         open_ = [int(k) for k in order if math.isfinite(losses[k])]
         options = {}
@@ -221,7 +225,10 @@ class Lattice:
             base = options[k][0][0]
             both = ((a + base - s, {**d, k: j} if j else d) for a, d in lost for j, (s, _) in enumerate(options[k]))
             lost = heapq.nsmallest(n, both, key=lambda x: x[0])
-        place = {k: sum(map(len, map(itemgetter(0), chosen[:k]))) for k in open_}
+        place, at, before = {}, 0, 0
+        for k in sorted(open_):
+            before += sum(map(len, islice(pieces, at, k)))
+            place[k], at = before, k
         after = [(loss, [(place[k], len(chosen[k][0]), options[k][j][1]) for k, j in sorted(d.items())]) for loss, d in lost if d]
         return total, ids, [(total - loss, swaps) for loss, swaps in after]
 
@@ -240,6 +247,21 @@ class Lattice:
         return b"".join(map(self.spelled.__getitem__, ids)).decode("utf-8", "surrogatepass")[1:]
 
 
+#: The lattice of the vocabulary in use, with the units it has seen: tasks of one worker share it.
+_lattices: dict[str, Lattice] = {}
+
+
+def _shared_lattice(key: str, vocabulary) -> Lattice:
+    if key not in _lattices:
+        _lattices.clear()
+        _lattices[key] = Lattice(*vocabulary.value)
+    return _lattices[key]
+
+
+def _vocabulary_key(pieces: list[str], first_byte: int) -> str:
+    return hashlib.sha256("\n".join([str(first_byte), *pieces]).encode("utf-8", "surrogatepass")).hexdigest()
+
+
 def swapped(ids: list[int], swaps: list[Swap]) -> list[int]:
     """``ids`` with every swap made; swaps are in order of place."""
     out, at = [], 0
@@ -258,10 +280,11 @@ def encode(
     runner_ups holds, for each segmentation after the best, the swaps (at, n, ids) that make it from the best ids;
     ``segmentation`` spells one out. The vocabulary (its size is fixed by the model file) is the only thing broadcast.
     """
-    vocabulary = spark.sparkContext.broadcast(load_vocabulary(model_file))
+    loaded = load_vocabulary(model_file)
+    vocabulary, name = spark.sparkContext.broadcast(loaded), _vocabulary_key(*loaded)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lattice = Lattice(*vocabulary.value)
+        lattice = _shared_lattice(name, vocabulary)
         for pdf in batches:
             for start in range(0, len(pdf), ROWS_AT_ONCE):
                 part, rows = pdf.iloc[start : start + ROWS_AT_ONCE], []
@@ -294,10 +317,11 @@ def segmentation(rank: int, ids: Column | None = None, runner_ups: Column | None
 
 def decode(spark: SparkSession, encoded: DataFrame, *, model_file: str = DEFAULT_MODEL, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
     """One row per document: id and the text that its ids spell (null ids: null)."""
-    vocabulary = spark.sparkContext.broadcast(load_vocabulary(model_file))
+    loaded = load_vocabulary(model_file)
+    vocabulary, name = spark.sparkContext.broadcast(loaded), _vocabulary_key(*loaded)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lattice = Lattice(*vocabulary.value)
+        lattice = _shared_lattice(name, vocabulary)
         for pdf in batches:
             yield pd.DataFrame({"k": pdf["k"], "text": [None if i is None else lattice.decode(list(i)) for i in pdf["i"]]})
 
