@@ -35,8 +35,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isoband.llm.common import cut
-from isoband.llm.components import components
-from isoband.llm.units import checked, forest_rows, linked, sides
+from isoband.llm.components import components, stars
+from isoband.llm.units import BOTH, checked, forest_rows, linked, sides
 from isoband.llm.words import mix, windows, word_hashes
 
 WORDS = 5
@@ -46,6 +46,7 @@ BLOCK = 256
 #: Sketches are small: so many times more of them make a block.
 SKETCH_BLOCKS = 8
 ROWS_AT_ONCE = 256
+SMALL_LIST = 8
 WHOLE_LIST = 512
 SKETCH_BITS = 1024
 CHUNK = 2_000_000
@@ -265,15 +266,40 @@ def _candidates(lists: DataFrame, classes: DataFrame, percent: int, block: int)
     """(u, v) over class representatives: they connect the pairs of a list that sizes and sketches allow."""
 
     def work(pdf: pd.DataFrame, starts: np.ndarray) -> Iterator[pd.DataFrame]:
-        nodes, n = pdf["node"].to_numpy(np.int64), pdf["n"].to_numpy(np.int64)
-        sketches = [np.frombuffer(x, np.uint8) for x in pdf["bits"]]
-        out: list = []
-        for left, right, same in sides(pdf, starts):
-            hit = may_be_similar(sketches, n, left, right, percent)
-            pairs = np.argwhere(np.triu(hit, 1) if same else hit & (nodes[left][:, None] != nodes[right][None, :]))
-            forest_rows(nodes, ((left[i], right[j]) for i, j in pairs.tolist()), out)
-        if out:
-            yield pd.DataFrame(out, columns=["u", "v"])
+        nodes, n, side = pdf["node"].to_numpy(np.int64), pdf["n"].to_numpy(np.int64), pdf["side"].to_numpy()
+        raw = pdf["bits"].to_numpy()
+        size, length = np.diff(starts), np.fromiter(map(len, raw), np.int64, len(raw))
+        plain = (size <= SMALL_LIST) & (side[starts[:-1]] == BOTH) & (np.maximum.reduceat(length, starts[:-1]) * 8 == SKETCH_BITS)
+        found = [_short_lists(nodes, n, raw, size, plain)]
+        sketches = [np.frombuffer(x, np.uint8) for x in raw] if not plain.all() else []
+        for k in np.flatnonzero(~plain):
+            for left, right, same in sides(pdf, starts[k : k + 2]):
+                hit = may_be_similar(sketches, n, left, right, percent)
+                i, j = np.nonzero(np.triu(hit, 1) if same else hit & (nodes[left][:, None] != nodes[right][None, :]))
+                found.append(np.stack([nodes[left[i]], nodes[right[j]]], axis=1))
+        pairs = np.concatenate(found)
+        if len(pairs):
+            yield pd.DataFrame(stars(pairs), columns=["u", "v"])
+
+    def _short_lists(nodes: np.ndarray, n: np.ndarray, raw: np.ndarray, size: np.ndarray, plain: np.ndarray) -> np.ndarray:
+        """Pairs of short lists of equal sketches, all lists at once: every row against the next, the one after it and so on."""
+        rows = np.flatnonzero(np.repeat(plain, size))
+        if not len(rows):
+            return np.zeros((0, 2), np.int64)
+        unit = np.repeat(np.arange(len(size)), size)[rows]
+        bits = np.frombuffer(b"".join(raw[rows]), np.uint64).reshape(len(rows), -1)
+        nodes, n, out = nodes[rows], n[rows], [np.zeros((0, 2), np.int64)]
+        for d in range(1, SMALL_LIST):
+            i = np.flatnonzero(unit[d:] == unit[:-d])
+            if not len(i):
+                break
+            least, total = np.minimum(n[i], n[i + d]), n[i] + n[i + d]
+            some = similar(least, total, 0, percent)
+            i, least, total = i[some], least[some], total[some]
+            differ = np.bitwise_count(bits[i] ^ bits[i + d]).sum(1, dtype=np.int64)
+            i = i[similar(np.minimum((total - differ) // 2, least), total, 0, percent)]
+            out.append(np.stack([nodes[i], nodes[i + d]], axis=1))
+        return np.concatenate(out)
 
     rows = lists.join(classes.select("sig", F.col("rep").alias("node")), "sig").select("list", "node")
     known = classes.select(F.col("rep").alias("node"), "n", "bits")
