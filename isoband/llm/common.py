@@ -32,6 +32,17 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: Bytes of one batch on its way to a Python worker, which holds a few copies of it.
+BATCH_BYTES = 8 << 20
+
+
+def bound_batches(spark: SparkSession) -> None:
+    """Keeps batches of long texts small, whatever their number of rows; a smaller bound of the session stays."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if not spark.conf.get(name).isdigit() or int(spark.conf.get(name)) > BATCH_BYTES:
+        spark.conf.set(name, str(BATCH_BYTES))
+
+
 #: A key is hot if it holds this share of all rows, and this many; so there are at most 1 / HOT_SHARE hot keys.
 HOT_SHARE, HOT_ROWS, SALTS = 0.001, 10_000, 64
 

@@ -31,6 +31,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from isoband.llm.common import bound_batches
+
 TAG_BUCKETS, WORD_BUCKETS, SHAPES = 256, 128, 8
 WIDTH, HIDDEN = 24, 16
 TRAIN_PAGES, EPOCHS, BATCH = 2400, 8, 24
@@ -520,6 +522,7 @@ def main_text(pages: list[str | None], model: Labeller) -> list[str]:
 
 def extract(spark: SparkSession, pages: DataFrame, *, train_pages: int = TRAIN_PAGES) -> DataFrame:
     """page_id, url, text, n_chars for every page."""
+    bound_batches(spark)
     model = spark.sparkContext.broadcast(trained(train_pages))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

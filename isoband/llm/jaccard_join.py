@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from isoband.llm.common import cut
+from isoband.llm.common import bound_batches, cut
 from isoband.llm.components import components, stars
 from isoband.llm.units import BOTH, checked, forest_rows, linked, sides
 from isoband.llm.words import mix, windows, word_hashes
@@ -45,7 +45,7 @@ SHARE = 1e-6
 BLOCK = 256
 #: Sketches are small: so many times more of them make a block.
 SKETCH_BLOCKS = 8
-ROWS_AT_ONCE = 256
+ROWS_AT_ONCE = 64
 SMALL_LIST = 8
 WHOLE_LIST = 512
 SKETCH_BITS = 1024
@@ -332,6 +332,7 @@ def similar_groups(
     spark: SparkSession, docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT, block: int = BLOCK,
 ) -> DataFrame:
     """id, n_shingles, component_id (smallest id reachable by links, itself included)."""
+    bound_batches(spark)
     narrow = docs.select(F.col(id_col).cast("long").alias("k"), F.col(text_col).alias("t"))
     profiles = cut(_profiles(narrow, words))
     each = profiles.where("kind = 0").select("k", "n", "hi", "lo", "bits")

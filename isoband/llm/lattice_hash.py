@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from isoband.llm.common import cut
+from isoband.llm.common import bound_batches, cut
 from isoband.llm.components import components, stars
 from isoband.llm.units import BOTH, LEFT, RIGHT, by_unit, checked, dealt, forest_rows, linked, sides, with_parts
 from isoband.llm.words import mix
@@ -367,6 +367,7 @@ def _verified(carriers: DataFrame, families: DataFrame, classes: DataFrame, leas
 
 def near_duplicates(spark: SparkSession, vectors: DataFrame, *, least: float = COSINE, block: int = BLOCK) -> DataFrame:
     """vec_id, n_links, component_id, kept for every row of ``vectors`` (vec_id, embedding)."""
+    bound_batches(spark)
     source = vectors.select(F.col("vec_id").cast("long").alias("k"), F.col("embedding").alias("e"))
     rows = cut(_hashed(source))
     classes = rows.where("dim > 0").groupBy("h1", "h2").agg(F.min("k").alias("rep"), F.count("*").alias("size"))

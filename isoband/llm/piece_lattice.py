@@ -35,6 +35,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from isoband.llm.common import bound_batches
+
 BLANK = "▁"
 #: Stands for a literal U+2581 among units; no unit of plain text looks like it.
 LITERAL = BLANK + "\n"
@@ -280,6 +282,7 @@ def encode(
     runner_ups holds, for each segmentation after the best, the swaps (at, n, ids) that make it from the best ids;
     ``segmentation`` spells one out. The vocabulary (its size is fixed by the model file) is the only thing broadcast.
     """
+    bound_batches(spark)
     loaded = load_vocabulary(model_file)
     vocabulary, name = spark.sparkContext.broadcast(loaded), _vocabulary_key(*loaded)
 

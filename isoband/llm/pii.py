@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from isoband.llm.common import cut
+from isoband.llm.common import bound_batches, cut
 
 KINDS = ("email", "ip", "card", "phone", "secret")
 BASE = KINDS[:4]
@@ -237,6 +237,7 @@ def written(spans: list[Span]) -> str:
 
 def extract(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """Per document: counts of base kinds, base_sha256, spans (base and found, secrets by form among them), n_found, n_spans (all)."""
+    bound_batches(spark)
     narrow = docs.select(F.col(id_col).alias("k"), F.col(text_col).alias("t"))
     scanned = _scanned(narrow)
     each = scanned.select("uid", F.explode("spans").alias("x")).select("uid", "x.*")

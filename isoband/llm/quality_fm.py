@@ -25,6 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from isoband.llm.common import bound_batches
 from isoband.llm.words import WordHashes, split_lower, windows
 
 WORD_BUCKETS = 1024
@@ -134,9 +135,12 @@ def held_out(ident: Column) -> Column:
 
 
 def train(docs: DataFrame, labels: DataFrame, *, fit_rows: int = FIT_ROWS, id_col: str = "doc_id") -> Machine:
-    """Fit on the ``fit_rows`` labelled, not held-out rows with the smallest id hash."""
+    """Fit on the ``fit_rows`` labelled, not held-out ids with the smallest hash. An id that carries both labels teaches
+    nothing and is left out; one that repeats with the same label counts once, each of its documents as an example."""
     usable = labels.select(F.col(id_col).alias("k"), F.col("quality").cast("int").alias("y")).where(F.col("y").isin(0, 1) & F.col("k").isNotNull())
-    chosen = usable.where(~held_out(F.col("k"))).orderBy(F.xxhash64("k"), "k", "y").limit(fit_rows).dropDuplicates(["k"])
+    agreed = usable.where(~held_out(F.col("k"))).groupBy("k").agg(F.min("y").alias("y"), F.max("y").alias("_other")).where("y = _other").drop("_other")
+    chosen = agreed.orderBy(F.xxhash64("k"), "k").limit(fit_rows)
+    bound_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).alias("k"), F.col("text").alias("t")).join(F.broadcast(chosen), "k")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -146,7 +150,7 @@ def train(docs: DataFrame, labels: DataFrame, *, fit_rows: int = FIT_ROWS, id_co
             yield pd.DataFrame({"k": pdf["k"], "y": pdf["y"], "bag": [b.tobytes() for b in bags], "stats": list(stats.astype(float))})
 
     got = rows.mapInPandas(run, f"k {docs.schema[id_col].dataType.simpleString()}, y int, bag binary, stats array<double>").toPandas()
-    got = got.sort_values("k", kind="stable")
+    got = got.sort_values(["k", "bag"], kind="stable")
     if not len(got):
         return constant(0.5)
     bags = np.stack([np.frombuffer(b, np.float32) for b in got["bag"]])
@@ -155,6 +159,7 @@ def train(docs: DataFrame, labels: DataFrame, *, fit_rows: int = FIT_ROWS, id_co
 
 def score(spark: SparkSession, docs: DataFrame, machine: Machine, *, id_col: str = "doc_id") -> DataFrame:
     """id, held_out, score, predicted for every document."""
+    bound_batches(spark)
     shared = spark.sparkContext.broadcast(machine)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

@@ -50,5 +50,8 @@ def test_run_and_odd_rows(spark, tmp_path):
     rows = [(None, None, None, None, None), (1, None, "en", "a", 0), (2, "", None, None, None), (3, "the and of " * 9 + "x", "en", "a", 1)]
     path = tmp_path / "documents.parquet"
     spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(str(path))
-    assert corpus_pipeline.run(spark, str(tmp_path)).count() >= 0
+    out = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    # rules drop texts of fewer than 20 words and run-on repeats, so nothing but the odd row could be left
+    kept = {r.doc_id for r in quality_rules.assess(spark.read.parquet(str(path))).where("kept").collect()}
+    assert {r.doc_id for r in out} <= kept and len(out) <= len(kept) and all(r.round_trip for r in out)
     assert jaccard_join.similar_groups(spark, spark.read.parquet(str(path))).count() == 4

@@ -455,6 +455,22 @@ def test_perspectives(spark):
     assert perspectives.rotate(chats.limit(0)).count() == 0
 
 
+def test_learning_from_repeated_and_conflicting_labels(spark):
+    texts = ["good long prose, with commas. " * 20, "x9 x9 x9 ### " * 30] * 40
+    docs = documents(spark, texts)
+    twice = docs.unionByName(docs.limit(5))
+    rows = [(k, 1 - k % 2) for k in range(80)] + [(k, 1 - k % 2) for k in range(10)]
+    labels = spark.createDataFrame(rows, "doc_id long, quality int")
+    clash = labels.unionByName(spark.createDataFrame([(0, 0), (3, 1), (None, 1), (5, None), (6, 7)], "doc_id long, quality int"))
+    score = lambda d, m: {r.doc_id: r.score for r in quality_fm.score(spark, d, m).collect()}
+    plain = score(docs, quality_fm.train(docs, labels))
+    assert all((s >= 0.5) == (k % 2 == 0) for k, s in plain.items())
+    again = score(docs, quality_fm.train(docs.repartition(3), clash.repartition(5)))
+    assert all((s >= 0.5) == (k % 2 == 0) for k, s in again.items())
+    assert score(docs, quality_fm.train(docs, clash.where("doc_id NOT IN (0, 3)").repartition(2))) == score(docs, quality_fm.train(docs, labels.where("doc_id NOT IN (0, 3)")))
+    assert quality_fm.score(spark, twice, quality_fm.train(twice, labels)).count() == 85
+
+
 def test_raking_meets_the_marginals(spark):
     rng = random.Random(3)
     texts = ["word " * rng.randrange(1, 60) for _ in range(300)] + [None, ""]
