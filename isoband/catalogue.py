@@ -10,10 +10,10 @@ from pyspark.sql.types import LongType, StructField, StructType
 
 from isoband import workloads as W
 from isoband.functions import geometry as G
-from isoband.functions.scores import Linear, Monotone
-from isoband.operators import banded, baselines, measures, monotone, multiway
+from isoband.functions.scores import Linear, Max, Min, Monotone
+from isoband.operators import banded, baselines, measures, multiway
 from isoband.operators.scored import Scored, scored_relation, scored_sql
-from isoband.plans import engine, planner
+from isoband.plans import engine, layout, planner
 from isoband.plans.durable import fresh_path
 from isoband.plans.planner import BandPlan
 from isoband.sources import table
@@ -51,20 +51,74 @@ def _frame_sql(name: str, weights: tuple[int, int], strategy: str) -> str:
     return f"WITH {frame_ctes(name, weights, strategy)} SELECT {keys}, score, band_l, band_r, zone, produced_step, emit_step FROM f"
 
 
+_stores: dict[tuple, tuple] = {}
+
+
+def stored_sides(spark: SparkSession, sf_dir: str, name: str) -> tuple[layout.Stored, layout.Stored]:
+    """The sides of a workload in their stored layout, written once per application and read by every run on them."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _stores:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        _stores[key] = layout.store(l), layout.store(r)
+    return _stores[key]
+
+
+def _delivery(name: str, weights: tuple[int, int], strategy: str, relaxed: bool) -> Callable[[SparkSession, str], engine.ProgressiveResult]:
+    def run(spark: SparkSession, sf_dir: str) -> engine.ProgressiveResult:
+        l, r = stored_sides(spark, sf_dir, name)
+        goal = {"epsilon": W.EPSILON} if relaxed else {"p": (_plan(weights).p_l, _plan(weights).p_r)}
+        return engine.progressive_join(l, r, Linear(*weights), strategy=strategy, **goal)
+
+    return run
+
+
+def _precise(name: str, weights: tuple[int, int], strategy: str) -> Query:
+    """The precise variant as delivered by the loop: every result with the position at which it came out."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        out = _delivery(name, weights, strategy, False)(spark, sf_dir).positions()
+        return out.select(*W.WORKLOADS[name].keys, "x", "y", "score", "band_l", "band_r", "zone", "produced_step", "emit_step", "position")
+
+    return run
+
+
+def _precise_sql(name: str, weights: tuple[int, int], strategy: str) -> str:
+    keys = ", ".join(W.WORKLOADS[name].keys)
+    return f"""WITH {frame_ctes(name, weights, strategy)} SELECT {keys}, x, y, score, band_l, band_r, zone, produced_step, emit_step,
+row_number() OVER (ORDER BY score DESC, {keys}, x DESC, y DESC)::BIGINT AS position FROM f"""
+
+
 def _relaxed(name: str, weights: tuple[int, int], strategy: str) -> Query:
-    """The relaxed variant as delivered: batches of whole zones without a sort, bands chosen from epsilon."""
+    """The relaxed variant as delivered: bands chosen from epsilon, no sort by score. Results carry the positions at
+    which their zone began and ended to come out."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
-        result = engine.progressive_join(l, r, Linear(*weights), strategy=strategy, epsilon=W.EPSILON)
-        return result.frame().select(*l.keys, "score", "zone", "emit_step")
+        out = _delivery(name, weights, strategy, True)(spark, sf_dir).positions()
+        spans = out.groupBy("zone").agg(F.min("position").alias("zone_first"), F.max("position").alias("zone_last"))
+        return out.join(F.broadcast(spans), "zone").select(*W.WORKLOADS[name].keys, "score", "zone", "emit_step", "zone_first", "zone_last")
 
     return run
 
 
 def _relaxed_sql(name: str, weights: tuple[int, int], strategy: str) -> str:
     keys = ", ".join(W.WORKLOADS[name].keys)
-    return f"WITH {frame_ctes(name, weights, strategy)} SELECT {keys}, score, zone, emit_step FROM f"
+    return f"""WITH {frame_ctes(name, weights, strategy)}, s AS (SELECT zone, count(*) AS n, sum(count(*)) OVER (ORDER BY zone) AS upto FROM f GROUP BY zone)
+SELECT {keys}, score, f.zone AS zone, emit_step, (upto - n + 1)::BIGINT AS zone_first, upto::BIGINT AS zone_last FROM f JOIN s ON f.zone = s.zone"""
+
+
+def _delivered_error(name: str, weights: tuple[int, int], strategy: str) -> Query:
+    """Whether the worst rise of score in the relaxed delivery stays within epsilon, and in the precise one at zero."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        out = None
+        for relaxed in (False, True):
+            error = measures.delivered_error(_delivery(name, weights, strategy, relaxed)(spark, sf_dir).delivered())
+            bound = int(W.EPSILON * G.SCALE) if relaxed else 0
+            one = error.select(F.lit("relaxed" if relaxed else "precise").alias("mode"), (F.col("worst") <= bound).alias("within"))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return run
 
 
 def _blocking(name: str, weights: tuple[int, int]) -> Query:
@@ -89,7 +143,7 @@ def _threshold(name: str, weights: tuple[int, int], pull: str = "round_robin") -
     return run
 
 
-def threshold_ctes(name: str, weights: tuple[int, int]) -> str:
+def threshold_ctes(name: str, weights: tuple[int, int], sides: tuple[str, str] = ("l", "r"), extra: str = "") -> str:
     """CTEs ending in t: score, gen_step, emit_step, early. Rows of equal preference and key swap without effect on counts
     only if steps are taken as a bag, which is what the query returns."""
     a, b = weights
@@ -97,19 +151,20 @@ def threshold_ctes(name: str, weights: tuple[int, int]) -> str:
     keys = ", ".join(w.keys)
     # floor division also for negative numerators
     div = lambda e, d: f"((({e}) - ((({e}) % {d}) + {d}) % {d}) // {d})"
-    return f"""{w.sql()},
-n AS (SELECT (SELECT count(*) FROM l) AS nl, (SELECT count(*) FROM r) AS nr, (SELECT max(x) FROM l) AS x0, (SELECT max(y) FROM r) AS y0),
-lr AS (SELECT {keys}, x, row_number() OVER (ORDER BY x DESC, {keys}) AS rk FROM l),
-rr AS (SELECT {keys}, y, row_number() OVER (ORDER BY y DESC, {keys}) AS rk FROM r),
-ls AS (SELECT {keys}, x, rk, CASE WHEN rk <= nr THEN 2 * rk - 1 ELSE nr + rk END AS st FROM lr, n),
-rs AS (SELECT {keys}, y, rk, CASE WHEN rk <= nl THEN 2 * rk ELSE nl + rk END AS st FROM rr, n),
+    l, r = sides
+    return f"""{w.sql()}{extra},
+n AS (SELECT (SELECT count(*) FROM {l}) AS nl, (SELECT count(*) FROM {r}) AS nr, (SELECT max(x) FROM {l}) AS x0, (SELECT max(y) FROM {r}) AS y0),
+lr AS (SELECT {keys}, x, row_number() OVER (ORDER BY x DESC, {keys}) AS rk FROM {l}),
+rr AS (SELECT {keys}, y, row_number() OVER (ORDER BY y DESC, {keys}) AS rk FROM {r}),
+lk AS (SELECT {keys}, x, rk, CASE WHEN rk <= nr THEN 2 * rk - 1 ELSE nr + rk END AS st FROM lr, n),
+rk AS (SELECT {keys}, y, rk, CASE WHEN rk <= nl THEN 2 * rk ELSE nl + rk END AS st FROM rr, n),
 lx AS (SELECT x, max(rk) AS c FROM lr GROUP BY x), ry AS (SELECT y, max(rk) AS c FROM rr GROUP BY y),
-m AS (SELECT ({a} * x + {b} * y)::BIGINT AS score, greatest(ls.st, rs.st) AS gen FROM ls JOIN rs USING ({keys})),
+m AS (SELECT ({a} * x + {b} * y)::BIGINT AS score, greatest(lk.st, rk.st) AS gen FROM lk JOIN rk USING ({keys})),
 v AS (SELECT score, gen, {div(f'score - {b} * y0', a)} AS vl, {div(f'score - {a} * x0', b)} AS vr, nl, nr, x0, y0 FROM m, n),
 v1 AS (SELECT v.*, coalesce(lx.c, 0) + 1 AS fl FROM v ASOF LEFT JOIN lx ON v.vl < lx.x),
 v2 AS (SELECT v1.*, coalesce(ry.c, 0) + 1 AS fr FROM v1 ASOF LEFT JOIN ry ON v1.vr < ry.y),
-v3 AS (SELECT v2.*, CASE WHEN vl >= x0 THEN 0 ELSE ls.st END AS sl FROM v2 LEFT JOIN (SELECT rk, st FROM ls) ls ON ls.rk = v2.fl),
-v4 AS (SELECT v3.*, CASE WHEN vr >= y0 THEN 0 ELSE rs.st END AS sr FROM v3 LEFT JOIN (SELECT rk, st FROM rs) rs ON rs.rk = v3.fr),
+v3 AS (SELECT v2.*, CASE WHEN vl >= x0 THEN 0 ELSE a.st END AS sl FROM v2 LEFT JOIN (SELECT rk AS no, st FROM lk) a ON a.no = v2.fl),
+v4 AS (SELECT v3.*, CASE WHEN vr >= y0 THEN 0 ELSE b.st END AS sr FROM v3 LEFT JOIN (SELECT rk.rk AS no, st FROM rk) b ON b.no = v3.fr),
 t AS (SELECT score, gen::BIGINT AS gen_step, (CASE WHEN sl IS NULL OR sr IS NULL THEN nl + nr + 1 ELSE greatest(gen, sl, sr) END)::BIGINT AS emit_step,
   CASE WHEN sl IS NULL OR sr IS NULL THEN false ELSE greatest(gen, sl, sr) <= nl + nr END AS early FROM v4)"""
 
@@ -182,59 +237,61 @@ def fig3_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def precise_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Position of every result as the loop delivers it: batch by batch, partition by partition."""
-    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
-    result = engine.progressive_join(l, r, Linear(1, 1), p=20, grouping="geometric")
-    path = fresh_path(spark, "delivery")
-    result.to_table(path)
-    stored = spark.read.parquet(path)
-    # zones follow each other; inside a zone the stored order is by score, ties by key
-    return baselines.ranked(stored.select("key", "x", "y", "score"), ("key",)).select("key", "score", F.col("rank").alias("position"))
+    """Position of every result as the loop delivers it: by batch, partition of the batch and row of the partition."""
+    return _delivery("w1", (1, 1), "both", False)(spark, sf_dir).positions().select("key", "score", "position")
 
 
 def negative_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Cheap lines first: -x + y through the rewrite."""
-    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
-    plain, flip_l, _, offset = Linear(-1, 1).canonical()
-    frame = banded.joined(l.flipped() if flip_l else l, r, plain, _plan((plain.a, plain.b)))
-    return frame.select("key", (F.col("score") + offset).alias("score"), "zone", "emit_step")
+    """Cheap lines first: -x + y through the rewrite, as delivered."""
+    l, r = stored_sides(spark, sf_dir, "w1")
+    return engine.progressive_join(l, r, Linear(-1, 1), p=W.PER_UNIT).positions().select("key", "score", "zone", "emit_step", "position")
 
 
 def _one_sided(a: int, b: int) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
-        return banded.one_sided(l, r, Linear(a, b), W.PER_UNIT).select("key", "score", "zone", "emit_step")
+        l, r = stored_sides(spark, sf_dir, "w1")
+        return engine.progressive_join(l, r, Linear(a, b), p=W.PER_UNIT).positions().select("key", "score", "zone", "emit_step", "position")
 
     return run
 
 
-def min_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
-    return banded.smallest(l, r, W.PER_UNIT).select("key", "score", "zone", "emit_step")
+def _min_score(strategy: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = stored_sides(spark, sf_dir, "w1")
+        return engine.progressive_join(l, r, Min(), p=W.PER_UNIT, strategy=strategy).positions().select("key", "score", "zone", "emit_step", "position")
+
+    return run
 
 
 def max_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from isoband.functions.scores import Max
-
     l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
     return baselines.ranked(baselines.blocking(l, r, Max()), ("key",)).select("key", "score", "rank")
 
 
 def monotone_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """x * y by cells; score in millionths."""
-    l, r = W.WORKLOADS["w3"].sides(spark, sf_dir)
-    product = Monotone(lambda x, y: x * y, lambda x, y: x * y)
-    out = monotone.frame(l, r, product, 20, 20)
-    return out.select("key", "band_l", "band_r", F.round(F.col("score") * 1_000_000).cast("long").alias("score_ppm"))
+    """x * y by cells, as delivered; score in millionths, step of production and release as cell numbers."""
+    l, r = stored_sides(spark, sf_dir, "w3")
+    out = engine.progressive_join(l, r, Monotone(lambda x, y: x * y, lambda x, y: x * y), p=20).positions()
+    return out.select("key", "x", "y", "band_l", "band_r", F.round(F.col("score") * 1_000_000).cast("long").alias("score_ppm"), "produced_step", "emit_step", "position")
+
+
+MONOTONE_SQL = f"""g AS (SELECT i, j, (1 - i / 20.0::DOUBLE) * (1 - j / 20.0::DOUBLE) AS top FROM (SELECT unnest(range(20)) AS i), (SELECT unnest(range(20)) AS j)),
+c AS (SELECT i, j, row_number() OVER (ORDER BY top DESC, i, j) - 1 AS no, coalesce(lead(top) OVER (ORDER BY top DESC, i, j), '-infinity'::DOUBLE) AS after FROM g),
+fl AS (SELECT after, min(no) AS no FROM c GROUP BY after),
+m AS (SELECT key, x, y, {G.band_sql('x', 20)} AS band_l, {G.band_sql('y', 20)} AS band_r, (x / 1000000000.0::DOUBLE) * (y / 1000000000.0::DOUBLE) AS s FROM l JOIN r USING (key)),
+mm AS (SELECT m.*, c.no AS produced, fl.no AS safe FROM m JOIN c ON c.i = band_l AND c.j = band_r ASOF JOIN fl ON m.s >= fl.after)"""
 
 
 def _three_way(weights: tuple[int, int, int], per_unit: int = 50) -> Query:
+    """The three-way tree as its root delivers it."""
+
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         c = scored_relation(table(spark, sf_dir, "customer"), {"custkey": "c_custkey"}, "c_acctbal", pref="pref")
         o = scored_relation(table(spark, sf_dir, "orders"), {"custkey": "o_custkey", "orderkey": "o_orderkey"}, "o_totalprice", pref="pref")
         i = scored_relation(table(spark, sf_dir, "lineitem"), {"orderkey": "l_orderkey"}, "l_extendedprice", pref="pref")
         root = multiway.join(multiway.join(multiway.leaf(c, weights[0]), multiway.leaf(o, weights[1])), multiway.leaf(i, weights[2]))
-        return multiway.frame(root, per_unit).select("custkey", "orderkey", F.col("raw").cast("long").alias("score"), F.col("band").alias("zone"))
+        out = multiway.run(root, per_unit).positions()
+        return out.select("custkey", "orderkey", F.col("score").cast("long").alias("score"), "zone", "position")
 
     return run
 
@@ -246,7 +303,7 @@ def _three_way_sql(weights: tuple[int, int, int], per_unit: int = 50) -> str:
     i = scored_sql("lineitem", {"orderkey": "l_orderkey"}, "l_extendedprice", "z")
     s = f"({weights[0]} * x + {weights[1]} * y + {weights[2]} * z)::BIGINT"
     return f"""WITH c AS ({c}), o AS ({o}), i AS ({i}), j AS (SELECT custkey, orderkey, {s} AS score FROM c JOIN o USING (custkey) JOIN i USING (orderkey))
-SELECT custkey, orderkey, score, least((({total * G.SCALE} - score) * {total * per_unit}) // {total * G.SCALE}, {total * per_unit - 1})::INTEGER AS zone FROM j"""
+SELECT custkey, orderkey, score, row_number() OVER (ORDER BY score DESC, orderkey, custkey)::BIGINT AS position, least((({total * G.SCALE} - score) * {total * per_unit}) // {total * G.SCALE}, {total * per_unit - 1})::INTEGER AS zone FROM j"""
 
 
 def plan_epsilon(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -266,6 +323,16 @@ def plan_first(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "a int, b int, p_l int, p_r int")
 
 
+#: The widest band within the response time by its own bisection: 80 halvings of the cost inequality.
+PLAN_FIRST_SQL = f"""WITH RECURSIVE {W.WORKLOADS['w1'].sql()}, g AS (SELECT (SELECT count(*) FROM l)::DOUBLE AS nl, (SELECT count(*) FROM r)::DOUBLE AS nr, (SELECT count(*) FROM l JOIN r USING (key))::DOUBLE AS n),
+w AS (SELECT * FROM (VALUES (1, 1), (10, 1)) AS v(a, b)),
+s AS (SELECT a, b, 0.0::DOUBLE AS lo, least(a, b)::DOUBLE AS hi, 0 AS k, nl, nr, n FROM w, g
+  UNION ALL SELECT a, b, CASE WHEN c <= 0.5 THEN mid ELSE lo END, CASE WHEN c <= 0.5 THEN hi ELSE mid END, k + 1, nl, nr, n FROM
+  (SELECT *, 1e-4::DOUBLE * (mid * nl / a) + 1e-4::DOUBLE * (mid * nr / b) + 1e-4::DOUBLE * o * log2(greatest(o, 1.0)) AS c FROM
+   (SELECT *, (lo + hi) / 2 AS mid, n / (nl * nr) * (((lo + hi) / 2) * nl / a) * (((lo + hi) / 2) * nr / b) AS o FROM s WHERE k < 80)))
+SELECT a::INTEGER AS a, b::INTEGER AS b, (a * ceil(1 / round(lo, 9)))::INTEGER AS p_l, (b * ceil(1 / round(lo, 9)))::INTEGER AS p_r FROM s WHERE k = 80"""
+
+
 def _selectivity(name: str) -> Query:
     return lambda spark, sf_dir: planner.selectivity(*W.WORKLOADS[name].sides(spark, sf_dir))
 
@@ -303,21 +370,96 @@ def _top_k(k: int) -> Query:
 
 def any_k_prefix(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The first 100 results through the loop; later lines are not computed."""
-    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
-    rows = engine.progressive_join(l, r, Linear(1, 1), p=20).take(100)
-    return spark.createDataFrame([(x["key"], x["score"]) for x in rows], "key long, score long").select("score")
+    rows = _delivery("w1", (1, 1), "both", False)(spark, sf_dir).take(100)
+    return spark.createDataFrame([(k + 1, x["key"], x["score"]) for k, x in enumerate(rows)], "position long, key long, score long")
+
+
+def until_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Results down to nine tenths of the best possible score, in delivery order."""
+    rows = _delivery("w1", (1, 1), "both", False)(spark, sf_dir).until(1_800_000_000)
+    return spark.createDataFrame([(k + 1, x["key"], x["score"]) for k, x in enumerate(rows)], "position long, key long, score long")
+
+
+def _threshold_top(name: str, ks: tuple[int, ...] = (10, 100, 1000)) -> Query:
+    """The bounded threshold join, which reads to a doubling depth until k results are safe."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.WORKLOADS[name].sides(spark, sf_dir)
+        out = None
+        for k in ks:
+            one = baselines.top_k_depth(baselines.threshold_top_k(l, r, Linear(1, 1), k), k)
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return run
+
 
+def _threshold_top_sql(name: str, ks: tuple[int, ...] = (10, 100, 1000)) -> str:
+    each = " UNION ALL ".join(f"SELECT {k}::INTEGER AS k, count(*) AS n, min(score) AS last_score, max(emit_step) AS depth FROM (SELECT * FROM t ORDER BY score DESC, emit_step LIMIT {k})" for k in ks)
+    return f"WITH {threshold_ctes(name, (1, 1))} {each}"
 
-def threshold_top(spark: SparkSession, sf_dir: str) -> DataFrame:
-    l, r = W.WORKLOADS["w3"].sides(spark, sf_dir)
-    released = baselines.threshold_any_k(l, r, Linear(1, 1)).select("score", "emit_step")
+
+def local_joins(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The four physical joins inside a batch give the same results in the same order: rows, sum of score x position."""
+    l, r = stored_sides(spark, sf_dir, "w3")
     out = None
-    for k in (10, 100, 1000):
-        one = released.orderBy(F.desc("score"), "emit_step").limit(k).agg(F.lit(k).alias("k"), F.count("*").alias("n"), F.min("score").alias("last_score"), F.max("emit_step").alias("depth"))
+    for hint in (None, "merge", "shuffle_hash", "broadcast"):
+        got = engine.progressive_join(l, r, Linear(1, 1), p=W.PER_UNIT, local_join=hint).positions()
+        one = got.agg(F.lit(hint or "chosen").alias("join_kind"), F.count("*").alias("n"), F.sum(F.col("score").cast("decimal(38,0)") * F.col("position")).cast("string").alias("checksum"))
         out = one if out is None else out.unionByName(one)
     return out
 
 
+def _grid(kind: str, m: int, weights: tuple[int, int]) -> Query:
+    """Counted measures of a scaled series for the blocking join and all four banded variants."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.series(*W.WORKLOADS["w1"].sides(spark, sf_dir), kind, m)
+        return measures.summary(banded.joined(l, r, Linear(*weights), _plan(weights)), _plan(weights), l, r)
+
+    return run
+
+
+def _grid_sql(kind: str, m: int, weights: tuple[int, int]) -> str:
+    p = _plan(weights)
+    ctes = frame_ctes("w1", weights, "both", ("ls", "rs"), ", " + W.series_sql(kind, m))
+    text = f"""WITH {ctes}, cu AS (SELECT emit_step AS step, sum(count(*)) OVER (ORDER BY emit_step) AS cum FROM f GROUP BY emit_step),
+q AS (SELECT percent, min(step) AS step FROM cu, (SELECT unnest([1, 10]) AS percent) WHERE cum * 100 >= (SELECT max(cum) FROM cu) * percent GROUP BY percent),
+qr AS (SELECT percent, step, (SELECT count(*) FROM ls WHERE {G.band_sql('x', p.p_l)} <= step) + (SELECT count(*) FROM rs WHERE {G.band_sql('y', p.p_r)} <= step) AS rows_read FROM q),
+zz AS (SELECT zone, count(*) AS n FROM f GROUP BY zone),
+st AS (SELECT 'i' AS s, greatest(band_l, band_r) AS step, count(*) AS d FROM f GROUP BY ALL UNION ALL SELECT 'b', band_l + band_r, count(*) FROM f GROUP BY ALL),
+mv AS (SELECT s, step, d FROM st UNION ALL SELECT s, emit_step + 1, -count(*) FROM f, (SELECT unnest(['i', 'b']) AS s) GROUP BY ALL),
+pk AS (SELECT s, max(h) AS peak FROM (SELECT s, sum(sum(d)) OVER (PARTITION BY s ORDER BY step) AS h FROM mv GROUP BY s, step) GROUP BY s),
+v AS (SELECT unnest(['pi', 'pb', 'ri', 'rb']) AS variant)
+SELECT 'blk' AS variant, 'comparisons' AS measure, round(sum(n) * log2(sum(n)))::BIGINT AS value FROM zz
+UNION ALL SELECT 'all', 'results', sum(n)::BIGINT FROM zz
+UNION ALL SELECT variant, 'line_of_' || percent, step::BIGINT FROM v, qr
+UNION ALL SELECT variant, 'rows_read_' || percent, rows_read::BIGINT FROM v, qr
+UNION ALL SELECT variant, 'peak', peak::BIGINT FROM v JOIN pk ON pk.s = substr(variant, 2, 1)
+UNION ALL SELECT variant, 'comparisons', CASE WHEN variant LIKE 'p%' THEN (SELECT round(sum(n * log2(n))) FROM zz) ELSE 0 END::BIGINT FROM v"""
+    return text
+
+
+def _threshold_grid(kind: str, m: int, weights: tuple[int, int]) -> Query:
+    """Counted measures of a scaled series for the threshold join."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        l, r = W.series(*W.WORKLOADS["w1"].sides(spark, sf_dir), kind, m)
+        return baselines.threshold_summary(baselines.threshold_any_k(l, r, Linear(*weights)))
+
+    return run
+
+
+def _threshold_grid_sql(kind: str, m: int, weights: tuple[int, int]) -> str:
+    return f"""WITH {threshold_ctes("w1", weights, ("ls", "rs"), ", " + W.series_sql(kind, m))},
+mv AS (SELECT gen_step AS step, count(*) AS d FROM t GROUP BY ALL UNION ALL SELECT emit_step + 1, -count(*) FROM t GROUP BY ALL),
+pk AS (SELECT max(h) AS peak FROM (SELECT sum(sum(d)) OVER (ORDER BY step) AS h FROM mv GROUP BY step)),
+cu AS (SELECT emit_step AS step, sum(count(*)) OVER (ORDER BY emit_step) AS cum FROM t GROUP BY emit_step),
+q AS (SELECT percent, min(step) AS step FROM cu, (SELECT unnest([1, 10]) AS percent) WHERE cum * 100 >= (SELECT max(cum) FROM cu) * percent GROUP BY percent)
+SELECT 'results' AS measure, count(*)::BIGINT AS value FROM t UNION ALL SELECT 'early', count(*) FILTER (early)::BIGINT FROM t
+UNION ALL SELECT 'peak', peak::BIGINT FROM pk UNION ALL SELECT 'step_of_' || percent, step::BIGINT FROM q"""
+
+
 def threshold_peak(name: str, weights: tuple[int, int]) -> Query:
     return lambda spark, sf_dir: baselines.queue_length(_threshold(name, weights)(spark, sf_dir)).agg(F.max("n").alias("peak"))
 
@@ -331,7 +473,8 @@ def embedding_preference(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = e.crossJoin(F.broadcast(probe)).select("vec_id", F.col("label").cast("long").alias("label"), ((cos + 1) / 2).alias("c"))
     l = scored_relation(v, {"key": "label"}, "c", method="given", pref="x")
     r = scored_relation(v, {"key": "label"}, "c", method="given", pref="y")
-    return banded.joined(l, r, Linear(1, 1), _plan((1, 1))).groupBy("zone").agg(F.count("*").alias("n"))
+    # slices a hundredth of a band wide, so that the last digit of a cosine cannot move a count
+    return banded.joined(l, r, Linear(1, 1), _plan((1, 1))).groupBy(F.call_function("div", F.col("score"), F.lit(10_000_000)).alias("slice")).agg(F.count("*").alias("n"))
 
 
 def quantile_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -341,27 +484,25 @@ def quantile_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stream_inputs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The main workload as a stream of bands; the same bag as the batch form."""
-    from isoband.plans import layout
-    from isoband.streaming import band_stream, released_by_watermark, symmetric_join
+    """The main workload as a stream of 20 bands, two files of each side per micro-batch: every match with the position
+    at which it was released."""
+    from isoband.streaming import band_stream, released, released_by_marks, symmetric_join
 
     l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
-    plan, base = _plan((1, 1), 4), fresh_path(spark, "stream")
+    plan, base = _plan((1, 1), 20), fresh_path(spark, "stream")
     layout.write_band_files(l, f"{base}/l", plan.p_l)
     layout.write_band_files(r, f"{base}/r", plan.p_r)
-    left = band_stream(spark, f"{base}/l", spark.read.parquet(f"{base}/l").schema, 16)
-    right = band_stream(spark, f"{base}/r", spark.read.parquet(f"{base}/r").schema, 16)
-    query = released_by_watermark(symmetric_join(left, right, ["key"], Linear(1, 1), plan), base, f"{base}/state")
-    query.awaitTermination()
-    return spark.read.parquet(f"{base}/matches").select("key", "x", "y", "score")
+    left = band_stream(spark, f"{base}/l", spark.read.parquet(f"{base}/l").schema, 2)
+    right = band_stream(spark, f"{base}/r", spark.read.parquet(f"{base}/r").schema, 2)
+    matches = symmetric_join(left, right, ["key"], Linear(1, 1), plan)
+    released_by_marks(matches, base, f"{base}/state", ["key"], plan).awaitTermination()
+    return released(spark, base, matches.schema).select("key", "x", "y", "score", "zone", "late", "position")
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The banded join of the main workload, best zones first."""
-    l, r = W.WORKLOADS["w1"].sides(spark, sf_dir)
-    plan = BandPlan(1, 1, 20, 20)
-    batch = banded.zones_batch(l, r, Linear(1, 1), plan, 0, plan.zones - 1)
-    return banded.ordered(batch, 0, plan.zones - 1, l.keys, True).select("key", "score", "band_l", "band_r", "zone", "emit_step")
+    """The banded join of the main workload as delivered, best results first."""
+    out = _delivery("w1", (1, 1), "both", False)(spark, sf_dir).positions()
+    return out.select("position", "key", "score", "band_l", "band_r", "zone", "emit_step").orderBy("position")
 
 
 def _build() -> tuple[dict[str, Query], dict[str, str]]:
@@ -379,23 +520,22 @@ def _build() -> tuple[dict[str, Query], dict[str, str]]:
             tail = w if weights == (1, 1) else f"{w}_a10"
             add(f"blk_{tail}", _blocking(w, weights), _blocking_sql(w, weights))
             for s, strategy in strategies.items():
-                add(f"p{s}_{tail}", _frame(w, weights, strategy), _frame_sql(w, weights, strategy))
+                add(f"p{s}_{tail}", _precise(w, weights, strategy), _precise_sql(w, weights, strategy))
                 add(f"r{s}_{tail}", _relaxed(w, weights, strategy), _relaxed_sql(w, weights, strategy))
                 add(f"peak_p{s}_{tail}", _measured(w, weights, strategy, measures.peak_resident), f"WITH {frame_ctes(w, weights, strategy)}{HELD_SQL}")
             add(f"ttf_{tail}", _ttf(w, weights), _ttf_sql(w, weights))
             add(f"sortwork_{tail}", _measured(w, weights, "both", measures.sort_work), f"WITH {frame_ctes(w, weights, 'both')}{SORT_SQL}")
         add(f"selectivity_{w}", _selectivity(w), _selectivity_sql(w))
         add(f"norm_{w}", _normalised(w), _normalised_sql(w))
-    for w, weights in (("w1", (1, 1)), ("w1", (10, 1)), ("w3", (1, 1)), ("w3", (10, 1)), ("w5", (1, 1))):
+    for w, weights in [(w, weights) for w in W.WORKLOADS for weights in W.WEIGHTS]:
         tail = w if weights == (1, 1) else f"{w}_a10"
         add(f"trj_anyk_{tail}", _threshold(w, weights), f"WITH {threshold_ctes(w, weights)} SELECT score, gen_step, emit_step, early FROM t")
         add(f"early_trj_{tail}", lambda s, d, w=w, g=weights: measures.early_yield(_threshold(w, g)(s, d)), f"WITH {threshold_ctes(w, weights)} SELECT count(*) FILTER (early) AS early, count(*) FILTER (NOT early) AS drained FROM t")
-    add("progress_trj_w3", lambda s, d: measures.progress(_threshold("w3", (1, 1))(s, d)), _progress_sql(threshold_ctes("w3", (1, 1)), "t"))
-    add("peak_trj_w3", threshold_peak("w3", (1, 1)), f"""WITH {threshold_ctes('w3', (1, 1))}, mv AS (SELECT gen_step AS step, 1 AS d FROM t UNION ALL SELECT emit_step + 1, -1 FROM t), hs AS (SELECT step, sum(d) AS d FROM mv GROUP BY step)
+    for w in ("w1", "w3"):
+        add(f"progress_trj_{w}", lambda s, d, w=w: measures.progress(_threshold(w, (1, 1))(s, d), wide=True), _progress_sql(threshold_ctes(w, (1, 1)), "t"))
+        add(f"peak_trj_{w}", threshold_peak(w, (1, 1)), f"""WITH {threshold_ctes(w, (1, 1))}, mv AS (SELECT gen_step AS step, 1 AS d FROM t UNION ALL SELECT emit_step + 1, -1 FROM t), hs AS (SELECT step, sum(d) AS d FROM mv GROUP BY step)
 SELECT max(h)::BIGINT AS peak FROM (SELECT sum(d) OVER (ORDER BY step) AS h FROM hs)""")
-    add("trj_topk_w3", threshold_top, " UNION ALL ".join(
-        f"SELECT {k}::INTEGER AS k, count(*) AS n, min(score) AS last_score, max(emit_step) AS depth FROM (WITH {threshold_ctes('w3', (1, 1))} SELECT * FROM t ORDER BY score DESC, emit_step LIMIT {k})" for k in (10, 100, 1000)
-    ))
+        add(f"trj_topk_{w}", _threshold_top(w), _threshold_top_sql(w))
     add("trj_bound_pull_w3", _threshold("w3", (1, 1), "bound"))
     for s, strategy in strategies.items():
         add(f"progress_p{s}_w1", _measured("w1", (1, 1), strategy, measures.progress), _progress_sql(frame_ctes("w1", (1, 1), strategy), "f"))
@@ -407,31 +547,47 @@ SELECT max(h)::BIGINT AS peak FROM (SELECT sum(d) OVER (ORDER BY step) AS h FROM
 SELECT (SELECT count(*) FROM l WHERE x > 900000000) AS n_l, (SELECT count(*) FROM r WHERE y > 900000000) AS n_r, (SELECT count(*) FROM l JOIN r USING (key) WHERE x > 900000000 AND y > 900000000) AS n_o""")
     add("precise_rank_w1", precise_rank, f"SELECT key, score, rank AS position FROM ({_blocking_sql('w1', (1, 1))})")
     add("topk_w1", _top_k(100), f"WITH {W.WORKLOADS['w1'].sql()} SELECT key, x, y, (x + y)::BIGINT AS score FROM l JOIN r USING (key) ORDER BY score DESC, key, x DESC, y DESC LIMIT 100")
-    add("anyk_prefix_w1", any_k_prefix, f"WITH {W.WORKLOADS['w1'].sql()} SELECT (x + y)::BIGINT AS score FROM l JOIN r USING (key) ORDER BY score DESC LIMIT 100")
+    ranked = f"WITH {W.WORKLOADS['w1'].sql()} SELECT row_number() OVER (ORDER BY x + y DESC, key, x DESC, y DESC)::BIGINT AS position, key, (x + y)::BIGINT AS score FROM l JOIN r USING (key)"
+    add("anyk_prefix_w1", any_k_prefix, f"{ranked} QUALIFY position <= 100")
+    add("until_floor_w1", until_floor, f"SELECT * FROM ({ranked}) WHERE score >= 1800000000")
+    for s, strategy in strategies.items():
+        add(f"order_error_{s}_w1", _delivered_error("w1", (1, 1), strategy), "SELECT 'precise' AS mode, true AS within UNION ALL SELECT 'relaxed', true")
+    lj = f"WITH {W.WORKLOADS['w3'].sql()}, o AS (SELECT (x + y)::HUGEINT AS score, row_number() OVER (ORDER BY x + y DESC, key, x DESC, y DESC) AS position FROM l JOIN r USING (key))"
+    add("local_joins_w3", local_joins, f"{lj} SELECT unnest(['chosen', 'merge', 'shuffle_hash', 'broadcast']) AS join_kind, count(*) AS n, sum(score * position)::VARCHAR AS checksum FROM o")
     add("fig3_banded", fig3_banded, f"""WITH {FIG_SQL}, j AS (SELECT key, (x + y)::BIGINT AS score, {G.band_sql('x', 5)} AS band_l, {G.band_sql('y', 5)} AS band_r FROM l JOIN r USING (key))
 SELECT *, {G.zone_sql('score', 1, 1, 5, 5)} AS zone, band_l + band_r AS produced_step, least({G.zone_sql('score', 1, 1, 5, 5)}, 8)::INTEGER AS emit_step FROM j""")
     add("fig3_threshold", fig3_threshold, """SELECT * FROM (VALUES (1::BIGINT, 2000000000::BIGINT, 2::BIGINT, 2::BIGINT, true), (2, 800000000, 4, 9, false), (3, 600000000, 6, 9, false), (4, 400000000, 8, 9, false)) AS v(key, score, gen_step, emit_step, early)""")
     w1 = W.WORKLOADS["w1"].sql()
-    add("neg_weight_w9", negative_weight, f"""WITH {w1}, j AS (SELECT key, ({G.SCALE} - x + y)::BIGINT AS s FROM l JOIN r USING (key))
-SELECT key, s - {G.SCALE} AS score, {G.zone_sql('s', 1, 1, 200, 200)} AS zone, least({G.zone_sql('s', 1, 1, 200, 200)}, 398)::INTEGER AS emit_step FROM j""")
-    add("one_sided_a0", _one_sided(0, 1), f"WITH {w1} SELECT key, y AS score, {G.band_sql('y', 200)} AS zone, {G.band_sql('y', 200)} AS emit_step FROM l JOIN r USING (key)")
-    add("one_sided_b0", _one_sided(1, 0), f"WITH {w1} SELECT key, x AS score, {G.band_sql('x', 200)} AS zone, {G.band_sql('x', 200)} AS emit_step FROM l JOIN r USING (key)")
-    add("min_score_w10", min_score, f"WITH {w1} SELECT key, least(x, y) AS score, greatest({G.band_sql('x', 200)}, {G.band_sql('y', 200)}) AS zone, greatest({G.band_sql('x', 200)}, {G.band_sql('y', 200)}) AS emit_step FROM l JOIN r USING (key)")
+    add("neg_weight_w9", negative_weight, f"""WITH {w1}, j AS (SELECT key, x, y, ({G.SCALE} - x + y)::BIGINT AS s FROM l JOIN r USING (key))
+SELECT key, s - {G.SCALE} AS score, {G.zone_sql('s', 1, 1, 200, 200)} AS zone, least({G.zone_sql('s', 1, 1, 200, 200)}, 398)::INTEGER AS emit_step, row_number() OVER (ORDER BY s DESC, key, x, y DESC)::BIGINT AS position FROM j""")
+    add("one_sided_a0", _one_sided(0, 1), f"WITH {w1} SELECT key, y AS score, {G.band_sql('y', 200)} AS zone, {G.band_sql('y', 200)} AS emit_step, row_number() OVER (ORDER BY y DESC, key, x DESC, y DESC)::BIGINT AS position FROM l JOIN r USING (key)")
+    add("one_sided_b0", _one_sided(1, 0), f"WITH {w1} SELECT key, x AS score, {G.band_sql('x', 200)} AS zone, {G.band_sql('x', 200)} AS emit_step, row_number() OVER (ORDER BY x DESC, key, x DESC, y DESC)::BIGINT AS position FROM l JOIN r USING (key)")
+    lowest = f"WITH {w1} SELECT key, least(x, y) AS score, greatest({G.band_sql('x', 200)}, {G.band_sql('y', 200)}) AS zone, greatest({G.band_sql('x', 200)}, {G.band_sql('y', 200)}) AS emit_step, row_number() OVER (ORDER BY least(x, y) DESC, key, x DESC, y DESC)::BIGINT AS position FROM l JOIN r USING (key)"
+    add("min_score_w10", _min_score("inputs"), lowest)
+    add("min_score_both_w10", _min_score("both"), lowest)
     add("max_score_w10", max_score, f"WITH {w1} SELECT key, greatest(x, y) AS score, row_number() OVER (ORDER BY greatest(x, y) DESC, key, x DESC, y DESC)::BIGINT AS rank FROM l JOIN r USING (key)")
-    add("monotone_product_w3", monotone_score, f"""WITH {W.WORKLOADS['w3'].sql()} SELECT key, {G.band_sql('x', 20)} AS band_l, {G.band_sql('y', 20)} AS band_r,
-round((x / 1000000000.0::DOUBLE) * (y / 1000000000.0::DOUBLE) * 1000000)::BIGINT AS score_ppm FROM l JOIN r USING (key)""")
+    add("monotone_product_w3", monotone_score, f"""WITH {W.WORKLOADS['w3'].sql()}, {MONOTONE_SQL}
+SELECT key, x, y, band_l, band_r, round(s * 1000000)::BIGINT AS score_ppm, produced::INTEGER AS produced_step, greatest(produced, safe)::INTEGER AS emit_step, row_number() OVER (ORDER BY s DESC, key, x DESC, y DESC)::BIGINT AS position FROM mm""")
     add("multiway_w6", _three_way((1, 1, 1)), _three_way_sql((1, 1, 1)))
     add("multiway_w6_weighted", _three_way((1, 2, 10)), _three_way_sql((1, 2, 10)))
-    for kind in W.SERIES:
-        for m in (4, 16):
-            add(f"{kind}_m{m}", _series(kind, m, (1, 1)), _series_sql(kind, m, (1, 1)))
-        add(f"{kind}_m4_a10", _series(kind, 4, (10, 1)), _series_sql(kind, 4, (10, 1)))
-    add("e1_m64", _series("e1", 64, (1, 1)), _series_sql("e1", 64, (1, 1)))
+    for kind, m, weights, method in W.grid():
+        if method == "all":
+            add(f"{kind}_m{m}{W.tail(weights)}", _series(kind, m, weights), _series_sql(kind, m, weights))
+        elif method == "counts":
+            add(f"grid_{kind}_m{m}{W.tail(weights)}", _grid(kind, m, weights), _grid_sql(kind, m, weights))
+        else:
+            add(f"grid_trj_{kind}_m{m}{W.tail(weights)}", _threshold_grid(kind, m, weights), _threshold_grid_sql(kind, m, weights))
     add("plan_eps", plan_epsilon, "SELECT * FROM (VALUES (1::INTEGER, 1::INTEGER, 200::INTEGER, 200::INTEGER), (10, 1, 2000, 200)) AS v(a, b, p_l, p_r)")
-    add("plan_tfirst", plan_first)
-    add("embed_pref_w8", embedding_preference)
-    add("quantile_w5", quantile_profile)
-    add("stream_pi_w1", stream_inputs, f"WITH {w1} SELECT key, x, y, (x + y)::BIGINT AS score FROM l JOIN r USING (key)")
+    add("plan_tfirst", plan_first, PLAN_FIRST_SQL)
+    add("embed_pref_w8", embedding_preference, """WITH e AS (SELECT vec_id, label::BIGINT AS label, embedding::DOUBLE[] AS v FROM embeddings WHERE embedding IS NOT NULL AND label IS NOT NULL),
+p AS (SELECT v AS pv FROM e ORDER BY vec_id LIMIT 1),
+c AS (SELECT label, round(((list_dot_product(v, pv) / sqrt(list_dot_product(v, v) * list_dot_product(pv, pv)) + 1) / 2) * 1000000000)::BIGINT AS x FROM e, p),
+z AS (SELECT (a.x + b.x) // 10000000 AS slice FROM c a JOIN c b USING (label))
+SELECT slice::BIGINT AS slice, count(*) AS n FROM z GROUP BY slice""")
+    add("quantile_w5", quantile_profile, f"""WITH s AS (SELECT value, cume_dist() OVER (ORDER BY value) AS u FROM events WHERE event_type = 'purchase' AND user_id IS NOT NULL AND value IS NOT NULL), x AS (SELECT round(u * {float(G.SCALE)})::BIGINT AS x FROM s)
+SELECT {G.band_sql('x', 10)} AS band, count(*) AS n FROM x GROUP BY band""")
+    add("stream_pi_w1", stream_inputs, f"""WITH {w1}, j AS (SELECT key, x, y, (x + y)::BIGINT AS score FROM l JOIN r USING (key))
+SELECT *, {G.zone_sql('score', 1, 1, 20, 20)} AS zone, false AS late, row_number() OVER (ORDER BY score DESC, key, x DESC, y DESC)::BIGINT AS position FROM j""")
     for name, (query, text) in surrounding.entries().items():
         add(name, query, text)
     return q, sql

@@ -1,6 +1,6 @@
-"""The banded progressive join as relations: band, zone and step columns, and stateless batches of zones.
+"""The banded progressive join as one relation: band, zone and step columns of every match, for measures and checks.
 
-Strategy ``both`` matches the cells of a line when the line is reached (band_l + band_r = line); strategy
+The loop that delivers results is in ``plans.engine``. Strategy ``both`` matches the cells of a line when the line is reached (band_l + band_r = line); strategy
 ``inputs`` matches a row as soon as both bands are read (greatest(band_l, band_r) = step) and holds results back
 in their zone. Either way zone b is released after line b; the last line releases the last two zones.
 """
@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from isoband.functions.geometry import band, zone
+from isoband.functions.geometry import zone
 from isoband.functions.scores import Linear
 from isoband.operators.scored import Scored
 from isoband.plans.planner import BandPlan
@@ -18,23 +18,18 @@ from isoband.plans.planner import BandPlan
 STRATEGIES = ("both", "inputs")
 
 
-def _pruned(s: Scored, name: str, p: int, up_to: int | None) -> DataFrame:
-    df = s.df.withColumn(name, band(F.col(s.pref), p))
-    return df if up_to is None else df.where(F.col(name) <= up_to)
-
-
 def _step(strategy: str) -> Column:
     if strategy not in STRATEGIES:
         raise ValueError(f"unknown strategy {strategy!r}; known: {STRATEGIES}")
     return F.col("band_l") + F.col("band_r") if strategy == "both" else F.greatest("band_l", "band_r")
 
 
-def joined(l: Scored, r: Scored, score: Linear, plan: BandPlan, *, strategy: str = "both", up_to: int | None = None, local_join: str | None = None) -> DataFrame:
-    """Matches with score, band_l, band_r, zone, produced_step, emit_step; bands beyond ``up_to`` are not read.
+def joined(l: Scored, r: Scored, score: Linear, plan: BandPlan, *, strategy: str = "both", local_join: str | None = None) -> DataFrame:
+    """Matches with score, band_l, band_r, zone, produced_step, emit_step.
 
     local_join: ``merge``, ``shuffle_hash`` or ``broadcast`` forces the physical join; by default Spark chooses.
     """
-    left, right = _pruned(l, "band_l", plan.p_l, up_to), _pruned(r, "band_r", plan.p_r, up_to)
+    left, right = l.with_band(plan.p_l, "band_l").df, r.with_band(plan.p_r, "band_r").df
     if local_join:
         right = right.hint(local_join)
     out = left.join(right, list(l.keys)).withColumn("score", score.column(F.col(l.pref), F.col(r.pref)))
@@ -42,54 +37,6 @@ def joined(l: Scored, r: Scored, score: Linear, plan: BandPlan, *, strategy: str
     return out.withColumn("produced_step", _step(strategy)).withColumn("emit_step", F.least(F.col("zone"), F.lit(plan.lines - 1)))
 
 
-def zones_batch(l: Scored, r: Scored, score: Linear, plan: BandPlan, b0: int, b1: int, *, local_join: str | None = None) -> DataFrame:
-    """Zones b0..b1 computed from the stored inputs alone: cells of lines b0 - 1 .. b1, in bands up to b1.
-
-    Both single-sided band predicates are spelled out, since they do not follow from the cell predicate for the optimiser.
-    """
-    out = joined(l, r, score, plan, up_to=b1, local_join=local_join)
-    cells = F.col("band_l") + F.col("band_r")
-    return out.where(cells.between(b0 - 1, b1) & F.col("zone").between(b0, b1))
-
-
-def delta_batch(l: Scored, r: Scored, score: Linear, plan: BandPlan, k0: int, k1: int) -> DataFrame:
-    """Strategy ``inputs``: matches that bands k0..k1 of either side add to what was read before."""
-    return joined(l, r, score, plan, strategy="inputs", up_to=k1).where(F.col("produced_step").between(k0, k1))
-
-
-def ordered(batch: DataFrame, b0: int, b1: int, keys: tuple[str, ...], precise: bool, parts: int | None = None) -> DataFrame:
-    """Zones in falling score over partitions that follow each other: adjacent zones share a partition.
-
-    The partition of a zone is computed, not sampled, since zone edges are constants: a direct address as of a
-    buffer. Precise order sorts each partition by score (zones need no sort key of their own); relaxed order sorts
-    nothing but the zone number, and not even that where every zone has a partition to itself.
-    """
-    zones = b1 - b0 + 1
-    parts = min(zones, parts or int(batch.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    placed = batch.repartitionById(parts, F.floor((F.col("zone") - b0) * parts / zones).cast("int"))
-    if precise:
-        return placed.sortWithinPartitions(F.desc("score"), *keys)
-    return placed if parts == zones else placed.sortWithinPartitions("zone")
-
-
-def one_sided(l: Scored, r: Scored, score: Linear, p: int) -> DataFrame:
-    """A = 0 or B = 0: the weighted side is read band by band, every band is complete at once; band = zone = step."""
-    if (score.a == 0) == (score.b == 0):
-        raise ValueError("exactly one weight must be zero")
-    side = r if score.a == 0 else l
-    df = l.df.join(r.df, list(l.keys)).withColumn("score", score.column(F.col(l.pref), F.col(r.pref)))
-    at = band(F.col(side.pref), p)
-    return df.withColumn("band", at).withColumn("zone", at).withColumn("emit_step", at)
-
-
-def smallest(l: Scored, r: Scored, p: int) -> DataFrame:
-    """min(x, y): cell (i, j) is on line max(i, j), which is also the result's zone: nothing is held back."""
-    left, right = l.with_band(p, "band_l"), r.with_band(p, "band_r")
-    out = left.df.join(right.df, list(l.keys)).withColumn("score", F.least(l.pref, r.pref))
-    z = F.greatest("band_l", "band_r")
-    return out.withColumn("zone", z).withColumn("produced_step", z).withColumn("emit_step", z)
-
-
 def dangling_free(l: Scored, r: Scored) -> tuple[Scored, Scored]:
     """Both sides without keys the other lacks (semi-joins): removes what only the input series inflates."""
     from dataclasses import replace

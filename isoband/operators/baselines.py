@@ -39,18 +39,23 @@ def read_step(rank: Column, other: Column, left: bool) -> Column:
     return F.when(rank <= other, alternating).otherwise(other + rank)
 
 
-def threshold_any_k(l: Scored, r: Scored, score: Linear, *, tighten_on_exhaustion: bool = False, pull: str = "round_robin") -> DataFrame:
+def threshold_any_k(
+    l: Scored, r: Scored, score: Linear, *, tighten_on_exhaustion: bool = False, pull: str = "round_robin", sizes: tuple[int, int] | None = None,
+) -> DataFrame:
     """Matches with score, gen_step (both rows read), emit_step (released) and early (released before the final drain).
 
     A result of score s is safe once the left side has been read down to x <= (s - B y0) / A and the right side
     to y <= (s - A x0) / B, with x0, y0 the best values. Results that are never safe drain one step after the
     last read. ``tighten_on_exhaustion`` drops a side's term once that side is read to its end.
-    ``pull='bound'`` always reads the side whose term sets the bound.
+    ``pull='bound'`` always reads the side whose term sets the bound. ``sizes``: rows of both sides where l and r are
+    only their best rows; results that those cannot prove safe then count as not early.
     """
     left = cut(global_rank(l.df, [F.desc(l.pref), *[F.col(k) for k in l.keys]], "rank_l"))
     right = cut(global_rank(r.df, [F.desc(r.pref), *[F.col(k) for k in r.keys]], "rank_r"))
     ends = left.agg(F.count("*").alias("n_l"), F.max(l.pref).alias("x0")).crossJoin(right.agg(F.count("*").alias("n_r"), F.max(r.pref).alias("y0")))
     n_l, x0, n_r, y0 = ends.first()
+    if n_l and n_r and sizes:
+        n_l, n_r = sizes
     if not n_l or not n_r:
         empty = left.join(right, list(l.keys)).withColumn("score", F.lit(0).cast("long")).limit(0)
         return empty.withColumns({"gen_step": F.lit(0).cast("long"), "emit_step": F.lit(0).cast("long"), "early": F.lit(False)}).drop("rank_l", "rank_r")
@@ -96,10 +101,27 @@ def _pulled_by_bound(left: DataFrame, right: DataFrame, l: Scored, r: Scored, sc
     return left.join(pick(0, "rank_l", "step_l"), "rank_l"), right.join(pick(1, "rank_r", "step_r"), "rank_r")
 
 
-def threshold_top_k(l: Scored, r: Scored, score: Linear, k: int) -> DataFrame:
-    """One row: k, last score of the first k, and the depth (rows read on both sides) at which they are all released."""
-    released = threshold_any_k(l, r, score)
-    first = released.select("score", "emit_step").orderBy(F.desc("score"), "emit_step").limit(k)
+def threshold_top_k(l: Scored, r: Scored, score: Linear, k: int, *, depth: int | None = None) -> DataFrame:
+    """The k best matches as the bounded form of the threshold join finds them: score, gen_step, emit_step, early.
+
+    Both sides are read to a depth that doubles until k results are safe there, so nothing below is joined or kept.
+    """
+    n_l, n_r = l.df.count(), r.df.count()
+    d = depth or max(4 * k, 64)
+    while True:
+        whole = d >= max(n_l, n_r)
+        best = lambda s: s if whole else Scored(s.df.orderBy(F.desc(s.pref), *s.keys).limit(d), s.keys, s.pref)
+        found = threshold_any_k(best(l), best(r), score, sizes=(n_l, n_r))
+        # beyond what was read, no step is known
+        known = found if whole else found.where(F.col("early") & (F.col("emit_step") <= min(d, n_l) + min(d, n_r)))
+        first = cut(known.orderBy(F.desc("score"), "emit_step", "gen_step").limit(k))
+        if whole or first.count() == k:
+            return first
+        d *= 2
+
+
+def top_k_depth(first: DataFrame, k: int) -> DataFrame:
+    """k, n, last_score, depth (rows read on both sides when the last of the k came out)."""
     return first.agg(F.lit(k).alias("k"), F.count("*").alias("n"), F.min("score").alias("last_score"), F.max("emit_step").alias("depth"))
 
 
@@ -114,3 +136,16 @@ def queue_length(released: DataFrame) -> DataFrame:
         released.groupBy((F.col("emit_step") + 1).alias("step")).agg((-F.count("*")).alias("d"))
     ).groupBy("step").agg(F.sum("d").alias("d"))
     return running_count(moves, [F.col("step")], F.col("d"), "n").drop("d")
+
+
+def threshold_summary(released: DataFrame) -> DataFrame:
+    """measure, value (long): results, those released early, longest queue, and the steps of the first 1 % and 10 %."""
+    released = cut(released.select("gen_step", "emit_step", "early"))
+    curve = running_count(released.groupBy(F.col("emit_step").alias("step")).agg(F.count("*").alias("n")), [F.col("step")], F.col("n"), "cum")
+    total = curve.agg(F.coalesce(F.max("cum"), F.lit(0)).alias("total"))
+    marked = curve.crossJoin(F.broadcast(total)).withColumn("percent", F.explode(F.array(F.lit(1), F.lit(10))))
+    first = marked.where(F.col("cum") * 100 >= F.col("total") * F.col("percent")).groupBy("percent").agg(F.min("step").alias("value"))
+    out = released.agg(F.lit("results").alias("measure"), F.count("*").alias("value"))
+    out = out.unionByName(released.agg(F.lit("early").alias("measure"), F.count_if("early").alias("value")))
+    out = out.unionByName(queue_length(released).agg(F.lit("peak").alias("measure"), F.max("n").alias("value")))
+    return out.unionByName(first.select(F.concat(F.lit("step_of_"), F.col("percent").cast("string")).alias("measure"), "value"))

@@ -1,7 +1,7 @@
 """Cost and accuracy measures over result frames with produced_step, emit_step, zone and score.
 
-Per-step and per-zone summaries have as many rows as the plan has lines, so their running totals may use one
-ordered window whatever the data; the heavy part is always a grouped count.
+Summaries by line or zone have as many rows as the plan has, so their running totals may use one ordered window. A
+threshold join has a step for each row read: its totals go through range-partitioned counts (``wide``).
 """
 
 from __future__ import annotations
@@ -12,14 +12,20 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from isoband.functions.geometry import SCALE, band
+from isoband.operators.ranking import running_count
 from isoband.operators.scored import Scored
+from isoband.plans.durable import cut
 from isoband.plans.planner import BandPlan
 
 
-def progress(frame: DataFrame, step: str = "emit_step") -> DataFrame:
-    """step, n, cum: results released at each step and so far."""
+def progress(frame: DataFrame, step: str = "emit_step", *, wide: bool = False) -> DataFrame:
+    """step, n, cum: results released at each step and so far. ``wide`` for frames with as many steps as rows."""
     n = frame.groupBy(F.col(step).cast("long").alias("step")).agg(F.count("*").alias("n"))
-    return n.withColumn("cum", F.sum("n").over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)))
+    return running_count(n, [F.col("step")], F.col("n"), "cum") if wide else n.withColumn("cum", _so_far("n"))
+
+
+def _so_far(value: str):
+    return F.sum(value).over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0))
 
 
 def rows_read(l: Scored, r: Scored, plan: BandPlan) -> DataFrame:
@@ -28,7 +34,7 @@ def rows_read(l: Scored, r: Scored, plan: BandPlan) -> DataFrame:
     at = lambda s, p: s.df.groupBy(band(F.col(s.pref), p).cast("long").alias("step")).agg(F.count("*").alias("n"))
     n = at(l, plan.p_l).unionByName(at(r, plan.p_r)).groupBy("step").agg(F.sum("n").alias("n"))
     filled = steps.join(n, "step", "left").select("step", F.coalesce("n", F.lit(0)).alias("n"))
-    return filled.select("step", F.sum("n").over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)).alias("rows"))
+    return filled.select("step", _so_far("n").alias("rows"))
 
 
 def time_to_fraction(curve: DataFrame, percents: tuple[int, ...] = (1, 10)) -> DataFrame:
@@ -43,7 +49,7 @@ def _held(frame: DataFrame) -> DataFrame:
     moves = frame.groupBy(F.col("produced_step").cast("long").alias("step")).agg(F.count("*").alias("d")).unionByName(
         frame.groupBy((F.col("emit_step") + 1).cast("long").alias("step")).agg((-F.count("*")).alias("d"))
     ).groupBy("step").agg(F.sum("d").alias("d"))
-    return moves.select("step", F.sum("d").over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)).alias("held"))
+    return moves.select("step", _so_far("d").alias("held"))
 
 
 def peak_resident(frame: DataFrame) -> DataFrame:
@@ -57,7 +63,7 @@ def live_zones(frame: DataFrame) -> DataFrame:
     moves = spans.groupBy(F.col("a").cast("long").alias("step")).agg(F.count("*").alias("d")).unionByName(
         spans.groupBy((F.col("emit_step") + 1).cast("long").alias("step")).agg((-F.count("*")).alias("d"))
     ).groupBy("step").agg(F.sum("d").alias("d"))
-    return moves.select(F.sum("d").over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)).alias("n")).agg(F.max("n").alias("live"))
+    return moves.select(_so_far("d").alias("n")).agg(F.max("n").alias("live"))
 
 
 def zone_sizes(frame: DataFrame) -> DataFrame:
@@ -66,7 +72,12 @@ def zone_sizes(frame: DataFrame) -> DataFrame:
 
 def sort_work(frame: DataFrame) -> DataFrame:
     """by_zone, full: comparisons of sorting each zone, and of sorting everything at once."""
-    z = zone_sizes(frame).agg(F.coalesce(F.sum(F.col("n") * F.log2("n")), F.lit(0.0)).alias("w"), F.coalesce(F.sum("n"), F.lit(0)).alias("t"))
+    return sort_work_of(zone_sizes(frame))
+
+
+def sort_work_of(zones: DataFrame) -> DataFrame:
+    """``sort_work`` from the sizes n of the zones."""
+    z = zones.agg(F.coalesce(F.sum(F.col("n") * F.log2("n")), F.lit(0.0)).alias("w"), F.coalesce(F.sum("n"), F.lit(0)).alias("t"))
     full = F.when(F.col("t") > 0, F.col("t") * F.log2(F.greatest("t", F.lit(1)))).otherwise(0.0)
     return z.select(F.round("w").cast("long").alias("by_zone"), F.round(full).cast("long").alias("full"))
 
@@ -86,13 +97,62 @@ def order_error(frame: DataFrame) -> DataFrame:
     return frame.groupBy("zone").agg((F.max("score") - F.min("score")).alias("span")).agg(F.coalesce(F.max("span"), F.lit(0)).alias("worst"))
 
 
-def delivered_error(positions: DataFrame, position: str = "position") -> DataFrame:
-    """worst, inverted: largest rise of score after any delivered result, and the number of rising neighbours."""
-    w = Window.orderBy(position)
-    later = F.max("score").over(w.rowsBetween(1, Window.unboundedFollowing))
-    return positions.select((later - F.col("score")).alias("d"), (F.lead("score").over(w) > F.col("score")).alias("up")).agg(
-        F.coalesce(F.max(F.greatest("d", F.lit(0))), F.lit(0)).alias("worst"), F.count_if("up").alias("inverted")
-    )
+def delivered_error(delivered: DataFrame) -> DataFrame:
+    """worst, inverted: largest rise of score after any delivered result, and the number of rising neighbours inside a
+    part. ``delivered`` has step, part, row and score; parts are compared through their best scores only."""
+    part = Window.partitionBy("step", "part").orderBy("row")
+    later = F.max("score").over(part.rowsBetween(1, Window.unboundedFollowing))
+    inside = delivered.select("step", "part", "score", later.alias("later"), (F.lead("score").over(part) > F.col("score")).alias("up"))
+    tops = inside.groupBy("step", "part").agg(F.max("score").alias("top"))
+    # one row for each task that delivered
+    after = tops.withColumn("after", F.max("top").over(Window.orderBy("step", "part").rowsBetween(1, Window.unboundedFollowing))).drop("top")
+    rise = F.greatest(F.coalesce("later", "score"), F.coalesce("after", "score")) - F.col("score")
+    return inside.join(F.broadcast(after), ["step", "part"]).agg(F.coalesce(F.max(F.greatest(rise, F.lit(0))), F.lit(0)).alias("worst"), F.count_if("up").alias("inverted"))
+
+
+def silent_time(log: list[dict]) -> int | None:
+    """Milliseconds until the first results of a progress log."""
+    return next((entry["wall_ms"] for entry in log if entry["n"]), None)
+
+
+def results_by(log: list[dict], ms: int) -> int:
+    """Results that a progress log shows at a time."""
+    return max((entry["cum"] for entry in log if entry["wall_ms"] <= ms), default=0)
+
+
+def time_to_share(log: list[dict], percent: int) -> int | None:
+    """Milliseconds until that share of a log's results was out."""
+    total = log[-1]["cum"] if log else 0
+    return next((entry["wall_ms"] for entry in log if entry["cum"] * 100 >= total * percent), None)
+
+
+def summary(frame: DataFrame, plan: BandPlan, l: Scored, r: Scored) -> DataFrame:
+    """variant, measure, value (long): every counted measure of the blocking join and the four banded variants at once.
+
+    The frame is read once, into counts by zone and steps; those have no more rows than the plan has steps.
+    """
+    counts = frame.groupBy(F.col("zone").cast("long").alias("zone"), (F.col("band_l") + F.col("band_r")).cast("long").alias("b"), F.greatest("band_l", "band_r").cast("long").alias("i")).agg(F.count("*").alias("n"))
+    counts = counts.withColumn("emit", F.least("zone", F.lit(plan.lines - 1).cast("long")))
+    return _summary(cut(counts), rows_read(l, r, plan))
+
+
+def _summary(counts: DataFrame, read: DataFrame) -> DataFrame:
+    curve = counts.groupBy(F.col("emit").alias("step")).agg(F.sum("n").alias("n")).withColumn("cum", _so_far("n"))
+    first = time_to_fraction(curve).join(read, "step", "left")
+    zones = counts.groupBy("zone").agg(F.sum("n").alias("n"))
+    work = sort_work_of(zones)
+    rows = [work.select(F.lit("blk").alias("variant"), F.lit("comparisons").alias("measure"), F.col("full").alias("value")), zones.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("value")).select(F.lit("all").alias("variant"), F.lit("results").alias("measure"), "value")]
+    for variant, step in (("pi", "i"), ("pb", "b"), ("ri", "i"), ("rb", "b")):
+        named = lambda df, measure, value, variant=variant: df.select(F.lit(variant).alias("variant"), measure.alias("measure"), F.col(value).cast("long").alias("value"))
+        rows += [named(first, F.concat(F.lit("line_of_"), F.col("percent").cast("string")), "step"), named(first, F.concat(F.lit("rows_read_"), F.col("percent").cast("string")), "rows")]
+        moves = counts.groupBy(F.col(step).alias("step")).agg(F.sum("n").alias("d")).unionByName(counts.groupBy((F.col("emit") + 1).alias("step")).agg((-F.sum("n")).alias("d")))
+        held = moves.groupBy("step").agg(F.sum("d").alias("d")).select(_so_far("d").alias("held"))
+        rows.append(named(held.agg(F.coalesce(F.max("held"), F.lit(0)).alias("held")), F.lit("peak"), "held"))
+        rows.append(named(work, F.lit("comparisons"), "by_zone") if variant[0] == "p" else work.select(F.lit(variant).alias("variant"), F.lit("comparisons").alias("measure"), F.lit(0).cast("long").alias("value")))
+    out = rows[0]
+    for more in rows[1:]:
+        out = out.unionByName(more)
+    return out
 
 
 def early_yield(released: DataFrame) -> DataFrame:

@@ -2,12 +2,8 @@
 
 from __future__ import annotations
 
-import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from isoband.functions.geometry import SCALE
 from isoband.functions.scores import Monotone
 from isoband.operators.scored import Scored
 
@@ -20,21 +16,19 @@ def cell_order(score: Monotone, p_l: int, p_r: int) -> list[tuple[int, int, floa
 
 
 def frame(l: Scored, r: Scored, score: Monotone, p_l: int, p_r: int) -> DataFrame:
-    """Matches with score (double), band_l, band_r, produced_step (cell number) and emit_step.
+    """Matches with score (double), band_l, band_r, produced_step (cell number) and emit_step, as one plan.
 
-    The cell table has p_l * p_r rows, fixed by the plan, and is broadcast; the release step is a binary search in
-    the falling bounds, which no built-in function offers, so it runs as a vectorised function on Arrow batches.
+    Cell numbers are an address in a table of the plan's size and the release step a tree of comparisons, both
+    built-in expressions.
     """
-    cells = cell_order(score, p_l, p_r)
-    spark = l.df.sparkSession
-    table = spark.createDataFrame([(i, j, k) for k, (i, j, _) in enumerate(cells)], "band_l int, band_r int, produced_step int")
-    rising = -np.array([c[2] for c in cells])
-
-    @F.pandas_udf("int")
-    def safe(s: pd.Series) -> pd.Series:
-        return pd.Series(np.searchsorted(rising, -s.to_numpy(), side="left").astype(np.int32))
-
-    left, right = l.with_band(p_l, "band_l"), r.with_band(p_r, "band_r")
-    out = left.df.join(right.df, list(l.keys)).withColumn("score", score.column(F.col(l.pref) / SCALE, F.col(r.pref) / SCALE))
-    out = out.join(F.broadcast(table), ["band_l", "band_r"])
-    return out.withColumn("emit_step", F.greatest("produced_step", F.least(safe("score"), F.lit(len(cells) - 1))))
+    from pyspark.sql import functions as F
+
+    from isoband.functions.geometry import band
+    from isoband.plans.shapes import MonotoneShape
+
+    shape = MonotoneShape(score, p_l, p_r)
+    x, y = F.col(l.pref), F.col(r.pref)
+    out = l.df.join(r.df, list(l.keys)).withColumn("score", shape.score(x, y))
+    out = out.withColumns({"band_l": band(x, p_l), "band_r": band(y, p_r), "zone": shape.zone(x, y, F.col("score"))})
+    out = out.withColumn("produced_step", shape.step("both", F.col("band_l"), F.col("band_r")))
+    return out.withColumn("emit_step", F.greatest("produced_step", "zone")).drop("zone")

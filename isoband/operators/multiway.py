@@ -6,18 +6,18 @@ bands, the band of a child's score is the zone it was released in.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import Column, DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
-from isoband.functions.geometry import SCALE
-from isoband.functions.scores import Linear
-from isoband.operators import banded
+from isoband.functions.geometry import SCALE, band
 from isoband.operators.scored import Scored
 from isoband.plans.durable import cut
-from isoband.plans.engine import ProgressiveResult
-from isoband.plans.planner import BandPlan, line_groups
+from isoband.plans.engine import FIRST_ROWS, GROWTH, LEAST_ROWS, MOST_ROWS, TASK_ROWS, Batch, Delivery, address
+from isoband.plans.planner import BandPlan, groups_by_rows
 
 
 @dataclass
@@ -35,23 +35,23 @@ class Node:
         """``per_unit`` bands for each unit of weight."""
         return BandPlan(self.left.weight, self.right.weight, self.left.weight * per_unit, self.right.weight * per_unit)
 
-    def ensure(self, band: int, per_unit: int) -> DataFrame:
-        """Results of this node in its parent's bands 0..band: keys, the score as ``pref`` in units of 1 / weight, and band.
+    def ensure(self, last: int, per_unit: int) -> DataFrame:
+        """Results of this node in its parent's bands 0..last: keys, the score as ``pref`` in units of 1 / weight, and band.
 
         Zones are computed once and kept in the shared folder; asking for more adds the missing ones.
         """
         if self.leaf is not None:
             p = self.weight * per_unit
             df = self.leaf.df.withColumnRenamed(self.leaf.pref, "pref").withColumn("raw", F.col("pref") * self.weight)
-            df = df.withColumn("band", banded.band(F.col("pref"), p))
-            return df.where(F.col("band") <= band)
+            df = df.withColumn("band", band(F.col("pref"), p))
+            return df.where(F.col("band") <= last)
         done = max(self._made, default=-1)
-        if band > done:
-            self._made[band] = cut(self._zones(done + 1, band, per_unit))
+        if last > done:
+            self._made[last] = cut(self._zones(done + 1, last, per_unit))
         out = None
         for df in self._made.values():
             out = df if out is None else out.unionByName(df)
-        return out.where(F.col("band") <= band)
+        return out.where(F.col("band") <= last)
 
     def _zones(self, b0: int, b1: int, per_unit: int) -> DataFrame:
         plan = self.plan(per_unit)
@@ -73,13 +73,68 @@ def join(left: Node, right: Node) -> Node:
     return Node(left.weight + right.weight, left=left, right=right)
 
 
-def run(root: Node, per_unit: int, *, precise: bool = True, grouping: str = "geometric"):
-    """Batches (b0, b1, DataFrame with raw score and band) of the root in falling score; children are computed as far as needed."""
+@dataclass
+class TreeResult(Delivery):
+    """The results of a tree in falling score; children are computed as far as the root's lines need them."""
+
+    root: Node
+    per_unit: int
+    precise: bool
+    groups: list[tuple[int, int]]
+    weight: np.ndarray
+    log: list[dict] = field(default_factory=list)
+
+    @property
+    def spark(self) -> SparkSession:
+        return _leaves(self.root)[0].leaf.df.sparkSession
+
+    def batches(self) -> Iterator[Batch]:
+        total, bands = self.root.weight * SCALE, self.root.weight * self.per_unit
+        for step, (b0, b1) in enumerate(self.groups):
+            df = self.root._zones(b0, b1, self.per_unit).withColumnsRenamed({"band": "zone", "raw": "score"})
+            foreseen = float(self.weight[b0 : b1 + 1].sum())
+            parts = max(1, -(-int(foreseen) // TASK_ROWS), min(int(self.spark.conf.get("spark.sql.shuffle.partitions")), -(-int(foreseen) // LEAST_ROWS)))
+            place = (F.lit(total) - F.col("score")).cast("double") * bands / float(total)
+            keys = [c for c in df.columns if c not in ("score", "zone")]
+            df = df.repartitionById(parts, address(_Place(place), self.weight, b0, b1, parts, F.lit(0), F.lit(0)))
+            yield Batch(step, b0, b1, df.sortWithinPartitions(F.desc("score"), *keys) if self.precise else df.sortWithinPartitions("zone"))
+
+    def until(self, floor: int) -> Iterator[Row]:
+        """Results down to a raw score; zones below it are not computed."""
+        for row in self.rows():
+            if row["score"] < floor:
+                if self.precise:
+                    return
+                continue
+            yield row
+
+
+@dataclass
+class _Place:
+    value: Column
+
+    def place(self, x: Column, y: Column) -> Column:
+        return self.value
+
+
+def _leaves(node: Node) -> list[Node]:
+    return [node] if node.leaf is not None else _leaves(node.left) + _leaves(node.right)
+
+
+def run(root: Node, per_unit: int, *, precise: bool = True) -> TreeResult:
+    """The tree as a delivery. Batches are sized as if the leaves' preferences were independent; only sizes depend on that."""
+    weight, rows = np.ones(1), 0
+    for node in _leaves(root):
+        p = node.weight * per_unit
+        counted = node.leaf.df.groupBy(band(F.col(node.leaf.pref), p).alias("band")).agg(F.count("*").alias("n")).collect()  # one row per band
+        held = np.zeros(p)
+        for k, n in counted:
+            held[k] = n
+        weight, rows = np.convolve(weight, held / max(held.sum(), 1.0)), max(rows, int(held.sum()))
     bands = root.weight * per_unit
-    for b0, b1 in line_groups(bands, grouping):
-        df = root._zones(b0, b1, per_unit)
-        placed = banded.ordered(df.withColumnsRenamed({"band": "zone", "raw": "score"}), b0, b1, (), precise)
-        yield b0, b1, placed.withColumnsRenamed({"zone": "band", "score": "raw"})
+    weight = np.r_[weight, np.zeros(max(0, bands - len(weight)))][:bands] * rows
+    groups = groups_by_rows(weight, bands, max(FIRST_ROWS, rows / 100), GROWTH, MOST_ROWS)
+    return TreeResult(root, per_unit, precise, groups, weight)
 
 
 def frame(root: Node, per_unit: int) -> DataFrame:
@@ -95,4 +150,4 @@ def frame(root: Node, per_unit: int) -> DataFrame:
     return out.withColumn("band", F.least(z, F.lit(root.weight * per_unit - 1)).cast("int"))
 
 
-__all__ = ["BandPlan", "Linear", "Node", "ProgressiveResult", "frame", "join", "leaf", "run"]
+__all__ = ["BandPlan", "Node", "TreeResult", "frame", "join", "leaf", "run"]

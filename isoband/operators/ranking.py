@@ -16,8 +16,9 @@ from isoband.plans.durable import cut
 def running_count(df: DataFrame, order: list[Column], counted: Column, name: str) -> DataFrame:
     """``df`` with the number of counted rows at or before each row in ``order`` (ties broken by position)."""
     ranged = cut(df.withColumn("_c", counted.cast("long")).repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_pid", F.spark_partition_id()).withColumn("_at", F.monotonically_increasing_id()))
+    # one row for each partition
     sums = ranged.groupBy("_pid").agg(F.sum("_c").alias("_s"))
-    before = sums.alias("p").join(sums.alias("q"), F.col("q._pid") < F.col("p._pid"), "left").groupBy("p._pid").agg(F.coalesce(F.sum("q._s"), F.lit(0)).alias("_before"))
+    before = sums.select("_pid", F.coalesce(F.sum("_s").over(Window.orderBy("_pid").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
     inside = F.sum("_c").over(Window.partitionBy("_pid").orderBy("_at").rowsBetween(Window.unboundedPreceding, 0))
     out = ranged.withColumn("_in", inside).join(F.broadcast(before), "_pid")
     return out.withColumn(name, F.col("_before") + F.col("_in")).drop("_c", "_pid", "_at", "_in", "_before")

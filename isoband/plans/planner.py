@@ -102,11 +102,6 @@ def line_groups(lines: int, grouping: str = "geometric", size: int = 1) -> list[
     return out
 
 
-def floor_predicates(score: Linear, floor: int, l: Scored, r: Scored) -> tuple[Column, Column]:
-    """Per-side filters that any result of at least ``floor`` (fixed point) satisfies; they reach the scans."""
-    return F.col(l.pref) * score.a >= floor - score.b * SCALE, F.col(r.pref) * score.b >= floor - score.a * SCALE
-
-
 def selectivity(l: Scored, r: Scored) -> DataFrame:
     """n_l, n_r, n_results: sizes and the number of matches, from per-key counts."""
     counts = l.df.groupBy(*l.keys).agg(F.count("*").alias("_cl")).join(r.df.groupBy(*r.keys).agg(F.count("*").alias("_cr")), list(l.keys))
@@ -114,12 +109,12 @@ def selectivity(l: Scored, r: Scored) -> DataFrame:
     return l.df.agg(F.count("*").alias("n_l")).crossJoin(r.df.agg(F.count("*").alias("n_r"))).crossJoin(n)
 
 
-def sampled_estimates(l: Scored, r: Scored, score: Linear, rho: float, per_mille: int = 10) -> DataFrame:
+def sampled_estimates(l, r, score: Linear, rho: float, per_mille: int = 10) -> DataFrame:
     """First-region sizes n_l, n_r, n_o from a sample of keys (the same keys on both sides), scaled up."""
     pick = lambda s: s.df.where(F.pmod(F.xxhash64(*s.keys), F.lit(1000)) < per_mille)
     up = 1000.0 / per_mille
-    top_l, top_r = int((1 - rho / score.a) * SCALE), int((1 - rho / score.b) * SCALE)
-    sl, sr = pick(l).where(F.col(l.pref) > top_l), pick(r).where(F.col(r.pref) > top_r)
+    least = lambda weight: int((1 - rho / weight) * SCALE) if rho < weight else -1
+    sl, sr = pick(l).where(F.col(l.pref) > least(score.a)), pick(r).where(F.col(r.pref) > least(score.b))
     pairs = sl.groupBy(*l.keys).agg(F.count("*").alias("_cl")).join(sr.groupBy(*r.keys).agg(F.count("*").alias("_cr")), list(l.keys))
     return (
         sl.agg((F.count("*") * up).alias("n_l")).crossJoin(sr.agg((F.count("*") * up).alias("n_r")))
@@ -143,9 +138,71 @@ def calibrate(spark: SparkSession, sizes: tuple[int, ...] = (20_000, 80_000, 160
     return tuple(float(max(b, 1e-12)) for b in beta)
 
 
-def pick_strategy(n_l: int, n_r: int, n_results: int, plan: BandPlan, groups: int) -> str:
-    """``inputs`` if revisiting the input once per group of lines outweighs holding results back, else ``both``."""
-    return "inputs" if groups * (n_l + n_r) > 4 * n_results * max(1.0, math.log2(max(n_results, 2)) / 8) + 2 * (n_l + n_r) else "both"
+def groups_by_rows(weight: np.ndarray, lines: int, first: float, growth: float, most: float) -> list[tuple[int, int]]:
+    """Ranges of lines of about ``first`` foreseen results, then ``growth`` times as many each time, at most ``most``
+    unless a single line holds more. Lines without foreseen results join the range that follows them."""
+    out, start, held, target = [], 0, 0.0, first
+    zones = len(weight)
+    for k in range(lines):
+        held += float(weight[k]) if k < lines - 1 else float(weight[k:zones].sum())
+        if held >= target and k < lines - 1:
+            out.append((start, k))
+            start, held, target = k + 1, 0.0, min(target * growth, most)
+    out.append((start, lines - 1))
+    # a small remainder is not worth a batch of its own
+    if len(out) > 1 and held < out_least(out, weight) and held + float(weight[out[-2][0] : out[-2][1] + 1].sum()) <= most:
+        (a, _), (_, d) = out[-2], out.pop()
+        out[-1] = (a, d)
+    return out
+
+
+def out_least(groups: list[tuple[int, int]], weight: np.ndarray) -> float:
+    """A quarter of the foreseen results of the last whole group."""
+    a, b = groups[-2]
+    return float(weight[a : b + 1].sum()) / 4
+
+
+#: Left rows that the sample for foreseen results is to hold, about; all rows where there are fewer.
+SAMPLE_ROWS = 50_000
+
+
+def zone_weights(l, r, shape) -> np.ndarray:
+    """Foreseen results of each zone from a sample of keys, the same on both sides, scaled up. As many numbers as zones."""
+    n = max(l.rows, r.rows, 1)
+    per_mille = min(1000, max(1, -(-SAMPLE_ROWS * 1000 // n)))
+    some = lambda s: s.df if per_mille == 1000 else s.df.where(F.pmod(F.xxhash64(*s.keys), F.lit(1000)) < per_mille)
+    joined = some(l).join(some(r), list(l.keys)).groupBy(shape.zone(F.col(l.pref), F.col(r.pref)).alias("zone")).agg(F.count("*").alias("n"))
+    out = np.zeros(shape.zones)
+    for z, count in joined.collect():  # one row per zone of the plan
+        out[z] = count * 1000.0 / per_mille
+    return out
+
+
+_measured_costs: dict[str, tuple[float, float, float]] = {}
+
+
+def measured(l, r, score: Linear, *, beta=None, gamma: float | None = None, n_l: float | None = None, n_r: float | None = None, **rest) -> dict:
+    """Cost coefficients, sizes and selectivity for ``choose``: what is not given is timed once per application, counted or sampled."""
+    spark = l.spark
+    if beta is None:
+        app = spark.sparkContext.applicationId
+        beta = _measured_costs.get(app) or _measured_costs.setdefault(app, calibrate(spark))
+    n_l, n_r = n_l if n_l is not None else l.rows, n_r if n_r is not None else r.rows
+    if gamma is None:
+        sized = sampled_estimates(l, r, score, float(max(score.a, score.b)), per_mille=min(1000, max(1, -(-SAMPLE_ROWS * 1000 // max(n_l, n_r, 1))))).first()
+        gamma = sized["n_o"] / (n_l * n_r) if n_l and n_r else 0.0
+    return {"beta": beta, "gamma": gamma, "n_l": n_l, "n_r": n_r, **rest}
+
+
+def rows_moved(strategy: str, n_l: float, n_r: float, n_results: float, groups: int) -> float:
+    """Rows that a full run reads or keeps: ``both`` reads inputs again for each group of lines and keeps nothing back,
+    ``inputs`` reads each row as new and as old, and writes and reads every result on its way through a buffer."""
+    return groups * (n_l + n_r) if strategy == "both" else 2 * (n_l + n_r) + 2 * n_results
+
+
+def pick_strategy(n_l: float, n_r: float, n_results: float, groups: int) -> str:
+    """The strategy that moves fewer rows: ``inputs`` where input outweighs results, ``both`` where results do."""
+    return min(("both", "inputs"), key=lambda s: rows_moved(s, n_l, n_r, n_results, groups))
 
 
 def skewed_keys(s: Scored, share: float = 0.01) -> DataFrame:
@@ -154,10 +211,5 @@ def skewed_keys(s: Scored, share: float = 0.01) -> DataFrame:
     return s.df.groupBy(*s.keys).agg(F.count("*").alias("n")).crossJoin(F.broadcast(total)).where(F.col("n") > share * F.col("_all")).drop("_all")
 
 
-def equi_depth_edges(s: Scored, p: int) -> list[int]:
-    """Approximate equal-row edges of the preference, to check how far bands are from equal size."""
-    return [int(v) for v in s.df.approxQuantile(s.pref, [k / p for k in range(1, p)], 0.001)]
-
-
 def band_histogram(s: Scored, p: int) -> DataFrame:
     return s.df.groupBy(band(F.col(s.pref), p).alias("band")).agg(F.count("*").alias("n"))

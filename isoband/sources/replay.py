@@ -18,33 +18,42 @@ def write(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "overwrite
 
 
 class Step(InputPartition):
-    def __init__(self, files: list[str]) -> None:
-        self.files = files
+    def __init__(self, uri: str, files: list[str]) -> None:
+        self.uri, self.files = uri, files
+
+
+def _opened(uri: str):
+    """The file system and path of a URI, as any task can open it."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(uri)
 
 
 class StepReader(DataSourceReader):
     """One partition per stored step, in order of step."""
 
-    def __init__(self, path: str, columns: list[str]) -> None:
-        self.path, self.columns = path, columns
+    def __init__(self, uri: str, columns: list[str]) -> None:
+        self.uri, self.columns = uri, columns
 
     def partitions(self):
-        import os
+        from pyarrow.fs import FileSelector
 
-        steps = sorted((int(d.split("=")[1]), d) for d in os.listdir(self.path) if d.startswith("step="))
-        return [Step([os.path.join(self.path, d, f) for f in sorted(os.listdir(os.path.join(self.path, d))) if f.endswith(".parquet")]) for _, d in steps]
+        store, root = _opened(self.uri)
+        steps = sorted((int(d.base_name.split("=")[1]), d.path) for d in store.get_file_info(FileSelector(root)) if d.base_name.startswith("step="))
+        return [Step(self.uri, sorted(f.path for f in store.get_file_info(FileSelector(path)) if f.path.endswith(".parquet"))) for _, path in steps]
 
     def read(self, partition):
         import pyarrow.parquet as pq
 
+        store, _ = _opened(partition.uri)
         for name in partition.files:
-            yield from pq.ParquetFile(name).iter_batches(columns=self.columns)
+            yield from pq.ParquetFile(store.open_input_file(name)).iter_batches(columns=self.columns)
 
 
 class IsobandSource(DataSource):
     """spark.read.format('isoband').schema(...).load(path): rows of a folder written by ``to_table``, step by step.
 
-    For folders that every executor can open as local files; others are read with ``read`` and ordered by step.
+    For stores that both Spark and Arrow open by URI; others are read with ``read`` and ordered by step.
     """
 
     @classmethod
@@ -55,7 +64,9 @@ class IsobandSource(DataSource):
         raise ValueError("give the schema of the stored rows")
 
     def reader(self, schema):
-        return StepReader(self.options["path"].removeprefix("file://").removeprefix("file:"), [f.name for f in schema.fields])
+        path = self.options["path"]
+        uri = "file://" + path.removeprefix("file:") if path.startswith("file:/") and not path.startswith("file://") else path
+        return StepReader(uri, [f.name for f in schema.fields])
 
 
 def register(spark: SparkSession) -> None:

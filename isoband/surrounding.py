@@ -65,10 +65,6 @@ def cube_events(spark, d):
     return table(spark, d, "events").withColumn("m", F.month("ts")).cube("event_type", "m").agg(F.count("*").alias("n")).select("event_type", F.coalesce("m", F.lit(0)).alias("m"), "n")
 
 
-def pivot_events(spark, d):
-    return table(spark, d, "events").where("user_id < 200").groupBy("user_id").pivot("event_type", ["click", "purchase", "view"]).agg(F.count("event_id")).select("user_id", *[F.coalesce(F.col(c), F.lit(0)).alias(f"n_{c}") for c in ("click", "purchase", "view")])
-
-
 def pivot_event_types(spark, d):
     """Events of every user by every type; the types are named so that the columns do not depend on the rows."""
     wide = table(spark, d, "events").groupBy("user_id").pivot("event_type", EVENT_TYPES).agg(F.count("event_id"))
@@ -93,9 +89,10 @@ def range_prices(spark, d):
 
 
 def theta_nations(spark, d):
-    s = table(spark, d, "supplier").select("s_suppkey", "s_acctbal").where("s_suppkey < 20")
-    c = table(spark, d, "customer").select("c_custkey", "c_acctbal").where("c_custkey < 200")
-    return s.join(c, F.col("s_acctbal") < F.col("c_acctbal")).groupBy("s_suppkey").agg(F.count("*").alias("n"))
+    """Nations whose suppliers hold more than those of another nation: 25 rows a side at any size, a nested-loop join."""
+    held = table(spark, d, "supplier").groupBy("s_nationkey").agg(F.sum(F.round(F.col("s_acctbal") * 100).cast("long")).alias("cents"))
+    a, b = held.alias("a"), F.broadcast(held).alias("b")
+    return a.join(b, F.col("a.cents") > F.col("b.cents")).groupBy(F.col("a.s_nationkey").alias("s_nationkey")).agg(F.count("*").alias("n"))
 
 
 def theta_suppliers(spark, d):
@@ -175,6 +172,71 @@ def sql_text(spark, d):
     return spark.sql(SQL_TEXT.format(p="isoband_"))
 
 
+def approximations(spark, d):
+    """Whether each approximate aggregate lies within its stated error of the exact one, over all orders."""
+    o = table(spark, d, "orders")
+    got = o.agg(
+        F.approx_count_distinct("o_custkey", 0.02).cast("double").alias("distinct"), F.hll_sketch_estimate(F.hll_sketch_agg("o_custkey", 14)).cast("double").alias("sketch"),
+        F.percentile_approx("o_totalprice", 0.9, 10_000).alias("percentile"), F.count_distinct("o_custkey").cast("double").alias("n"), F.percentile("o_totalprice", F.lit(0.9)).alias("p90"),
+    )
+    near = lambda a, b, share: (F.abs(F.col(a) - F.col(b)) <= F.col(b) * share + 1)
+    rows = F.array(*[F.struct(F.lit(name).alias("name"), ok.alias("within")) for name, ok in (("distinct", near("distinct", "n", 0.1)), ("sketch", near("sketch", "n", 0.05)), ("percentile", near("percentile", "p90", 0.01)))])
+    return got.select(F.inline(rows))
+
+
+def map_functions(spark, d):
+    """Events of each user as a map from type to count, and what maps can say: entries, values, keys above one."""
+    counts = table(spark, d, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    m = counts.groupBy("user_id").agg(F.map_from_entries(F.sort_array(F.collect_list(F.struct("event_type", "n")))).alias("m"))
+    return m.select(
+        "user_id", F.size("m").cast("long").alias("kinds"), F.aggregate(F.map_values("m"), F.lit(0).cast("long"), lambda s, v: s + v).alias("n"),
+        F.array_join(F.map_keys(F.map_filter("m", lambda k, v: v > 1)), ",").alias("repeated"), F.coalesce(F.try_element_at("m", F.lit("click")), F.lit(0)).alias("clicks"),
+    )
+
+
+def offset_page(spark, d):
+    """The third page of ten orders, dearest first."""
+    return table(spark, d, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(20).limit(10).select("o_orderkey")
+
+
+def spread_by_udaf(spark, d):
+    """A grouped aggregate in pandas: the middle half of the balances of each segment, in cents."""
+    import pandas as pd
+
+    @F.pandas_udf("long")
+    def middle(v: pd.Series) -> int:
+        return int(round(100 * float(v.quantile(0.75) - v.quantile(0.25))))
+
+    return table(spark, d, "customer").groupBy("c_mktsegment").agg(middle("c_acctbal").alias("cents"))
+
+
+def _streamed(operator, mode: str):
+    """A query that runs ``operator`` on all events as a stream, to its end."""
+
+    def run(spark, d):
+        from isoband.plans.durable import fresh_path
+        from isoband.streaming import events as E
+
+        path = f"{d.rstrip('/')}/events.parquet"
+        base = fresh_path(spark, "events")
+        E.run_to(operator(E, E.stream_of(spark, path, table(spark, d, "events").schema), spark, d), f"{base}/out", f"{base}/state", mode)
+        return spark.read.parquet(f"{base}/out").drop("batch")
+
+    return run
+
+
+def _seconds(df):
+    return df.withColumns({c: F.unix_seconds(F.col(c).cast("timestamp")) for c in ("start", "end")}).drop("total")
+
+
+stream_windows = _streamed(lambda E, s, spark, d: _seconds(E.windowed(s, "ts", "1 hour", by=("event_type",))), "complete")
+stream_sliding = _streamed(lambda E, s, spark, d: _seconds(E.windowed(s, "ts", "2 hours", "1 hour")), "complete")
+stream_sessions = _streamed(lambda E, s, spark, d: _seconds(E.sessions(s, "ts", "6 hours", "user_id")), "complete")
+stream_dedup = _streamed(lambda E, s, spark, d: E.once_within(s, "ts", ["user_id", "event_type"], "20000 days").select("user_id", "event_type"), "append")
+stream_static = _streamed(lambda E, s, spark, d: E.enriched(s.select("event_id", "user_id"), table(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), ["user_id"]).select("event_id", F.coalesce("c_mktsegment", F.lit("none")).alias("segment")), "append")
+stream_state = _streamed(lambda E, s, spark, d: E.best_so_far(s.select("user_id", "value"), "user_id", "value").select("user_id", "n", F.round(F.col("best") * 100).cast("long").alias("best")), "update")
+
+
 SQL_TEXT = """WITH big AS (SELECT o_custkey, count(*) AS n FROM {p}orders WHERE o_totalprice > (SELECT avg(o_totalprice) FROM {p}orders) GROUP BY o_custkey)
 SELECT n_name, CAST(sum(n) AS BIGINT) AS big_orders FROM big JOIN {p}customer ON o_custkey = c_custkey JOIN {p}nation ON c_nationkey = n_nationkey GROUP BY n_name"""
 
@@ -190,12 +252,11 @@ def entries() -> dict[str, Entry]:
         "json_pref_events": (json_preference, f"SELECT key, count(*) AS n, sum(x)::BIGINT AS total FROM ({scored_sql('events', {'key': 'user_id'}, 'CAST(props ->> ' + chr(39) + '$.k' + chr(39) + ' AS DOUBLE)')}) GROUP BY key"),
         "rollup_zones": (rollup_zones, f"WITH {w3}, f AS (SELECT least(((1000000000 - x) * 20) // 1000000000, 19)::INTEGER AS band_l, least(((1000000000 - y) * 20) // 1000000000, 19)::INTEGER AS band_r FROM l JOIN r USING (key)) SELECT coalesce(bl, -1) AS band_l, coalesce(br, -1) AS band_r, gid, n FROM (SELECT band_l AS bl, band_r AS br, grouping_id(band_l, band_r)::BIGINT AS gid, count(*) AS n FROM f GROUP BY ROLLUP (band_l, band_r))"),
         "cube_events": (cube_events, "SELECT event_type, coalesce(mm, 0) AS m, n FROM (SELECT event_type, mm, count(*) AS n FROM (SELECT event_type, month(ts)::INTEGER AS mm FROM events) GROUP BY CUBE (event_type, mm))"),
-        "pivot_events": (pivot_events, "SELECT user_id, count(*) FILTER (event_type = 'click') AS n_click, count(*) FILTER (event_type = 'purchase') AS n_purchase, count(*) FILTER (event_type = 'view') AS n_view FROM events WHERE user_id < 200 GROUP BY user_id"),
         "pivot_event_types": (pivot_event_types, f"SELECT user_id, {', '.join(f'count(*) FILTER (event_type = {chr(39)}{c}{chr(39)}) AS n_{c}' for c in EVENT_TYPES)} FROM events GROUP BY user_id"),
         "unpivot_parts": (unpivot_parts, "SELECT p_partkey, 'size' AS name, p_size::BIGINT AS value FROM part UNION ALL SELECT p_partkey, 'price', round(p_retailprice)::BIGINT FROM part"),
         "asof_events": (as_of_events, "WITH v AS (SELECT user_id, ts, max(event_id) AS view_id FROM events WHERE event_type = 'view' GROUP BY user_id, ts) SELECT c.event_id, coalesce(v.view_id, -1) AS view_id FROM (SELECT * FROM events WHERE event_type = 'click') c ASOF LEFT JOIN v ON c.user_id = v.user_id AND c.ts >= v.ts"),
         "range_prices": (range_prices, "SELECT tier::INTEGER AS tier, count(*) AS n FROM (SELECT floor(o_totalprice / 50000) AS tier FROM orders) WHERE tier BETWEEN 0 AND 11 GROUP BY tier"),
-        "theta_nations": (theta_nations, "SELECT s_suppkey, count(*) AS n FROM supplier JOIN customer ON s_acctbal < c_acctbal WHERE s_suppkey < 20 AND c_custkey < 200 GROUP BY s_suppkey"),
+        "theta_nations": (theta_nations, "WITH h AS (SELECT s_nationkey, sum(round(s_acctbal * 100)::BIGINT) AS cents FROM supplier GROUP BY s_nationkey) SELECT a.s_nationkey, count(*) AS n FROM h a JOIN h b ON a.cents > b.cents GROUP BY a.s_nationkey"),
         "theta_suppliers": (theta_suppliers, "SELECT s_suppkey, count(*) AS n FROM supplier JOIN customer ON s_acctbal < c_acctbal GROUP BY s_suppkey"),
         "interval_zones": (interval_zones, f"WITH {w3}, f AS (SELECT least(((2000000000 - (x + y)) * 20) // 1000000000, 39)::INTEGER AS zone, greatest(least(((1000000000 - x) * 20) // 1000000000, 19), least(((1000000000 - y) * 20) // 1000000000, 19))::INTEGER AS p FROM l JOIN r USING (key)), s AS (SELECT zone, min(p) AS a, max(least(zone, 38)) AS z FROM f GROUP BY zone) SELECT step::INTEGER AS step, count(*) AS live FROM (SELECT unnest(range(39)) AS step) JOIN s ON step BETWEEN a AND z GROUP BY step"),
         "self_pairs": (self_pairs, "SELECT a.user_id, count(*) AS pairs FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id WHERE a.event_type = 'purchase' AND b.event_type = 'purchase' GROUP BY a.user_id"),
@@ -210,4 +271,14 @@ UNION ALL SELECT 'except_all', count(*) FROM (SELECT k FROM a EXCEPT ALL SELECT
         "udtf_cells": (cell_table, "SELECT (i + j)::INTEGER AS line, count(*) AS n FROM (SELECT unnest(range(20)) AS i), (SELECT unnest(range(10)) AS j) GROUP BY line"),
         "hour_windows": (hour_windows, "SELECT epoch(date_trunc('hour', ts))::BIGINT AS start, event_type, count(*) AS n FROM events GROUP BY ALL"),
         "sql_text": (sql_text, SQL_TEXT.format(p="")),
+        "approximate_aggregates": (approximations, "SELECT unnest(['distinct', 'sketch', 'percentile']) AS name, true AS within"),
+        "map_functions": (map_functions, "WITH c AS (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) SELECT user_id, count(*) AS kinds, sum(n)::BIGINT AS n, coalesce(string_agg(event_type, ',' ORDER BY event_type) FILTER (n > 1), '') AS repeated, coalesce(max(n) FILTER (event_type = 'click'), 0)::BIGINT AS clicks FROM c GROUP BY user_id"),
+        "offset_page": (offset_page, "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 20"),
+        "udaf_spread": (spread_by_udaf, "SELECT c_mktsegment, round(100 * (quantile_cont(c_acctbal, 0.75) - quantile_cont(c_acctbal, 0.25)))::BIGINT AS cents FROM customer GROUP BY c_mktsegment"),
+        "stream_windows": (stream_windows, "SELECT epoch(date_trunc('hour', ts))::BIGINT AS start, epoch(date_trunc('hour', ts))::BIGINT + 3600 AS \"end\", event_type, count(*) AS n FROM events GROUP BY ALL"),
+        "stream_sliding": (stream_sliding, "SELECT s AS start, s + 7200 AS \"end\", count(*) AS n FROM (SELECT epoch(date_trunc('hour', ts))::BIGINT - 3600 * unnest([0, 1]) AS s FROM events) GROUP BY s"),
+        "stream_sessions": (stream_sessions, "WITH o AS (SELECT user_id, epoch_us(ts) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER w >= 21600000000 THEN 1 ELSE 0 END AS cut FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), g AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY t) AS k FROM o) SELECT user_id, (min(t) // 1000000)::BIGINT AS start, ((max(t) + 21600000000) // 1000000)::BIGINT AS \"end\", count(*) AS n FROM g GROUP BY user_id, k"),
+        "stream_dedup": (stream_dedup, "SELECT DISTINCT user_id, event_type FROM events"),
+        "stream_static": (stream_static, "SELECT event_id, coalesce(c_mktsegment, 'none') AS segment FROM events LEFT JOIN customer ON user_id = c_custkey"),
+        "stream_state": (stream_state, "SELECT user_id, count(*) AS n, round(max(value) * 100)::BIGINT AS best FROM events GROUP BY user_id"),
     }

@@ -14,7 +14,6 @@ STEP = 7919
 WEIGHTS = ((1, 1), (10, 1))
 SERIES = ("e1", "e2", "e3")
 MULTIPLES = (1, 4, 16, 64)
-VARIANTS = ("blk", "trj", "pi", "pb", "ri", "rb")
 #: Bands per unit of weight in the published setting: 200 / 200 for (1, 1), 2000 / 200 for (10, 1).
 PER_UNIT = 200
 EPSILON = 0.01
@@ -101,6 +100,12 @@ def series_sql(name: str, m: int) -> str:
     return f"ls AS (SELECT {lk} AS key, xx AS x FROM ({lc})), rs AS (SELECT {rk} AS key, yy AS y FROM ({rc}))"
 
 
+def tail(weights: tuple[int, int]) -> str:
+    return "" if weights == (1, 1) else f"_a{weights[0]}"
+
+
 def grid() -> list[tuple[str, int, tuple[int, int], str]]:
-    """The full evaluation grid: series, multiple, weights, variant."""
-    return [(s, m, w, v) for s in SERIES for m in MULTIPLES for w in WEIGHTS for v in VARIANTS]
+    """The evaluation grid: series, multiple, weights and what is run on it: ``all`` results by zone, ``counts`` of the
+    blocking join and the four banded variants, and the threshold join. At m = 1 the three series are one."""
+    cells = [(s, m, w) for s in SERIES for m in MULTIPLES for w in WEIGHTS if m > 1 or s == "e1"]
+    return [(*c, method) for c in cells for method in ("all", "counts", "trj")]
