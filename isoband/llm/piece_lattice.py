@@ -215,9 +215,7 @@ class Lattice:
         ids = list(chain.from_iterable(pieces))
         if n == 1:
             return total, ids, []
-        losses = np.array(losses)
-        order = np.argsort(losses, kind="stable")[: n - 1] if len(losses) <= 4 * n else self._smallest(losses, n - 1)
-        open_ = [int(k) for k in order if math.isfinite(losses[k])]
+        open_ = self._smallest(losses, n - 1)
         options = {}
         for k in open_:  # the chosen path stays first among equals
             others = [x for x in self.nbest(units[k], n + 1) if x[1] != chosen[k][0]]
@@ -240,9 +238,16 @@ class Lattice:
         return [(score, ids), *((s, swapped(ids, swaps)) for s, swaps in others)]
 
     @staticmethod
-    def _smallest(losses: np.ndarray, m: int) -> np.ndarray:
-        near = np.argpartition(losses, m)[: m + 1]
-        return near[np.argsort(losses[near], kind="stable")][:m]
+    def _smallest(losses: tuple[float, ...], m: int) -> list[int]:
+        """Places of the ``m`` smallest finite losses, the first of equal ones first."""
+        rest, out = list(losses), []
+        for _ in range(min(m, len(rest))):
+            least = min(rest)
+            if least == math.inf:
+                break
+            out.append(rest.index(least))
+            rest[out[-1]] = math.inf
+        return out
 
     def decode(self, ids: list[int]) -> str:
         """The text whose encoding (any segmentation) is ``ids``."""
