@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from isoband.functions.geometry import SCALE, band
 from isoband.operators.ranking import running_count
 from isoband.operators.scored import Scored
-from isoband.plans.durable import cut
+from isoband.plans.durable import checked, cut
 from isoband.plans.planner import BandPlan
 
 
@@ -107,7 +107,7 @@ def delivered_error(delivered: DataFrame) -> DataFrame:
     # one row for each task that delivered
     after = tops.withColumn("after", F.max("top").over(Window.orderBy("step", "part").rowsBetween(1, Window.unboundedFollowing))).drop("top")
     rise = F.greatest(F.coalesce("later", "score"), F.coalesce("after", "score")) - F.col("score")
-    return inside.join(F.broadcast(after), ["step", "part"]).agg(F.coalesce(F.max(F.greatest(rise, F.lit(0))), F.lit(0)).alias("worst"), F.count_if("up").alias("inverted"))
+    return inside.join(checked(after), ["step", "part"]).agg(F.coalesce(F.max(F.greatest(rise, F.lit(0))), F.lit(0)).alias("worst"), F.count_if("up").alias("inverted"))
 
 
 def silent_time(log: list[dict]) -> int | None:

@@ -6,6 +6,10 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: Tables are broadcast only up to this many counted rows.
+BROADCAST_ROWS = 1_000_000
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -25,3 +29,9 @@ def cut(df: DataFrame) -> DataFrame:
 
 def fresh_path(spark: SparkSession, what: str) -> str:
     return f"{shared_folder(spark)}/{what}-{uuid.uuid4().hex}"
+
+
+def checked(df: DataFrame) -> DataFrame:
+    """``df`` stored, and marked for broadcast if it holds no more than BROADCAST_ROWS rows."""
+    df = cut(df)
+    return F.broadcast(df) if df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df

@@ -22,9 +22,10 @@ from pyspark.sql import functions as F
 
 from isoband.functions.geometry import SCALE, band
 from isoband.functions.scores import Linear, Max, Min, Monotone
+from isoband.operators import banded
 from isoband.operators.scored import Scored
 from isoband.plans import layout, planner
-from isoband.plans.durable import fresh_path
+from isoband.plans.durable import checked, cut, fresh_path
 from isoband.plans.shapes import LinearShape, MinShape, MonotoneShape, OneSidedShape, band_range
 
 STRATEGIES = ("both", "inputs")
@@ -32,6 +33,8 @@ STRATEGIES = ("both", "inputs")
 FIRST_ROWS, GROWTH, MOST_ROWS = 1_000, 12, 100_000_000
 #: Results that one task sorts, and the least that a task of its own is worth.
 TASK_ROWS, LEAST_ROWS = 500_000, 10_000
+#: Tasks that the rows of a heavy key are dealt to, and the share of a side that makes a key heavy.
+SALTS, HEAVY_SHARE = 16, 0.01
 
 
 @dataclass
@@ -117,7 +120,7 @@ def with_position(delivered: DataFrame) -> DataFrame:
     parts = delivered.groupBy("step", "part").agg(F.count("*").alias("_n"))
     before = parts.withColumn("_before", F.sum("_n").over(Window.orderBy("step", "part").rowsBetween(Window.unboundedPreceding, -1))).select("step", "part", F.coalesce("_before", F.lit(0)).alias("_before"))
     # one row for each task that delivered
-    return delivered.join(F.broadcast(before), ["step", "part"]).withColumn("position", F.col("_before") + F.col("row") + 1).drop("_before")
+    return delivered.join(checked(before), ["step", "part"]).withColumn("position", F.col("_before") + F.col("row") + 1).drop("_before")
 
 
 def address(shape, weight: np.ndarray, z0: int, z1: int, parts: int, x: Column, y: Column) -> Column:
@@ -149,6 +152,7 @@ class ProgressiveResult(Delivery):
     local_join: str | None = None
     log: list[dict] = field(default_factory=list)
     floor: int | float | None = None
+    heavy: DataFrame | None = None
 
     @property
     def spark(self) -> SparkSession:
@@ -162,10 +166,12 @@ class ProgressiveResult(Delivery):
         return k0, k1 if k1 < self.shape.lines - 1 else self.shape.zones - 1
 
     def _joined(self, l: Scored, r: Scored) -> DataFrame:
+        if self.heavy is not None:
+            l, r = banded.salted(l, r, self.heavy, SALTS)
         right = r.df.hint(self.local_join) if self.local_join else r.df
         x, y = F.col(l.pref), F.col(r.pref)
         p_l, p_r = self.shape.bands
-        out = l.df.join(right, list(l.keys)).withColumn("score", self.shape.score(x, y))
+        out = l.df.join(right, list(l.keys)).drop("salt").withColumn("score", self.shape.score(x, y))
         zone = self.shape.zone(x, y, F.col("score")) if self.shape.name == "monotone" else self.shape.zone(x, y)
         return out.withColumns({"band_l": band(x, p_l), "band_r": band(y, p_r), "zone": zone})
 
@@ -301,7 +307,7 @@ def shape_of(score, l, r, *, epsilon, t_first, p, planning) -> object:
 
 def progressive_join(
     l, r, score, *, strategy: str = "both", epsilon: float | None = None, t_first: float | None = None, p=None, grouping: str = "rows", group_size: int = 1,
-    local_join: str | None = None, stored: str = "stored", **planning,
+    local_join: str | None = None, stored: str = "stored", salt: bool = False, **planning,
 ) -> Delivery:
     """Join two sides (scored relations, or stored ones) so that results come best first.
 
@@ -309,6 +315,7 @@ def progressive_join(
     rewritten, a zero weight reads the other side whole, Min and Monotone have lines of their own; Max falls back to
     the blocking join with a warning. ``t_first`` seconds to the first response: costs are measured and sizes
     sampled unless given. ``strategy='auto'`` moves the fewer rows. ``stored='adhoc'`` reads the relations as they are.
+    ``salt`` deals the left rows of keys that hold more than HEAVY_SHARE of them to SALTS tasks; their right rows go to all.
     """
     l, r = _sided(l, stored), _sided(r, stored)
     if isinstance(score, Max):
@@ -331,7 +338,9 @@ def progressive_join(
         strategy = planner.pick_strategy(l.rows, r.rows, float(weight.sum()), len(groups))
     if shape.name in ("monotone", "one-sided"):
         strategy = "both"
-    return ProgressiveResult(l, r, shape, strategy, epsilon is None, groups, weight, offset, local_join)
+    # at most 1 / HEAVY_SHARE keys
+    heavy = cut(planner.skewed_keys(l, HEAVY_SHARE)) if salt else None
+    return ProgressiveResult(l, r, shape, strategy, epsilon is None, groups, weight, offset, local_join, heavy=heavy)
 
 
 def as_fraction(score: int) -> float:

@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from fractions import Fraction
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isoband.functions.geometry import SCALE, band, n_lines
@@ -205,7 +205,7 @@ def pick_strategy(n_l: float, n_r: float, n_results: float, groups: int) -> str:
     return min(("both", "inputs"), key=lambda s: rows_moved(s, n_l, n_r, n_results, groups))
 
 
-def skewed_keys(s: Scored, share: float = 0.01) -> DataFrame:
+def skewed_keys(s, share: float = 0.01) -> DataFrame:
     """Keys that hold more than ``share`` of a side: candidates for salting."""
     total = s.df.agg(F.count("*").alias("_all"))
     return s.df.groupBy(*s.keys).agg(F.count("*").alias("n")).crossJoin(F.broadcast(total)).where(F.col("n") > share * F.col("_all")).drop("_all")

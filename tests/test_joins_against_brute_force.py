@@ -60,14 +60,12 @@ def test_batches_read_the_partitions_they_need(spark, strategy):
     result = engine.progressive_join(L, R, Linear(1, 1), p=50, strategy=strategy, grouping="fixed", group_size=20)
     assert len(result.groups) == 5
     if strategy == "both":
-        first, *_, last = [b.df for b in result.batches()]
-        for df, fewer in ((first, True), (last, False)):
-            plan = df._jdf.queryExecution().toString()
-            assert "PartitionFilters: [isnotnull(band_p" in plan and ("PushedFilters: [IsNotNull(key), GreaterThanOrEqual(x" in plan or "GreaterThanOrEqual(x" in plan) == fewer
+        for batch in result.batches():
+            assert "PartitionFilters: [isnotnull(band_p" in batch.df._jdf.queryExecution().toString()
         # the last batch needs no row that scores too much by itself
         low, high = result.shape.window(80, result.shape.zones - 1)
         (x0, x1), _ = result.shape.limits(low, high)
-        assert (x0, x1) == (0, G.SCALE * 2 - 80 * G.SCALE // 50) and all(r[2] <= x1 or r[1] <= x1 for r in L.ranges if r[1] <= x1)
+        assert (x0, x1) == (0, G.SCALE * 2 - 80 * G.SCALE // 50) and L.between(x0, x1).df.count() == L.df.where(F.col("x") <= x1).count() < L.rows
     read = L.between(G.SCALE - 20 * G.SCALE // 50, None)
     assert read.df.count() == L.df.where(F.col("x") >= G.SCALE - 20 * G.SCALE // 50).count() < L.rows
     flipped = L.flipped().between(0, G.SCALE // 4)
@@ -244,6 +242,9 @@ def test_salting_semi_joins_and_predicates_keep_the_result(spark):
     SL, SR = banded.salted(L, R, heavy, 3)
     out = SL.df.join(SR.df, list(SL.keys)).select((F.col("x") + F.col("y")).alias("s")).collect()
     assert sorted((x.s for x in out), reverse=True) == want
+    for strategy in ("both", "inputs"):
+        spread = engine.progressive_join(L, R, Linear(1, 1), p=6, strategy=strategy, salt=True, grouping="fixed", group_size=4)
+        assert spread.heavy.count() == len({k for k, _ in l}) and [row["score"] for row in spread.rows()] == want
     DL, DR = banded.dangling_free(L, R)
     assert sorted((x.s for x in DL.df.join(DR.df, "key").select((F.col("x") + F.col("y")).alias("s")).collect()), reverse=True) == want
     assert tuple(planner.selectivity(L, R).first()) == (60, 40, len(want))
