@@ -57,7 +57,7 @@ def test_late_rows_are_never_lost_unseen(spark, tmp_path, late):
     want = write(spark, base)
     assert start(spark, base, late).count() == len(want)
     # a row of the best band after all bands were closed
-    spark.read.parquet(f"{base}/l").where("mark = -1").limit(1).select("key", F.lit(S).alias("x"), F.lit(0).alias("band"), "mark", "band_ts").write.mode("append").parquet(f"{base}/l")
+    spark.read.parquet(f"{base}/l").where("mark = -1").limit(1).select("key", F.lit(S).cast("long").alias("x"), F.lit(0).alias("band"), "mark", "band_ts").write.mode("append").parquet(f"{base}/l")
     out = start(spark, base, late)
     more = {"emit_unordered": lambda: out.where("late").count(), "side_output": lambda: spark.read.parquet(f"{base}/late").count(), "reject": lambda: spark.read.parquet(f"{base}/rejected").agg(F.sum("n")).first()[0]}[late]()
     assert more > 0 and out.where("NOT late").count() == len(want)
