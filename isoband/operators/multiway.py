@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from isoband.functions.geometry import SCALE, band
 from isoband.operators.scored import Scored
 from isoband.plans.durable import cut
-from isoband.plans.engine import FIRST_ROWS, GROWTH, LEAST_ROWS, MOST_ROWS, TASK_ROWS, Batch, Delivery, address
+from isoband.plans.engine import FIRST_ROWS, FIRST_SHARE, GROWTH, LEAST_ROWS, MOST_ROWS, TASK_ROWS, Batch, Delivery, address
 from isoband.plans.planner import BandPlan, groups_by_rows
 
 
@@ -133,7 +133,7 @@ def run(root: Node, per_unit: int, *, precise: bool = True) -> TreeResult:
         weight, rows = np.convolve(weight, held / max(held.sum(), 1.0)), max(rows, int(held.sum()))
     bands = root.weight * per_unit
     weight = np.r_[weight, np.zeros(max(0, bands - len(weight)))][:bands] * rows
-    groups = groups_by_rows(weight, bands, max(FIRST_ROWS, rows / 100), GROWTH, MOST_ROWS)
+    groups = groups_by_rows(weight, bands, max(FIRST_ROWS, rows * FIRST_SHARE), GROWTH, MOST_ROWS)
     return TreeResult(root, per_unit, precise, groups, weight)
 
 

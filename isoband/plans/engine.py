@@ -29,8 +29,8 @@ from isoband.plans.durable import checked, cut, fresh_path
 from isoband.plans.shapes import LinearShape, MinShape, MonotoneShape, OneSidedShape, band_range
 
 STRATEGIES = ("both", "inputs")
-#: Results of the first batch (or one in a hundred, if that is more, up to a million), and the most of any batch.
-FIRST_ROWS, GROWTH, MOST_ROWS = 1_000, 12, 100_000_000
+#: Results of the first batch (or one in sixty, if that is more, up to a million), and the most of any batch.
+FIRST_ROWS, FIRST_SHARE, GROWTH, MOST_ROWS = 1_000, 1 / 60, 12, 100_000_000
 #: Results that one task sorts, and the least that a task of its own is worth.
 TASK_ROWS, LEAST_ROWS = 500_000, 10_000
 #: Tasks that the rows of a heavy key are dealt to, and the share of a side that makes a key heavy.
@@ -330,7 +330,7 @@ def progressive_join(
     shape = shape_of(score, l, r, epsilon=epsilon, t_first=t_first, p=p, planning=planning)
     weight = planner.zone_weights(l, r, shape)
     if grouping == "rows":
-        first = min(max(FIRST_ROWS, weight.sum() / 100), 1_000_000)
+        first = min(max(FIRST_ROWS, weight.sum() * FIRST_SHARE), 1_000_000)
         groups = planner.groups_by_rows(weight, shape.lines, first, GROWTH, MOST_ROWS)
     else:
         groups = planner.line_groups(shape.lines, grouping, group_size)

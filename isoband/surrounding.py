@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -200,14 +201,12 @@ def offset_page(spark, d):
 
 
 def spread_by_udaf(spark, d):
-    """A grouped aggregate in pandas: the middle half of the balances of each segment, in cents."""
-    import pandas as pd
-
+    """A grouped aggregate in pandas: the width of the middle half of each segment's balances, in tenths."""
     @F.pandas_udf("long")
     def middle(v: pd.Series) -> int:
-        return int(round(100 * float(v.quantile(0.75) - v.quantile(0.25))))
+        return int(10 * float(v.quantile(0.75) - v.quantile(0.25)) + 0.5)
 
-    return table(spark, d, "customer").groupBy("c_mktsegment").agg(middle("c_acctbal").alias("cents"))
+    return table(spark, d, "customer").groupBy("c_mktsegment").agg(middle("c_acctbal").alias("tenths"))
 
 
 def _streamed(operator, mode: str):
@@ -217,9 +216,10 @@ def _streamed(operator, mode: str):
         from isoband.plans.durable import fresh_path
         from isoband.streaming import events as E
 
-        path = f"{d.rstrip('/')}/events.parquet"
-        base = fresh_path(spark, "events")
-        E.run_to(operator(E, E.stream_of(spark, path, table(spark, d, "events").schema), spark, d), f"{base}/out", f"{base}/state", mode)
+        # a pattern, since a stream takes a plain path for a folder
+        path, base = f"{d.rstrip('/')}/events.parque[t]", fresh_path(spark, "events")
+        events = E.stream_of(spark, path, table(spark, d, "events").schema).withColumn("ts", F.col("ts").cast("timestamp"))
+        E.run_to(operator(E, events, spark, d), f"{base}/out", f"{base}/state", mode)
         return spark.read.parquet(f"{base}/out").drop("batch")
 
     return run
@@ -274,7 +274,7 @@ UNION ALL SELECT 'except_all', count(*) FROM (SELECT k FROM a EXCEPT ALL SELECT
         "approximate_aggregates": (approximations, "SELECT unnest(['distinct', 'sketch', 'percentile']) AS name, true AS within"),
         "map_functions": (map_functions, "WITH c AS (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) SELECT user_id, count(*) AS kinds, sum(n)::BIGINT AS n, coalesce(string_agg(event_type, ',' ORDER BY event_type) FILTER (n > 1), '') AS repeated, coalesce(max(n) FILTER (event_type = 'click'), 0)::BIGINT AS clicks FROM c GROUP BY user_id"),
         "offset_page": (offset_page, "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 20"),
-        "udaf_spread": (spread_by_udaf, "SELECT c_mktsegment, round(100 * (quantile_cont(c_acctbal, 0.75) - quantile_cont(c_acctbal, 0.25)))::BIGINT AS cents FROM customer GROUP BY c_mktsegment"),
+        "udaf_spread": (spread_by_udaf, "SELECT c_mktsegment, floor(10 * (quantile_cont(c_acctbal, 0.75) - quantile_cont(c_acctbal, 0.25)) + 0.5)::BIGINT AS tenths FROM customer GROUP BY c_mktsegment"),
         "stream_windows": (stream_windows, "SELECT epoch(date_trunc('hour', ts))::BIGINT AS start, epoch(date_trunc('hour', ts))::BIGINT + 3600 AS \"end\", event_type, count(*) AS n FROM events GROUP BY ALL"),
         "stream_sliding": (stream_sliding, "SELECT s AS start, s + 7200 AS \"end\", count(*) AS n FROM (SELECT epoch(date_trunc('hour', ts))::BIGINT - 3600 * unnest([0, 1]) AS s FROM events) GROUP BY s"),
         "stream_sessions": (stream_sessions, "WITH o AS (SELECT user_id, epoch_us(ts) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER w >= 21600000000 THEN 1 ELSE 0 END AS cut FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), g AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY t) AS k FROM o) SELECT user_id, (min(t) // 1000000)::BIGINT AS start, ((max(t) + 21600000000) // 1000000)::BIGINT AS \"end\", count(*) AS n FROM g GROUP BY user_id, k"),

@@ -47,7 +47,7 @@ def test_skewed_weights_hurt_the_threshold_join(spark, sf):
     assert early[10, 1] < early[1, 1]
 
 
-@pytest.mark.parametrize("name", ["blk_w3", "pb_w2", "pi_w1_a10", "ri_w5", "trj_anyk_w3", "ttf_w1", "multiway_w6_weighted", "precise_rank_w1", "stream_pi_w1", "e2_m4", "asof_events", "sql_text", "recency_pref"])
+@pytest.mark.parametrize("name", ["blk_w3", "pb_w2", "pi_w1_a10", "ri_w5", "trj_anyk_w3", "ttf_w1", "multiway_w6_weighted", "precise_rank_w1", "stream_pi_w1", "e2_m4", "asof_events", "sql_text", "recency_pref", "rb_w5", "pi_w3_a10", "min_score_w10", "monotone_product_w3", "grid_e3_m4_a10", "grid_trj_e1_m4", "trj_topk_w3", "until_floor_w1", "stream_sessions", "udaf_spread", "map_functions"])
 def test_queries_equal_their_sql(spark, sf, name):
     con = duckdb.connect()
     for t in TABLES:
