@@ -27,7 +27,6 @@ import re
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
 from itertools import chain, islice
-from operator import add
 
 import ahocorasick
 import numpy as np
@@ -98,8 +97,6 @@ class Lattice:
             self.matcher.add_word(p, (w, (i,), len(p)))
         self.matcher.make_automaton()
         self.singles = frozenset(p for p in self.scores if len(p) == 1)
-        #: Neighbouring characters that some piece spans.
-        self.joints = {p[k : k + 2] for p in self.scores for k in range(len(p) - 1)}
         self.choices = Choices(self.best)
         self.nbest = lru_cache(CACHE_NBEST)(self._nbest)
         raw = BLANK.encode()
@@ -134,19 +131,12 @@ class Lattice:
                 yield end - 1, (w, ids, end - start)
 
     def best(self, unit: str) -> Choice:
-        """(ids, score, loss of the second choice) of a unit by Viterbi with the two best scores of each prefix;
-        the loss is infinite if there is one path only. Where no piece spans two neighbouring characters the
-        unit falls apart, and its parts are looked up by themselves."""
-        joints = self.joints
-        if not joints.issuperset(map(add, unit, unit[1:])):
-            cuts = [k for k in range(1, len(unit)) if unit[k - 1 : k + 1] not in joints]
-            parts = [self.choices[unit[a:b]] for a, b in zip([0, *cuts], [*cuts, len(unit)])]
-            return tuple(i for p in parts for i in p[0]), sum(p[1] for p in parts), min(p[2] for p in parts)
+        """(ids, score, loss of the second choice) of a unit by Viterbi with the two best scores of each prefix; the loss
+        is infinite if there is one path only. Prefixes go by their last character; the empty one is place -1."""
         n, low = len(unit), -math.inf
-        first, second, back = [0.0] + [low] * n, [low] * (n + 1), [None] * (n + 1)
+        first, second, back = [low] * n + [0.0], [low] * (n + 1), [None] * n
         for at, edge in self.matcher.iter(unit) if self.singles.issuperset(unit) else self._spelled_edges(unit):
             w, _, size = edge
-            at += 1
             start = at - size
             c, v = first[start] + w, first[at]
             if c > v:
@@ -155,13 +145,17 @@ class Lattice:
                 second[at] = v if v > d else d
             elif c > second[at]:
                 second[at] = c
+        n -= 1
+        score, loss = first[n], first[n] - second[n]
         steps: list[tuple[int, ...]] = []
-        at = n
-        while at:
-            steps.append(back[at][1])
-            at -= back[at][2]
-        ids = chain.from_iterable(reversed(steps))
-        return tuple(ids), first[n], first[n] - second[n]
+        while n >= 0:
+            _, piece, size = back[n]
+            steps.append(piece)
+            n -= size
+        if len(steps) == 1:
+            return steps[0], score, loss
+        steps.reverse()
+        return tuple(chain.from_iterable(steps)), score, loss
 
     def _nbest(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
         """The n best segmentations of a unit as (score, ids), best first: A* from the end to the start.

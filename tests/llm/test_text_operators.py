@@ -309,6 +309,13 @@ def test_round_trip_of_odd_texts(spark, lattice):
     assert piece_lattice.encode(spark, documents(spark, [])).count() == 0
 
 
+def test_one_very_long_unit_takes_linear_time(lattice):
+    for text in ("a" * 300_000, "abcdefghij" * 30_000, "🜁" * 50_000, "xé" * 100_000):
+        began = time.perf_counter()
+        score, ids, others = lattice.segment(text, 3)
+        assert lattice.decode(ids) == text and len(others) <= 2 and time.perf_counter() - began < 60
+
+
 def test_runner_ups_leave_the_operator(spark, lattice):
     texts = [*ODD, "a short line", "the thing and the other thing", "x"]
     scores = lambda ids: sum(lattice.byte_score if lattice.first_byte <= i < lattice.first_byte + 256 else lattice.scores[lattice.pieces[i]][0] for i in ids)
