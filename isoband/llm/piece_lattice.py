@@ -24,6 +24,7 @@ import hashlib
 import heapq
 import math
 import re
+from array import array
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
 from itertools import chain, islice
@@ -40,7 +41,7 @@ BLANK = "▁"
 #: Stands for a literal U+2581 among units; no unit of plain text looks like it.
 LITERAL = BLANK + "\n"
 DEFAULT_MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-CACHE_UNITS = 500_000
+CACHE_UNITS = 800_000
 CACHE_NBEST = 20_000
 TIE_DIGITS = 6
 #: Rows encoded at a time: bounds what a worker holds beyond the batch it was sent.
@@ -205,7 +206,7 @@ class Lattice:
         if not units:
             return 0.0, [], []
         pieces, scores, losses = zip(*chosen)
-        total = math.fsum(scores)
+        total = sum(scores)
         ids = list(chain.from_iterable(pieces))
         if n == 1:
             return total, ids, []
@@ -293,7 +294,7 @@ def encode(
                 for key, text in zip(part["k"], part["t"]):
                     score, ids, others = lattice.segment(text or "", n)
                     swaps = [[{"at": a, "n": m, "ids": new} for a, m, new in x] for _, x in others]
-                    rows.append((key, len(ids), np.asarray(ids, np.int32), score, [score, *(s for s, _ in others)], swaps, lattice.decode(ids) == (text or "")))
+                    rows.append((key, len(ids), np.frombuffer(array("i", ids), np.int32), score, [score, *(s for s, _ in others)], swaps, lattice.decode(ids) == (text or "")))
                 yield pd.DataFrame(rows, columns=["k", "n_pieces", "ids", "score", "nbest_scores", "runner_ups", "round_trip"])
 
     key = docs.schema[id_col].dataType.simpleString()
