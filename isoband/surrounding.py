@@ -226,7 +226,7 @@ def _streamed(operator, mode: str):
 
 
 def _seconds(df):
-    return df.withColumns({c: F.unix_seconds(F.col(c).cast("timestamp")) for c in ("start", "end")}).drop("total")
+    return df.withColumns({c: F.unix_seconds(F.col(c).cast("timestamp")) for c in ("start", "end")}).drop("total").withColumnRenamed("end", "ended")
 
 
 stream_windows = _streamed(lambda E, s, spark, d: _seconds(E.windowed(s, "ts", "1 hour", by=("event_type",))), "complete")
@@ -275,9 +275,9 @@ UNION ALL SELECT 'except_all', count(*) FROM (SELECT k FROM a EXCEPT ALL SELECT
         "map_functions": (map_functions, "WITH c AS (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) SELECT user_id, count(*) AS kinds, sum(n)::BIGINT AS n, coalesce(string_agg(event_type, ',' ORDER BY event_type) FILTER (n > 1), '') AS repeated, coalesce(max(n) FILTER (event_type = 'click'), 0)::BIGINT AS clicks FROM c GROUP BY user_id"),
         "offset_page": (offset_page, "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 20"),
         "udaf_spread": (spread_by_udaf, "SELECT c_mktsegment, floor(10 * (quantile_cont(c_acctbal, 0.75) - quantile_cont(c_acctbal, 0.25)) + 0.5)::BIGINT AS tenths FROM customer GROUP BY c_mktsegment"),
-        "stream_windows": (stream_windows, "SELECT epoch(date_trunc('hour', ts))::BIGINT AS start, epoch(date_trunc('hour', ts))::BIGINT + 3600 AS \"end\", event_type, count(*) AS n FROM events GROUP BY ALL"),
-        "stream_sliding": (stream_sliding, "SELECT s AS start, s + 7200 AS \"end\", count(*) AS n FROM (SELECT epoch(date_trunc('hour', ts))::BIGINT - 3600 * unnest([0, 1]) AS s FROM events) GROUP BY s"),
-        "stream_sessions": (stream_sessions, "WITH o AS (SELECT user_id, epoch_us(ts) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER w >= 21600000000 THEN 1 ELSE 0 END AS cut FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), g AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY t) AS k FROM o) SELECT user_id, (min(t) // 1000000)::BIGINT AS start, ((max(t) + 21600000000) // 1000000)::BIGINT AS \"end\", count(*) AS n FROM g GROUP BY user_id, k"),
+        "stream_windows": (stream_windows, "SELECT epoch(date_trunc('hour', ts))::BIGINT AS start, epoch(date_trunc('hour', ts))::BIGINT + 3600 AS ended, event_type, count(*) AS n FROM events GROUP BY ALL"),
+        "stream_sliding": (stream_sliding, "SELECT s AS start, s + 7200 AS ended, count(*) AS n FROM (SELECT epoch(date_trunc('hour', ts))::BIGINT - 3600 * unnest([0, 1]) AS s FROM events) GROUP BY s"),
+        "stream_sessions": (stream_sessions, "WITH o AS (SELECT user_id, epoch_us(ts) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER w >= 21600000000 THEN 1 ELSE 0 END AS cut FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), g AS (SELECT *, sum(cut) OVER (PARTITION BY user_id ORDER BY t) AS k FROM o) SELECT user_id, (min(t) // 1000000)::BIGINT AS start, ((max(t) + 21600000000) // 1000000)::BIGINT AS ended, count(*) AS n FROM g GROUP BY user_id, k"),
         "stream_dedup": (stream_dedup, "SELECT DISTINCT user_id, event_type FROM events"),
         "stream_static": (stream_static, "SELECT event_id, coalesce(c_mktsegment, 'none') AS segment FROM events LEFT JOIN customer ON user_id = c_custkey"),
         "stream_state": (stream_state, "SELECT user_id, count(*) AS n, round(max(value) * 100)::BIGINT AS best FROM events GROUP BY user_id"),
