@@ -20,3 +20,35 @@ def test_first_bands_follow_the_sql_at_size():
     head, rest = catalogue.PLAN_FIRST_SQL.split(", g AS ", 1)
     want = duckdb.sql(f"WITH RECURSIVE {sized},\nw AS {rest.split('w AS ', 1)[1]}").fetchall()
     assert sorted(catalogue.first_bands(36_000_000, 9_000_000, 36_000_000)) == sorted(want) == [(1, 1, 9001, 9001), (10, 1, 25210, 2521)]
+
+
+def sides(spark, seed, n=80, m=50, keys=12, low=0):
+    rng = random.Random(seed)
+    value = lambda: rng.choice([0, 5000, S // 2, S - 7919, S, rng.randint(0, S)])
+    make = lambda n, c: Scored(spark.createDataFrame([(rng.randrange(low, keys), value()) for _ in range(n)], f"key long, {c} long"), ("key",), c)
+    return make(n, "x"), make(m, "y")
+
+
+@pytest.mark.parametrize("kind", W.SERIES)
+def test_copies_of_a_series_are_made_where_they_match(spark, kind):
+    """The same matches and counts as with all copies shipped, also for negative keys; no copy goes through an exchange."""
+    for low in (0, -40):
+        l, r = sides(spark, 31 - low, low=low)
+        a, b = W.series(l, r, kind, 4)
+        pairs = W.series_pairs(l, r, kind, 4)
+        assert measures.same_bag(pairs.select("key", "x", "y"), a.df.join(b.df, "key").select("key", "x", "y"))
+        plan = catalogue._plan((10, 1))
+        read = measures.rows_read_of(W.series_counts(l, kind, 4), W.series_counts(r, kind, 4), plan)
+        assert measures.same_bag(measures.summary_of(banded.framed(pairs, Linear(10, 1), plan), plan, read), measures.summary(banded.joined(a, b, Linear(10, 1), plan), plan, a, b))
+
+
+@pytest.mark.parametrize("name", ["e2_m64", "e3_m64", "grid_e2_m64", "grid_e3_m64", "e2_m64_a10", "e3_m64_a10", "grid_e2_m64_a10", "grid_e3_m64_a10"])
+def test_series_ship_no_copies(spark, sf, name):
+    """Rows written to exchanges stay near the rows of the tables, where 64 copies of both sides went before."""
+    tracker = spark.sparkContext.statusTracker()
+    spark.sparkContext.setJobGroup(name, name)
+    catalogue.queries()[name](spark, sf).collect()
+    stages = {s for j in tracker.getJobIdsForGroup(name) for s in tracker.getJobInfo(j).stageIds}
+    store = spark.sparkContext._jsc.sc().statusStore()
+    written = sum(store.lastStageAttempt(s).shuffleWriteRecords() for s in stages if tracker.getStageInfo(s))
+    assert written < 60_000
