@@ -10,7 +10,7 @@ from isoband import catalogue
 from isoband import workloads as W
 from isoband.functions.geometry import SCALE as S
 from isoband.functions.scores import Linear
-from isoband.operators import banded, baselines, measures
+from isoband.operators import banded, baselines, measures, threshold_counts
 from isoband.operators.scored import Scored
 
 
@@ -52,3 +52,19 @@ def test_series_ship_no_copies(spark, sf, name):
     store = spark.sparkContext._jsc.sc().statusStore()
     written = sum(store.lastStageAttempt(s).shuffleWriteRecords() for s in stages if tracker.getStageInfo(s))
     assert written < 60_000
+
+
+@pytest.mark.parametrize("kind,low", [("e1", 0), ("e2", 0), ("e3", 0), ("e3", -40)])
+def test_threshold_counts_equal_the_results_counted_one_by_one(spark, monkeypatch, kind, low):
+    """Few ranges, tiny buckets and single pairs make every split and every carry happen; nothing is checkpointed."""
+    from pyspark.sql import DataFrame
+
+    l, r = sides(spark, 41 - low, low=low)
+    want = {x["measure"]: x["value"] for x in baselines.threshold_summary(baselines.threshold_any_k(*W.series(l, r, kind, 3), Linear(2, 1))).collect()}
+    monkeypatch.setattr(threshold_counts, "TASK_ROWS", 40)
+    monkeypatch.setattr(threshold_counts, "PAIRS", 7)
+    monkeypatch.setattr(DataFrame, "checkpoint", None)
+    got = {x["measure"]: x["value"] for x in threshold_counts.series_summary(l, r, Linear(2, 1), kind, 3, ranges=4).collect()}
+    assert got == want and 0 < got["early"] < got["results"]
+    none = threshold_counts.series_summary(l, Scored(r.df.where("key > 99"), r.keys, r.pref), Linear(2, 1), kind, 3)
+    assert {x["measure"]: x["value"] for x in none.collect()} == {"results": 0, "early": 0, "peak": None}
