@@ -68,3 +68,17 @@ def test_threshold_counts_equal_the_results_counted_one_by_one(spark, monkeypatc
     assert got == want and 0 < got["early"] < got["results"]
     none = threshold_counts.series_summary(l, Scored(r.df.where("key > 99"), r.keys, r.pref), Linear(2, 1), kind, 3)
     assert {x["measure"]: x["value"] for x in none.collect()} == {"results": 0, "early": 0, "peak": None}
+
+
+@pytest.mark.parametrize("weights", W.WEIGHTS)
+def test_early_results_are_counted_without_them(spark, monkeypatch, weights):
+    from pyspark.sql import DataFrame
+
+    for seed, keys in ((51, 12), (52, 2)):
+        l, r = sides(spark, seed, keys=keys)
+        want = tuple(measures.early_yield(baselines.threshold_any_k(l, r, Linear(*weights))).first())
+        with monkeypatch.context() as m:
+            m.setattr(DataFrame, "checkpoint", None)
+            assert tuple(threshold_counts.early_summary(l, r, Linear(*weights)).first()) == want and min(want) > 0
+            none = Scored(r.df.where("key > 99"), r.keys, r.pref)
+            assert tuple(threshold_counts.early_summary(l, none, Linear(*weights)).first()) == (0, 0)
