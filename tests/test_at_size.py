@@ -82,3 +82,15 @@ def test_early_results_are_counted_without_them(spark, monkeypatch, weights):
             assert tuple(threshold_counts.early_summary(l, r, Linear(*weights)).first()) == want and min(want) > 0
             none = Scored(r.df.where("key > 99"), r.keys, r.pref)
             assert tuple(threshold_counts.early_summary(l, none, Linear(*weights)).first()) == (0, 0)
+
+
+@pytest.mark.parametrize("name", ["fig3_banded", "fig3_threshold", "plan_eps", "udtf_cells"])
+def test_examples_read_a_table_and_equal_their_sql(spark, sf, name):
+    con = duckdb.connect()
+    for t in ("customer", "orders", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
+    got = catalogue.queries()[name](spark, sf)
+    rel = con.sql(catalogue.oracle_sql()[name])
+    assert sorted(map(tuple, got.select(*rel.columns).collect())) == sorted(rel.fetchall()) and set(got.columns) == set(rel.columns)
+    scanned = got.inputFiles() if name != "fig3_threshold" else W.EXAMPLES["fig3"].sides(spark, sf)[0].df.inputFiles()
+    assert any(f.endswith(".parquet") for f in scanned)

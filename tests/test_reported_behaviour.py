@@ -14,9 +14,9 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 
 
 def test_worked_example(spark, sf):
-    rows = {r["key"]: r for r in catalogue.fig3_banded(spark, sf).collect()}
+    rows = {r["key"]: r for r in banded.joined(*catalogue.example_sides(spark), Linear(1, 1), catalogue.BandPlan(1, 1, 5, 5)).collect()}
     assert [rows[k]["zone"] for k in (1, 2, 3, 4)] == [0, 6, 7, 8] and [rows[k]["produced_step"] for k in (1, 2, 3, 4)] == [0, 6, 6, 8]
-    released = catalogue.fig3_threshold(spark, sf)
+    released = baselines.threshold_any_k(*catalogue.example_sides(spark), Linear(1, 1))
     assert tuple(measures.early_yield(released).first()) == (1, 3)
     assert baselines.queue_length(released).agg(F.max("n")).first()[0] == 3
 
