@@ -94,3 +94,16 @@ def test_examples_read_a_table_and_equal_their_sql(spark, sf, name):
     assert sorted(map(tuple, got.select(*rel.columns).collect())) == sorted(rel.fetchall()) and set(got.columns) == set(rel.columns)
     scanned = got.inputFiles() if name != "fig3_threshold" else W.EXAMPLES["fig3"].sides(spark, sf)[0].df.inputFiles()
     assert any(f.endswith(".parquet") for f in scanned)
+
+
+@pytest.mark.parametrize("weights", W.WEIGHTS)
+def test_blocking_ranks_without_storing_results(spark, monkeypatch, weights):
+    from pyspark.sql import DataFrame
+
+    l, r = sides(spark, 61)
+    want = baselines.ranked(baselines.blocking(l, r, Linear(*weights)), l.keys).select("key", "x", "y", "rank").collect()
+    monkeypatch.setattr(baselines, "RANK_ROWS", 20)
+    monkeypatch.setattr(DataFrame, "checkpoint", None)
+    found = l.df.join(r.df, "key").withColumn("score", Linear(*weights).column(F.col("x"), F.col("y")))
+    got = baselines.ranked_by_cells(found, l.keys, sum(weights) * S).select("key", "x", "y", "rank").collect()
+    assert sorted(got) == sorted(want) and [x["rank"] for x in sorted(got, key=lambda x: x["rank"])] == list(range(1, len(want) + 1))
