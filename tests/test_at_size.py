@@ -70,6 +70,19 @@ def test_threshold_counts_equal_the_results_counted_one_by_one(spark, monkeypatc
     assert {x["measure"]: x["value"] for x in none.collect()} == {"results": 0, "early": 0, "peak": None}
 
 
+@pytest.mark.parametrize("name", ["grid_trj_e2_m64_a10", "grid_trj_e3_m16"])
+def test_threshold_counts_ship_no_copies(spark, sf, name):
+    """Neither copies of rows nor copies of counts go through exchanges, which 64 of each preference did in every pass."""
+    tracker = spark.sparkContext.statusTracker()
+    spark.sparkContext.setJobGroup(name, name)
+    catalogue.queries()[name](spark, sf).collect()
+    stages = {s for j in tracker.getJobIdsForGroup(name) for s in tracker.getJobInfo(j).stageIds}
+    store = spark.sparkContext._jsc.sc().statusStore()
+    records = [store.lastStageAttempt(s).shuffleWriteRecords() for s in stages if tracker.getStageInfo(s)]
+    # sums by cell and range are as many as those, whatever the tables hold
+    assert sum(n for n in records if n > threshold_counts.CELLS + 1) < 60_000 and sum(records) < 250_000, records
+
+
 @pytest.mark.parametrize("weights", W.WEIGHTS)
 def test_early_results_are_counted_without_them(spark, monkeypatch, weights):
     from pyspark.sql import DataFrame
