@@ -9,8 +9,9 @@ from pyspark.sql import functions as F
 from isoband import catalogue
 from isoband import workloads as W
 from isoband.functions.geometry import SCALE as S
+from isoband.functions.geometry import band
 from isoband.functions.scores import Linear
-from isoband.operators import banded, baselines, measures, threshold_counts
+from isoband.operators import banded, baselines, measures, series_counts, threshold_counts
 from isoband.operators.scored import Scored
 
 
@@ -120,3 +121,33 @@ def test_blocking_ranks_without_storing_results(spark, monkeypatch, weights):
     found = l.df.join(r.df, "key").withColumn("score", Linear(*weights).column(F.col("x"), F.col("y")))
     got = baselines.ranked_by_cells(found, l.keys, sum(weights) * S).select("key", "x", "y", "rank").collect()
     assert sorted(got) == sorted(want) and [x["rank"] for x in sorted(got, key=lambda x: x["rank"])] == list(range(1, len(want) + 1))
+
+
+@pytest.mark.parametrize("kind,low,weights", [("e1", 0, (1, 1)), ("e2", 0, (10, 1)), ("e3", -40, (10, 1))])
+def test_series_are_counted_by_zone_line_and_step(spark, monkeypatch, kind, low, weights):
+    """The measures of a series from three short counts equal those of all its results, joined."""
+    monkeypatch.setattr(threshold_counts, "TASK_ROWS", 40)
+    monkeypatch.setattr(threshold_counts, "PAIRS", 7)
+    l, r = sides(spark, 71 - low, low=low)
+    plan, score = catalogue._plan(weights), Linear(*weights)
+    read = measures.rows_read_by_band(W.series_bands(l, kind, 4, plan.p_l), W.series_bands(r, kind, 4, plan.p_r), plan)
+    counts = series_counts.banded_counts(l, r, score, plan, kind, 4, 130)
+    pairs = banded.framed(W.series_pairs(l, r, kind, 4), score, plan)
+    want = measures.summary_of(pairs, plan, measures.rows_read_of(W.series_counts(l, kind, 4), W.series_counts(r, kind, 4), plan))
+    assert sorted(measures.summary_of_counts(counts, plan, read).collect()) == sorted(want.collect())
+    assert series_counts.banded_counts(l, Scored(r.df.where("key > 99"), r.keys, r.pref), score, plan, kind, 4, 130).isEmpty()
+    for p in (3, 2000):
+        want = W.series_counts(l, kind, 70).groupBy(band(F.col("x"), p).cast("long").alias("step")).agg(F.sum("n").alias("n"))
+        assert sorted(W.series_bands(l, kind, 70, p).collect()) == sorted(want.collect())
+
+
+def test_grid_ships_blocks_and_short_counts(spark):
+    """Neither rows of the tables nor preferences nor cells of results go through exchanges one by one."""
+    tracker = spark.sparkContext.statusTracker()
+    spark.sparkContext.setJobGroup("grid", "grid")
+    catalogue.queries()["grid_e2_m64_a10"](spark, "/root/testdata/sf0.1").collect()
+    stages = {s for j in tracker.getJobIdsForGroup("grid") for s in tracker.getJobInfo(j).stageIds}
+    store = spark.sparkContext._jsc.sc().statusStore()
+    records = [store.lastStageAttempt(s).shuffleWriteRecords() for s in stages if tracker.getStageInfo(s)]
+    # a task returns 6,600 numbers at most, and there are 750,000 rows
+    assert sum(records) < 100_000, records
