@@ -151,3 +151,22 @@ def test_grid_ships_blocks_and_short_counts(spark):
     records = [store.lastStageAttempt(s).shuffleWriteRecords() for s in stages if tracker.getStageInfo(s)]
     # a task returns 6,600 numbers at most, and there are 750,000 rows
     assert sum(records) < 100_000, records
+
+
+def test_preferences_are_counted_in_blocks_and_shuffles_go(spark):
+    """Rare preferences leave a task as blocks, and shuffle files go with the execution that wrote them."""
+    from isoband.plans.durable import shuffles_removed
+
+    df = spark.range(20_000).select((F.col("id") * 7919 % 15_000).alias("pref"))
+    spark.sparkContext.setJobGroup("prefs", "prefs")
+    got = threshold_counts._by_pref(df).collect()
+    twice = {i * 7919 % 15_000 for i in range(5000)}
+    assert sorted(map(tuple, got)) == [(p, 2 if p in twice else 1) for p in range(15_000)]
+    tracker, store = spark.sparkContext.statusTracker(), spark.sparkContext._jsc.sc().statusStore()
+    stages = {s for j in tracker.getJobIdsForGroup("prefs") for s in tracker.getJobInfo(j).stageIds}
+    assert 0 < sum(store.lastStageAttempt(s).shuffleWriteRecords() for s in stages if tracker.getStageInfo(s)) < 1000
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key)
+    with shuffles_removed(spark):
+        assert spark.conf.get(key) == "true"
+    assert spark.conf.get(key) == before
