@@ -170,3 +170,16 @@ def test_preferences_are_counted_in_blocks_and_shuffles_go(spark):
     with shuffles_removed(spark):
         assert spark.conf.get(key) == "true"
     assert spark.conf.get(key) == before
+
+
+@pytest.mark.parametrize("kind,low", [("e1", 0), ("e2", 0), ("e3", -40)])
+def test_keys_are_dealt_in_shares(spark, monkeypatch, kind, low):
+    """Exchanges of many rows follow each other: each has a share of the keys, and together they give the same counts."""
+    l, r = sides(spark, 81 - low, low=low)
+    plan, score = catalogue._plan((10, 1)), Linear(10, 1)
+    wants = [sorted(series_counts.banded_counts(l, r, score, plan, kind, 4, 130).collect()), sorted(threshold_counts.series_summary(l, r, score, kind, 4).collect())]
+    monkeypatch.setattr(threshold_counts, "SLICE_ROWS", 40)
+    shares = threshold_counts.dealt(*threshold_counts.sides_of(l, r, kind, 4), 130)
+    keys = [{int(k) for x in share.collect() for k in threshold_counts._unpack(bytes(x["rows"]))[0]} for share in shares]
+    assert len(keys) == 4 and sum(map(bool, keys)) > 1 and sum(map(len, keys)) == len(set().union(*keys))
+    assert [sorted(series_counts.banded_counts(l, r, score, plan, kind, 4, 130).collect()), sorted(threshold_counts.series_summary(l, r, score, kind, 4).collect())] == wants
