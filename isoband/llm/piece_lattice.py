@@ -20,12 +20,14 @@ Repeated rows are encoded alike; an empty table gives an empty result; other col
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import heapq
 import math
 import re
 from array import array
 from collections.abc import Iterable, Iterator
+from contextlib import contextmanager
 from functools import lru_cache
 from itertools import chain, islice
 
@@ -118,11 +120,11 @@ class Lattice:
         return out
 
     def _forward(self, unit: str) -> tuple[list[float], list]:
-        best, edges = [0.0], [None]
-        for end in range(1, len(unit) + 1):
-            e = self._edges(unit, end)
+        best, edges = [0.0], [None, *([] for _ in unit)]
+        for at, (w, ids, size) in self.matcher.iter(unit) if self.singles.issuperset(unit) else self._spelled_edges(unit):
+            edges[at + 1].append((at + 1 - size, w, ids))
+        for e in edges[1:]:
             best.append(max(best[s] + w for s, w, _ in e))
-            edges.append(e)
         return best, edges
 
     def _spelled_edges(self, unit: str) -> Iterable[tuple[int, tuple[float, tuple[int, ...], int]]]:
@@ -264,6 +266,18 @@ def _vocabulary_key(pieces: list[str], first_byte: int) -> str:
     return hashlib.sha256("\n".join([str(first_byte), *pieces]).encode("utf-8", "surrogatepass")).hexdigest()
 
 
+@contextmanager
+def uncollected() -> Iterator[None]:
+    """Meanwhile Python does not look for cycles among the units it remembers; segments make none."""
+    on = gc.isenabled()
+    gc.disable()
+    try:
+        yield
+    finally:
+        if on:
+            gc.enable()
+
+
 def swapped(ids: list[int], swaps: list[Swap]) -> list[int]:
     """``ids`` with every swap made; swaps are in order of place."""
     out, at = [], 0
@@ -291,10 +305,11 @@ def encode(
         for pdf in batches:
             for start in range(0, len(pdf), ROWS_AT_ONCE):
                 part, rows = pdf.iloc[start : start + ROWS_AT_ONCE], []
-                for key, text in zip(part["k"], part["t"]):
-                    score, ids, others = lattice.segment(text or "", n)
-                    swaps = [[{"at": a, "n": m, "ids": new} for a, m, new in x] for _, x in others]
-                    rows.append((key, len(ids), np.frombuffer(array("i", ids), np.int32), score, [score, *(s for s, _ in others)], swaps, lattice.decode(ids) == (text or "")))
+                with uncollected():
+                    for key, text in zip(part["k"], part["t"]):
+                        score, ids, others = lattice.segment(text or "", n)
+                        swaps = [[{"at": a, "n": m, "ids": new} for a, m, new in x] for _, x in others]
+                        rows.append((key, len(ids), np.frombuffer(array("i", ids), np.int32), score, [score, *(s for s, _ in others)], swaps, lattice.decode(ids) == (text or "")))
                 yield pd.DataFrame(rows, columns=["k", "n_pieces", "ids", "score", "nbest_scores", "runner_ups", "round_trip"])
 
     key = docs.schema[id_col].dataType.simpleString()
