@@ -11,7 +11,7 @@ from isoband import workloads as W
 from isoband.functions.geometry import SCALE as S
 from isoband.functions.geometry import band
 from isoband.functions.scores import Linear
-from isoband.operators import banded, baselines, measures, series_counts, threshold_counts
+from isoband.operators import banded, baselines, measures, ranked_pairs, series_counts, threshold_counts
 from isoband.operators.scored import Scored
 
 
@@ -183,3 +183,46 @@ def test_keys_are_dealt_in_shares(spark, monkeypatch, kind, low):
     keys = [{int(k) for x in share.collect() for k in threshold_counts._unpack(bytes(x["rows"]))[0]} for share in shares]
     assert len(keys) == 4 and sum(map(bool, keys)) > 1 and sum(map(len, keys)) == len(set().union(*keys))
     assert [sorted(series_counts.banded_counts(l, r, score, plan, kind, 4, 130).collect()), sorted(threshold_counts.series_summary(l, r, score, kind, 4).collect())] == wants
+
+
+@pytest.mark.parametrize("name", ["blk_w3", "blk_w3_a10"])
+def test_many_matches_a_row_are_ranked_without_exchanging_them(spark, name):
+    """600,000 results of 16,000 rows equal the SQL, and none of them goes through an exchange."""
+    sf = "/root/testdata/sf0.1"
+    con = duckdb.connect()
+    for t in ("supplier", "customer"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
+    want = con.sql(f"SELECT * FROM ({catalogue.oracle_sql()[name]}) ORDER BY rank").fetchnumpy()
+    tracker = spark.sparkContext.statusTracker()
+    spark.sparkContext.setJobGroup(name, name)
+    got = catalogue.queries()[name](spark, sf).toArrow().sort_by("rank")
+    assert set(got.column_names) == set(want) and all((got[c].to_numpy() == want[c]).all() for c in want) and len(got) > 500_000
+    stages = {s for j in tracker.getJobIdsForGroup(name) for s in tracker.getJobInfo(j).stageIds}
+    store = spark.sparkContext._jsc.sc().statusStore()
+    records = [store.lastStageAttempt(s).shuffleWriteRecords() for s in stages if tracker.getStageInfo(s)]
+    assert sum(records) < 20_000, records
+
+
+@pytest.mark.parametrize("score", [Linear(1, 1), Linear(10, 1), Linear(3, 2), Linear(10_000_000, 7)])
+def test_ranges_of_scores_hold_every_match_once(spark, monkeypatch, score):
+    """Tiny ranges, scores of more matches than a range, and sides of one preference each."""
+    monkeypatch.setattr(ranked_pairs, "TIMES", 0)
+    monkeypatch.setattr(ranked_pairs, "BATCH_ROWS", 7)
+    monkeypatch.setattr(ranked_pairs, "RANGES", 3)
+    one = lambda side: Scored(side.df.withColumn(side.pref, F.lit(S).cast("long")), side.keys, side.pref)
+    for (l, r), size in ((sides(spark, 91, keys=3, low=-2), 20), (tuple(map(one, sides(spark, 92, keys=2))), 9), (sides(spark, 93, n=30, m=20), 1 << 19)):
+        monkeypatch.setattr(ranked_pairs, "RANGE_ROWS", size)
+        found = l.df.join(r.df, "key").withColumn("score", score.column(F.col("x"), F.col("y")))
+        want = baselines.ranked(found, l.keys).select("key", "x", "y", "score", "rank").collect()
+        got = baselines.ranked_by_cells(found, l.keys, (score.a + score.b) * S, sides=(l, r, score))
+        assert got.columns == ["key", "x", "y", "score", "rank"] and sorted(got.collect()) == sorted(want) and want
+        assert [x["rank"] for x in got.collect()] == list(range(1, len(want) + 1))
+
+
+def test_sides_that_tasks_cannot_hold_or_do_not_match_go_through_the_exchange(spark, monkeypatch):
+    l, r = sides(spark, 94, keys=2)
+    assert ranked_pairs.pairs_of(l, r, Linear(1, 1)) is not None
+    none = Scored(r.df.where("key > 99"), r.keys, r.pref)
+    assert ranked_pairs.pairs_of(l, none, Linear(1, 1)) is None
+    monkeypatch.setattr(ranked_pairs, "SIDE_ROWS", 100)
+    assert ranked_pairs.pairs_of(l, r, Linear(1, 1)) is None
